@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes of text that one vectorised step holds at most (a longer text is a step of its own).
-STEP_BYTES = 1 << 20
+STEP_BYTES = 1 << 18
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -43,16 +43,18 @@ def width(spark: SparkSession, each: int = 4) -> int:
 def steps(batches, id_at: int = 0, text_at: int = 1, limit: int = STEP_BYTES):
     """(ids, texts as bytes or None) of consecutive rows, cut so that a step stays small."""
     for batch in batches:
-        ids = batch.column(id_at).to_pylist()
-        texts = batch.column(text_at).cast(pa.large_binary()).to_pylist()
-        begin, size = 0, 0
-        for i, t in enumerate(texts):
-            size += len(t or b"")
-            if size >= limit:
-                yield ids[begin : i + 1], texts[begin : i + 1]
-                begin, size = i + 1, 0
-        if begin < len(ids):
-            yield ids[begin:], texts[begin:]
+        ids, texts, size = [], [], 0
+        for begin in range(0, batch.num_rows, 64):
+            part = batch.slice(begin, 64)
+            for i, t in zip(part.column(id_at).to_pylist(), part.column(text_at).cast(pa.large_binary()).to_pylist(), strict=True):
+                ids.append(i)
+                texts.append(t)
+                size += len(t or b"")
+                if size >= limit:
+                    yield ids, texts
+                    ids, texts, size = [], [], 0
+        if ids:
+            yield ids, texts
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -80,14 +82,15 @@ class WordHasher:
 
     def _powers(self, n: int) -> None:
         if len(self.up) < n:
-            n = max(n, 1 << 20)
+            n = max(n, 1 << 19)
             for name, b in (("up", self.base), ("down", self.back)):
                 a = np.full(n, b & (1 << 64) - 1, np.uint64)
                 a[0] = 1
                 setattr(self, name, np.multiply.accumulate(a))
 
-    def words(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Hashes of the words in order, and len(texts)+1 offsets of the texts into them."""
+    def words(self, texts: list[bytes], heads: tuple[int, ...] = ()) -> tuple[np.ndarray, ...]:
+        """Hashes of the words in order, len(texts)+1 offsets of the texts into them, and for each n of
+        heads the hashes of the words' first n bytes, mixed with n (of whole words where these are shorter)."""
         data = np.frombuffer(b" ".join(texts) + b" ", np.uint8)
         at = np.zeros(len(texts) + 1, np.int64)
         np.cumsum([len(t) + 1 for t in texts], out=at[1:])
@@ -100,7 +103,11 @@ class WordHasher:
         total = np.zeros(len(data) + 1, np.uint64)
         np.cumsum(self.table[data] * self.up[: len(data)], out=total[1:])
         found = mixed((total[end] - total[begin]) * self.down[begin])
-        return found, np.searchsorted(begin, at)
+        more = []
+        for n in heads:
+            cut = np.minimum(begin + n, end)
+            more.append(mixed((total[cut] - total[begin]) * self.down[begin] + np.uint64(n)))
+        return found, np.searchsorted(begin, at), *more
 
 
 def rolled(words: np.ndarray, k: int) -> np.ndarray:

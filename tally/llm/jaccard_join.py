@@ -153,7 +153,7 @@ def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             for s in gram_sets(texts, hasher, k):
                 kept.append(s[: 2 * prefix_len(len(s), num, den)])
                 size += len(kept[-1])
-            if size > 2_000_000:
+            if size > 500_000:
                 yield from packed(kept, None)
                 kept, size = [], 0
         yield from packed(kept, None)
@@ -199,7 +199,7 @@ def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 p["gram"], p["doc"], p["n"], p["pos"] = g, d, n, np.arange(len(g))
                 kept.append(p)
                 size += len(g)
-            if size > 1_000_000:
+            if size > 250_000:
                 yield from packed(kept, "gram")
                 kept, size = [], 0
         yield from packed(kept, "gram")

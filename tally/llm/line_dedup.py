@@ -58,7 +58,9 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     rows = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text"))
 
     def texts_of(batch):
-        return zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.large_binary()).to_pylist(), strict=True)
+        for begin in range(0, batch.num_rows, 64):
+            part = batch.slice(begin, 64)
+            yield from zip(part.column(0).to_pylist(), part.column(1).cast(pa.large_binary()).to_pylist(), strict=True)
 
     def seen(batches):
         once, twice = np.zeros(cells, bool), np.zeros(cells, bool)
@@ -132,7 +134,7 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     text_at = docs.columns.index(text_col)
 
     def kept(batches):
-        for batch in batches:
+        for batch in (b.slice(i, 512) for b in batches for i in range(0, b.num_rows, 512)):
             texts, n_lines, n_dropped = [], [], []
             for text, hi, lo in zip(batch.column(text_at).cast(pa.large_binary()).to_pylist(), batch.column(n_in).to_pylist(), batch.column(n_in + 1).to_pylist(), strict=True):
                 text = text or b""

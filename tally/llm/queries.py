@@ -6,6 +6,9 @@ from pyspark.sql import functions as F
 
 from tally.llm.jaccard_join import jaccard_classes
 from tally.llm.line_dedup import dedup_lines
+from tally.llm.toxicity import fit as fit_toxicity
+from tally.llm.toxicity import score_toxicity
+from tally.llm.warc import archive_round_trip
 
 
 def table(spark, sf_dir, name):
@@ -16,12 +19,27 @@ def op1_jaccard_join(spark, sf_dir):
     return jaccard_classes(table(spark, sf_dir, "documents")).select("doc_id", "n_shingles", "component_id")
 
 
+def op2_warc_index(spark, sf_dir):
+    return archive_round_trip(table(spark, sf_dir, "pages"), min_bytes=0).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
 def op3_line_dedup(spark, sf_dir):
     out = dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2("kept_text", 256).alias("kept_sha256"))
 
 
-QUERIES = {f.__name__: f for f in (op1_jaccard_join, op3_line_dedup)}
+def held_out(doc_id):
+    return F.crc32(F.col(doc_id).cast("string")) % 4 == 2
+
+
+def op4_toxicity(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    labels = table(spark, sf_dir, "labels").select("doc_id", "toxic").filter(~held_out("doc_id"))
+    out = score_toxicity(docs, fit_toxicity(docs, labels))
+    return out.select("doc_id", held_out("doc_id").alias("held_out"), F.col("toxic_score").alias("score"), (F.col("toxic_score") >= 0.3).cast("int").alias("predicted"), F.size("toxic_passages").alias("n_passages"))
+
+
+QUERIES = {f.__name__: f for f in (op1_jaccard_join, op2_warc_index, op3_line_dedup, op4_toxicity)}
 ORACLES: dict[str, str] = {}
 
 ORACLES["op3_line_dedup"] = r"""
@@ -36,3 +54,15 @@ SELECT doc_id, count(*)::BIGINT AS n_lines, count(*) FILTER (WHERE gone)::BIGINT
        sha256(coalesce(string_agg(line, chr(10) ORDER BY n) FILTER (WHERE NOT gone), '')) AS kept_sha256
 FROM m GROUP BY doc_id
 """
+
+ORACLES["op2_warc_index"] = r"""
+WITH p AS (SELECT page_id, coalesce(html, '') AS html, sha1(coalesce(html, '')) AS hex FROM pages),
+g AS (SELECT hex, max(page_id) AS last FROM p GROUP BY hex),
+b AS (SELECT hex, string_agg(substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567',
+        1 + (('0x' || substr(hex, 1 + 10 * (i // 8), 10))::BIGINT >> (35 - 5 * (i % 8)) & 31)::INT, 1), '' ORDER BY i) AS b32
+      FROM g, generate_series(0, 31) AS s(i) GROUP BY hex)
+SELECT page_id, strlen(html)::BIGINT AS payload_bytes, b32 AS payload_digest,
+       CASE WHEN page_id = last THEN 'response' ELSE 'revisit' END AS record_type,
+       CASE WHEN page_id <> last THEN last END AS refers_to
+FROM p JOIN g USING (hex) JOIN b USING (hex)
+"""
