@@ -112,7 +112,7 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 60
     return w
 
 
-def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = 20_000, vocabulary: int = 200_000, prior: float = 4.0, drift: float = 0.5) -> ToxicityModel:
+def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = 20_000, vocabulary: int = 200_000, prior: float = 4.0, drift: float = 1.5, least_z: float = 1.0) -> ToxicityModel:
     """Learn from labels(doc_id, toxic); the caller withholds what must not be seen."""
     spark = docs.sparkSession
     picked = labels.filter("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_labelled)
@@ -145,7 +145,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = 20_000, vocabula
     a1, a0 = F.col("bad") + prior * share, F.col("good") + prior * (1 - share)
     odds = F.log(a1 / a0) - float(np.log(share / (1 - share)))
     z = odds / F.sqrt(1 / a1 + 1 / a0)
-    top = part.filter("bad + good >= 2").select("token", odds.alias("odds"), z.alias("z"), (F.col("bad") + F.col("good")).alias("n")).filter("abs(z) > 1 or n >= 20").orderBy(F.desc(F.abs("z")), "token").limit(vocabulary).toArrow()
+    top = part.filter("bad + good >= 2").select("token", odds.alias("odds"), z.alias("z"), (F.col("bad") + F.col("good")).alias("n")).filter(f"abs(z) > {least_z} or n >= 20").orderBy(F.desc(F.abs("z")), "token").limit(vocabulary).toArrow()
     token, score = top.column("token").to_numpy().view(np.uint64), np.clip(top.column("odds").to_numpy(), -4, 6)
     by = np.argsort(token)
     model = ToxicityModel(token[by], score[by], drift, 1.0, 0.0, bad / all_)
