@@ -9,6 +9,8 @@ from tally.llm.decontaminate import contamination
 from tally.llm.jaccard_join import jaccard_classes
 from tally.llm.line_dedup import dedup_lines
 from tally.llm.merkle import fingerprint_pairs
+from tally.llm.mixing import mix
+from tally.llm.pii import BASE, listed, personal_data
 from tally.llm.toxicity import fit as fit_toxicity
 from tally.llm.toxicity import score_toxicity
 from tally.llm.warc import archive_round_trip
@@ -63,7 +65,22 @@ def op9_merkle_fingerprint(spark, sf_dir):
     return fingerprint_pairs(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op1_jaccard_join, op2_warc_index, op3_line_dedup, op4_toxicity, op5_chat_format, op8_decontamination, op9_merkle_fingerprint)}
+def op7_mixing(spark, sf_dir):
+    return mix(table(spark, sf_dir, "documents").select("doc_id", "source", "text"), max_repeats=2.0)
+
+
+def op10_pii(spark, sf_dir):
+    out = personal_data(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    kinds = [F.col(f"base_{k}") for k in BASE]
+    base = F.array_join(F.flatten(F.array(*(listed(k) for k in kinds))), ",")
+    rank = lambda c: F.coalesce(F.nullif(F.array_position(F.array(*map(F.lit, BASE)), c["kind"]), F.lit(0)), F.lit(len(BASE) + 1))
+    key = lambda c: F.struct(rank(c).alias("r"), F.when(rank(c) > len(BASE), c["kind"]).alias("other"), c["s"].alias("s"), c["e"].alias("e"), c["kind"].alias("kind"))
+    every = F.array_sort(F.concat(*(F.transform(k, key) for k in (*kinds, F.col("added")))))
+    counts = [F.size(k).cast("long").alias(f"n_{name}") for k, name in zip(kinds, BASE, strict=True)]
+    return out.select("doc_id", *counts, F.sha2(base, 256).alias("base_sha256"), F.array_join(listed(every), ",").alias("spans"), F.size("added").cast("long").alias("n_added"))
+
+
+QUERIES = {f.__name__: f for f in (op1_jaccard_join, op2_warc_index, op3_line_dedup, op4_toxicity, op5_chat_format, op7_mixing, op8_decontamination, op9_merkle_fingerprint, op10_pii)}
 ORACLES: dict[str, str] = {}
 
 ORACLES["op3_line_dedup"] = r"""
