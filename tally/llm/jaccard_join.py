@@ -86,48 +86,53 @@ def overlap(x: np.ndarray, y: np.ndarray) -> int:
     return int((y[at] == x).sum())
 
 
-def divide_skip(ids: list[int], sets: list[np.ndarray], query: list[bool], num: int, den: int, mu: float = 0.01):
-    """All linked pairs (i, j) of positions, i a query, i < j or j no query, by T-occurrence search in an inverted index.
+def divide_skip(sets: list[np.ndarray], query: np.ndarray, num: int, den: int, share: float = 0.6):
+    """All linked pairs (i, j) of positions with i a query, each once, by T-occurrence search in an inverted index.
 
-    For each query, the L longest of its lists are set aside; the others are merged by counting, documents
-    with at least T - L occurrences survive, and the long lists are probed by binary search for those only.
+    Lists hold documents in order of set size, so a query's partners are one range of each list. The L longest
+    lists (``share`` of T) are set aside; the others are merged into counts; documents with at least T - L
+    occurrences survive, and each long list is probed by binary search for those that can still make it.
     """
-    n = np.array([len(s) for s in sets])
+    n = np.array([len(s) for s in sets], np.int64)
     order = np.argsort(n, kind="stable")
-    doc = np.repeat(order, n[order])
+    size = n[order]
+    rank = np.repeat(np.arange(len(order)), size)
     grams = np.concatenate([sets[i] for i in order]) if len(order) else np.zeros(0, np.uint64)
     by = np.argsort(grams, kind="stable")
-    grams, doc = grams[by], doc[by]
-    rank = np.empty(len(order), np.int64)
-    rank[order] = np.arange(len(order))
-    for i in range(len(sets)):
-        if not query[i] or not n[i]:
-            continue
-        lo, hi = np.searchsorted(grams, sets[i], "left"), np.searchsorted(grams, sets[i], "right")
-        size = hi - lo
-        least = required(n[i], -(-num * n[i] // den), num, den)
-        longest = int(size.max())
-        aside = min(int(least / (mu * math.log2(max(longest, 2)) + 1)), least - 1)
-        rank_by = np.argsort(-size, kind="stable")
-        long, short = rank_by[:aside], rank_by[aside:]
-        met, seen = np.unique(np.concatenate([doc[lo[g] : hi[g]] for g in short]), return_counts=True)
-        need = required(n[i], n[met], num, den)
-        fits = (seen >= need - aside) & (den * np.minimum(n[met], n[i]) >= num * np.maximum(n[met], n[i]))
-        for j, have, must in zip(met[fits], seen[fits], need[fits], strict=True):
-            if j == i or (query[j] and j < i):
-                continue
-            for at, g in enumerate(long):
-                if have >= must or have + aside - at < must:
-                    break
-                # a list is ordered by size, then position: probe it for this document
-                part = rank[doc[lo[g] : hi[g]]]
-                p = np.searchsorted(part, rank[j])
-                have += p < len(part) and part[p] == rank[j]
-            if have >= must:
-                yield i, int(j)
-
-
-def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 4, num: int = 85, den: int = 100, short: int = 48, frequent: int = 32, block: int = 4096) -> DataFrame:
+    grams, rank = grams[by], rank[by]
+    asks = np.asarray(query, bool)[order]
+    for r in np.flatnonzero(asks & (size > 0)):
+        own = sets[order[r]]
+        first = np.searchsorted(size, -(-num * size[r] // den), "left")
+        last = np.searchsorted(size, den * size[r] // num, "right")
+        lo, hi = np.searchsorted(grams, own, "left"), np.searchsorted(grams, own, "right")
+        width_ = hi - lo
+        aside = int(share * required(size[r], size[first], num, den))
+        longest = np.argsort(-width_, kind="stable")
+        long, short = longest[:aside], longest[aside:]
+        # positions of all entries of the short lists, side by side
+        w = width_[short]
+        at = np.arange(w.sum()) + np.repeat(lo[short] - np.concatenate(([0], np.cumsum(w)[:-1])), w)
+        hit = rank[at]
+        have = np.bincount(hit[(hit >= first) & (hit < last)] - first, minlength=last - first)
+        must = required(size[r], size[first:last], num, den)
+        partner = np.arange(first, last)
+        live = (have >= must - aside) & (partner != r) & ~(asks[first:last] & (partner < r))
+        partner, have, must = partner[live], have[live], must[live]
+        for k, g in enumerate(long):
+            live = have + (aside - k) >= must
+            if not live.all():
+                partner, have, must = partner[live], have[live], must[live]
+            if not len(partner):
+                break
+            part = rank[lo[g] : hi[g]]
+            p = np.minimum(np.searchsorted(part, partner), len(part) - 1)
+            have = have + (part[p] == partner)
+        for j in partner[have >= must]:
+            yield int(order[r]), int(order[j])
+
+
+def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 4, num: int = 85, den: int = 100, short: int = 48, frequent: int = 32, block: int = 1024) -> DataFrame:
     """(id, n_shingles, rep_id, component_id) of every row; rep_id has an equal set.
 
     Texts are read three times and never shuffled; sets travel only for surviving candidates.
@@ -289,9 +294,9 @@ def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         def searched(key, data):
             p, q = key[1].as_py(), key[2].as_py()
             ids = data.column("doc").to_pylist()
-            ask = [p == q or o == p for o in data.column("own").to_pylist()]
+            ask = [o == p for o in data.column("own").to_pylist()]
             sets_ = [np.frombuffer(g, "<u8") for g in data.column("grams").to_pylist()]
-            got = [(ids[i], ids[j]) for i, j in divide_skip(ids, sets_, ask, num, den) if p == q or not ask[j]]
+            got = [(ids[i], ids[j]) for i, j in divide_skip(sets_, ask, num, den)]
             return pa.table({"a": pa.array([min(x) for x in got], pa.int64()), "b": pa.array([max(x) for x in got], pa.int64())})
 
         links = links.union(part.groupBy("root", "p", "q").applyInArrow(searched, "a long, b long"))
