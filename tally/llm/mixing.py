@@ -61,7 +61,7 @@ def mix(docs: DataFrame, budget: int | None = None, max_repeats: float = 2.0, en
     src = src.withColumn("epochs", F.floor(F.col("own") / F.col("total")).cast("int")).withColumn("rest", F.col("own") - F.col("epochs") * F.col("total"))
     # the last, partial epoch: blocks in their order until the rest is spent
     order = Window.partitionBy("source").orderBy(F.xxhash64("block", F.lit(seed), "epochs"), "block")
-    cut = per.join(src, F.col("source").eqNullSafe(src["source"])).drop(src["source"]).withColumn("upto", F.sum("tokens").over(order))
+    cut = per.join(src.withColumnRenamed("source", "__source"), F.col("source").eqNullSafe(F.col("__source"))).drop("__source").withColumn("upto", F.sum("tokens").over(order))
     state = F.when(F.col("upto") <= F.col("rest"), "in").when(F.col("upto") - F.col("tokens") < F.col("rest"), "edge").otherwise("out")
     cut = stored(cut.select("source", "block", "epochs", "weight", "rest", (F.col("upto") - F.col("tokens")).alias("before"), state.alias("state")), "mix-cut")
     by_block = rows.alias("r").join(cut.alias("c"), F.col("r.source").eqNullSafe(F.col("c.source")) & (F.col("r.block") == F.col("c.block"))).select("r.*", "c.epochs", "c.weight", "c.rest", "c.before", "c.state")

@@ -11,6 +11,7 @@ from tally.llm.line_dedup import dedup_lines
 from tally.llm.merkle import fingerprint_pairs
 from tally.llm.mixing import mix
 from tally.llm.pii import BASE, listed, personal_data
+from tally.llm.quality import score_quality
 from tally.llm.toxicity import fit as fit_toxicity
 from tally.llm.toxicity import score_toxicity
 from tally.llm.warc import archive_round_trip
@@ -65,6 +66,11 @@ def op9_merkle_fingerprint(spark, sf_dir):
     return fingerprint_pairs(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op6_quality(spark, sf_dir):
+    out = score_quality(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return out.select("doc_id", "votes", "weak_good", F.col("quality_score").alias("score"), (F.col("quality_score") >= 0.5).cast("int").alias("predicted"))
+
+
 def op7_mixing(spark, sf_dir):
     return mix(table(spark, sf_dir, "documents").select("doc_id", "source", "text"), max_repeats=2.0)
 
@@ -80,7 +86,7 @@ def op10_pii(spark, sf_dir):
     return out.select("doc_id", *counts, F.sha2(base, 256).alias("base_sha256"), F.array_join(listed(every), ",").alias("spans"), F.size("added").cast("long").alias("n_added"))
 
 
-QUERIES = {f.__name__: f for f in (op1_jaccard_join, op2_warc_index, op3_line_dedup, op4_toxicity, op5_chat_format, op7_mixing, op8_decontamination, op9_merkle_fingerprint, op10_pii)}
+QUERIES = {f.__name__: f for f in (op1_jaccard_join, op2_warc_index, op3_line_dedup, op4_toxicity, op5_chat_format, op6_quality, op7_mixing, op8_decontamination, op9_merkle_fingerprint, op10_pii)}
 ORACLES: dict[str, str] = {}
 
 ORACLES["op3_line_dedup"] = r"""
