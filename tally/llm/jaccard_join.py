@@ -300,7 +300,8 @@ def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             return pa.table({"a": pa.array([min(x) for x in got], pa.int64()), "b": pa.array([max(x) for x in got], pa.int64())})
 
         links = links.union(part.groupBy("root", "p", "q").applyInArrow(searched, "a long, b long"))
-    found = components(links, "jaccard-links")
+    # stored first: one Python worker a task at a time
+    found = components(stored(links, "jaccard-links"), "jaccard-links")
     classes = reps.select("digest", F.col("doc").alias("rep_id")).join(found, F.col("rep_id") == F.col("node"), "left").select("digest", "rep_id", F.coalesce("root", "rep_id").alias("component_id"))
     out = signed.join(classes, "digest", "left")
     return out.select(F.col("doc").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("rep_id", "doc").alias("rep_id"), F.coalesce("component_id", "doc").alias("component_id"))
