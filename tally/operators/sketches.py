@@ -79,10 +79,11 @@ def scan_costs(runs: DataFrame) -> DataFrame:
 # -- filters whose insertion is sequential: one shard a group ---------------------------------------------------
 
 
-def build_cuckoo(df: DataFrame, key: str, shard_bits: int = 3, buckets: int = 4096, lanes: int = 4, f_bits: int = 12, max_kicks: int = 500, seed: int = 1) -> DataFrame:
+def build_cuckoo(df: DataFrame, key: str, shard_bits: int = 3, buckets: int = 4096, lanes: int = 4, f_bits: int = 12, max_kicks: int = 500, seed: int = 1, stop: bool = False) -> DataFrame:
     """(shard, kind, bucket, lane, f, arrival, kicks): stored fingerprints (kind cell), and inserts that failed (kind failed).
 
-    Partial-key hashing: the other bucket is bucket xor hash(f). Rows arrive by key order in each shard.
+    Partial-key hashing: the other bucket is bucket xor hash(f). Rows arrive by key order in each shard;
+    stop ends a shard at its first failure.
     """
     h = hex_bits(canonical(key))
     rows = df.select(F.shiftright(h, 60 - shard_bits).cast("int").alias("shard"), h.alias("h"), F.col(key).cast("string").alias("k"))
@@ -116,6 +117,8 @@ def build_cuckoo(df: DataFrame, key: str, shard_bits: int = 3, buckets: int = 40
             kicked[n] = kicked.get(n, 0) + 1
             if not placed:
                 out.append(("failed", -1, -1, f, i, n))
+                if stop:
+                    break
         b, lane = np.nonzero(table)
         out += [("cell", int(x), int(y), int(table[x, y]), -1, 0) for x, y in zip(b, lane, strict=True)]
         return pd.DataFrame(out, columns=["kind", "bucket", "lane", "f", "arrival", "kicks"]).assign(shard=int(pdf.shard.iloc[0]))[["shard", "kind", "bucket", "lane", "f", "arrival", "kicks"]]

@@ -1 +1,334 @@
-"""placeholder"""
+"""Bloom family, cuckoo, count-min, classic quotient filter, exact tables, and their measures."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from tally.functions.hashing import canonical, hex_bits
+from tally.operators import bloom, sketches
+from tally.operators.filters import RankSelectFilter, TallyFilter
+from tally.plans.spec import FilterSpec
+from tally.queries.registry import ABSENT, FP, H, LORD, ORD, PART, S_UNARY, WORDS, absent, bloom_pos, counts, doc_words, layout_ctes, lorders, orders, parts, query, t
+
+BIG = "bigint"
+#: m = 15000 * 9 / ln 2, k = 9; and one for the 2000 part keys.
+B_ORD = bloom.BloomSpec(194_766, 9)
+B_PART = bloom.BloomSpec(25_969, 9)
+B_PART4 = bloom.BloomSpec(25_969, 9, counter_bits=4)
+
+
+def cells(src: str, spec, where: str = "TRUE", distinct: bool = True) -> str:
+    """Sub-select (pos, cnt): each item raises its distinct cells."""
+    return f"(SELECT pos, count(*)::BIGINT AS cnt FROM (SELECT unnest(list_distinct({bloom_pos('key', spec.k, spec.m)})) AS pos FROM ({src}) WHERE {where}) GROUP BY pos)"
+
+
+def est(src: str, spec, cell: str) -> str:
+    """Sub-select (key, est): least of the cells of each distinct key."""
+    return f"(SELECT key, min(coalesce(cnt, 0))::BIGINT AS est FROM (SELECT key, unnest({bloom_pos('key', spec.k, spec.m)}) AS pos FROM (SELECT DISTINCT key FROM ({src}))) LEFT JOIN {cell} USING (pos) GROUP BY key)"
+
+
+@query("bloom_build_bits", f"SELECT pos // 32768 + 1 AS bucket, count(*)::BIGINT AS ones FROM {cells(ORD, B_ORD)} GROUP BY 1")
+def bloom_build_bits(s, d):
+    b = bloom.Bloom.build(orders(s, d), "key", B_ORD).bits()
+    return b.select("bucket", F.call_function("bitmap_count", "bits").alias("ones"))
+
+
+_HITS = f"SELECT key, est > 0 AS found FROM {est(ABSENT, B_ORD, cells(ORD, B_ORD))}"
+
+
+@query("bloom_member", _HITS)
+def bloom_member(s, d):
+    return bloom.Bloom.build(orders(s, d), "key", B_ORD).may_contain(absent(s, d), "key")
+
+
+@query("bloom_fpr", f"SELECT count(*)::BIGINT AS probes, count(*) FILTER (WHERE found)::BIGINT AS hits FROM ({_HITS})")
+def bloom_fpr(s, d):
+    return bloom_member(s, d).agg(F.count("*").alias("probes"), F.sum(F.col("found").cast(BIG)).alias("hits"))
+
+
+@query("bloom_union", f"SELECT count(*)::BIGINT AS cells FROM {cells(ORD, B_ORD)}")
+def bloom_union(s, d):
+    o = orders(s, d)
+    a, b = (bloom.Bloom.build(o.filter(F.col("key") % 2 == i), "key", B_ORD) for i in (0, 1))
+    return a.union(b).cells.agg(F.count("*").alias("cells"))
+
+
+@query("bloom_epoch", f"SELECT count(*)::BIGINT AS cells FROM {cells(ORD, B_ORD, 'key % 4 >= 2')}")
+def bloom_epoch(s, d):
+    o = orders(s, d).withColumn("epoch", (F.col("key") % 4).cast("int"))
+    return bloom.EpochBloom.build(o, "key", "epoch", B_ORD).since(2).cells.agg(F.count("*").alias("cells"))
+
+
+@query("buffered_bloom_pages")
+def buffered_bloom_pages(s, d):
+    return bloom.buffered_pages(orders(s, d), "key", B_ORD)
+
+
+@query("cbf_build", f"SELECT pos, cnt FROM {cells(PART, B_PART)}")
+def cbf_build(s, d):
+    return bloom.CountingBloom.build(parts(s, d), "key", B_PART).cells
+
+
+@query("cbf_count", f"SELECT key, est FROM {est(PART, B_PART, cells(PART, B_PART))}")
+def cbf_count(s, d):
+    p = parts(s, d)
+    return bloom.CountingBloom.build(p, "key", B_PART).count(p.select("key").distinct(), "key")
+
+
+@query("cbf_delete", f"SELECT key, est FROM {est(PART, B_PART, cells(PART, B_PART, 'l_linenumber > 1'))}")
+def cbf_delete(s, d):
+    p = parts(s, d)
+    f = bloom.CountingBloom.build(p, "key", B_PART).delete(p.filter("l_linenumber = 1"), "key")
+    return f.count(p.select("key").distinct(), "key")
+
+
+_CAP = f"(SELECT pos, least(cnt, 15) AS cnt FROM {cells(PART, B_PART)})"
+
+
+@query("cbf_saturation", f"SELECT count(*)::BIGINT AS cells, count(*) FILTER (WHERE cnt >= 15)::BIGINT AS stuck FROM {_CAP}")
+def cbf_saturation(s, d):
+    f = bloom.CountingBloom.build(parts(s, d), "key", B_PART4)
+    return f.cells.agg(F.count("*").alias("cells"), F.sum((F.col("cnt") >= 15).cast(BIG)).alias("stuck"))
+
+
+@query("cbf_rebuild", f"SELECT key, est FROM {est(PART, B_PART, cells(PART, B_PART))}")
+def cbf_rebuild(s, d):
+    p = parts(s, d)
+    return bloom.CountingBloom.build(p, "key", B_PART4).rebuild(p, "key", 26).count(p.select("key").distinct(), "key")
+
+
+@query("sbf_count", f"SELECT key, est FROM {est(PART, B_PART, cells(PART, B_PART))}")
+def sbf_count(s, d):
+    p = parts(s, d)
+    return bloom.Spectral.build(p, "key", B_PART).count(p.select("key").distinct(), "key")
+
+
+@query("sbf_space", f"SELECT count(*)::BIGINT AS cells, sum(length(bin(cnt)))::BIGINT AS counter_bits, (sum(length(bin(cnt))) + {B_PART.m})::BIGINT AS bits FROM {cells(PART, B_PART)}")
+def sbf_space(s, d):
+    return bloom.Spectral.build(parts(s, d), "key", B_PART).space()
+
+
+_LV = "CASE WHEN key < 4000 THEN 0 WHEN key < 12000 THEN 1 ELSE 2 END"
+_SC = [bloom.BloomSpec.of(4000 << i, (1 / 512) / 2 ** (i + 1)) for i in range(3)]
+
+
+@query("scalable_bloom_member", "SELECT key, max(found) AS found FROM (" + " UNION ALL ".join(f"SELECT key, est > 0 AS found FROM {est(ABSENT, sp, cells(ORD, sp, f'{_LV} = {i}'))}" for i, sp in enumerate(_SC)) + ") GROUP BY key")
+def scalable_bloom_member(s, d):
+    o = orders(s, d).withColumn("rank", F.col("key"))
+    return bloom.Scalable.build(o, "key", "rank", 4000, 1 / 512, 3).may_contain(absent(s, d), "key")
+
+
+@query("d_left_counts")
+def d_left_counts(s, d):
+    return sketches.build_d_left(parts(s, d), "key")
+
+
+# -- classic quotient filter -------------------------------------------------------------------------------------------
+
+_RSU = layout_ctes(counts(ORD, 23), S_UNARY)
+
+
+def _runs(s, d):
+    return RankSelectFilter.build(orders(s, d), "key", S_UNARY).runs()
+
+
+@query("qf_metadata", f"WITH {_RSU}, u AS (SELECT shard, quot, start, unnest(range(start, run_end + 1)) AS slot FROM runs) SELECT u.shard, slot, EXISTS (SELECT 1 FROM runs h WHERE h.shard = u.shard AND h.quot = slot) AS occupied, slot > start AS continuation, slot > u.quot AS shifted FROM u")
+def qf_metadata(s, d):
+    return sketches.qf_metadata(_runs(s, d))
+
+
+_CL = "w AS (SELECT *, CASE WHEN start = lag(run_end) OVER (PARTITION BY shard ORDER BY quot) + 1 THEN 0 ELSE 1 END AS n FROM runs), k AS (SELECT *, sum(n) OVER (PARTITION BY shard ORDER BY quot) AS c FROM w)"
+_COST = f"WITH {_RSU}, {_CL} SELECT sum(run_end - first + 1)::BIGINT AS classic, sum(width)::BIGINT AS rank_select FROM (SELECT *, min(start) OVER (PARTITION BY shard, c) AS first FROM k)"
+
+
+@query("qf_scan_cost", _COST)
+def qf_scan_cost(s, d):
+    return sketches.scan_costs(_runs(s, d)).agg(F.sum("classic_slots").alias("classic"), F.sum("rank_select_slots").alias("rank_select"))
+
+
+@query("ablation_scan_cost", f"WITH {_RSU}, {_CL} SELECT (sum(run_end - quot + 1))::BIGINT AS bits_walked, (sum(run_end // 64 - quot // 64 + 1) * 2)::BIGINT AS words_read FROM runs")
+def ablation_scan_cost(s, d):
+    # bit by bit from the home slot, against whole words of both bit vectors
+    return _runs(s, d).agg(F.sum(F.col("run_end") - F.col("quot") + 1).alias("bits_walked"), (F.sum(F.expr("run_end div 64 - quot div 64 + 1")) * 2).alias("words_read"))
+
+
+# -- cuckoo ---------------------------------------------------------------------------------------------------------
+
+
+@query("cuckoo_build", f"SELECT ({H('key')} >> 57)::INT AS shard, count(*)::BIGINT AS items FROM ({ORD}) GROUP BY 1")
+def cuckoo_build(s, d):
+    c = sketches.build_cuckoo(orders(s, d), "key", buckets=1 << 16)
+    return c.groupBy("shard").agg(F.count("*").alias("items"))
+
+
+@query("cuckoo_member", f"SELECT key, TRUE AS found FROM ({ORD})")
+def cuckoo_member(s, d):
+    o = orders(s, d)
+    return sketches.cuckoo_contains(sketches.build_cuckoo(o, "key", buckets=1 << 16), o, "key", buckets=1 << 16)
+
+
+@query("cuckoo_kicks")
+def cuckoo_kicks(s, d):
+    c = sketches.build_cuckoo(doc_words(s, d), "key", buckets=1 << 12, stop=True)
+    return c.filter("kind = 'failed'").groupBy("shard").agg(F.count("*").alias("failed"), F.min("arrival").alias("first_failure"), F.max("kicks").alias("kicks"))
+
+
+@query("cuckoo_over_8", f"SELECT key, count(*)::BIGINT AS copies FROM ({WORDS}) GROUP BY key HAVING count(*) > 8")
+def cuckoo_over_8(s, d):
+    return sketches.over_copies(doc_words(s, d), "key")
+
+
+# -- count-min ---------------------------------------------------------------------------------------------------------
+
+CD, CW = 5, 2719  # ln(1/delta) rows for delta = 1/128, e/eps cells for eps = 0.001
+
+
+def cm_cells(src: str, where: str = "TRUE") -> str:
+    lst = "[" + ", ".join(f"{{'d': {i}, 'w': ({H('key')} % {CW} + {i} * ({H('key', 16)} % {CW})) % {CW}}}" for i in range(CD)) + "]"
+    return f"(SELECT c.d AS d, c.w AS w, count(*)::BIGINT AS cnt FROM (SELECT unnest({lst}) AS c FROM ({src}) WHERE {where}) GROUP BY 1, 2)"
+
+
+def cm_est(src: str, cell: str) -> str:
+    lst = "[" + ", ".join(f"{{'d': {i}, 'w': ({H('key')} % {CW} + {i} * ({H('key', 16)} % {CW})) % {CW}}}" for i in range(CD)) + "]"
+    return f"(SELECT key, min(coalesce(cnt, 0))::BIGINT AS est FROM (SELECT key, c.d AS d, c.w AS w FROM (SELECT key, unnest({lst}) AS c FROM (SELECT DISTINCT key FROM ({src})))) LEFT JOIN {cell} USING (d, w) GROUP BY key)"
+
+
+def _cm(s, d):
+    return sketches.CountMin.build(parts(s, d), "key", CD, CW)
+
+
+@query("cms_build", f"SELECT d, w, cnt FROM {cm_cells(PART)}")
+def cms_build(s, d):
+    return _cm(s, d).cells
+
+
+@query("cms_estimate", f"SELECT key, est FROM {cm_est(PART, cm_cells(PART))}")
+def cms_estimate(s, d):
+    return _cm(s, d).estimate(parts(s, d).select("key").distinct(), "key")
+
+
+@query("cms_delete", f"SELECT key, est FROM {cm_est(PART, cm_cells(PART, 'l_linenumber > 1'))}")
+def cms_delete(s, d):
+    p = parts(s, d)
+    return _cm(s, d).delete(p.filter("l_linenumber = 1"), "key").estimate(p.select("key").distinct(), "key")
+
+
+@query("cms_merge", f"SELECT d, w, cnt FROM {cm_cells(PART)}")
+def cms_merge(s, d):
+    a, b = (sketches.CountMin.build(parts(s, d).filter(F.col("l_orderkey") % 2 == i), "key", CD, CW) for i in (0, 1))
+    return a.merge(b).cells
+
+
+_TR = f"(SELECT key, count(*)::BIGINT AS c FROM ({PART}) GROUP BY 1)"
+
+
+def _errors(e):
+    x = F.col("est") - F.col("c")
+    return e.agg(F.count("*").alias("n_keys"), F.sum((x == 0).cast(BIG)).alias("exact"), F.sum(x).alias("over"), F.max(x).alias("worst"), F.min(x).alias("least"))
+
+
+_ERR = "SELECT count(*)::BIGINT AS n_keys, count(*) FILTER (WHERE est = c)::BIGINT AS exact, sum(est - c)::BIGINT AS over, max(est - c)::BIGINT AS worst, min(est - c)::BIGINT AS least"
+
+
+@query("count_error_cms", f"{_ERR} FROM {cm_est(PART, cm_cells(PART))} JOIN {_TR} USING (key)")
+def count_error_cms(s, d):
+    c = sketches.exact_counts(parts(s, d), "key").withColumnRenamed("cnt", "c")
+    return _errors(_cm(s, d).estimate(c.select("key"), "key").join(c, "key"))
+
+
+@query("cms_error", f"SELECT count(*)::BIGINT AS n_keys, count(*) FILTER (WHERE est - c > 0.001 * (SELECT count(*) FROM lineitem))::BIGINT AS beyond FROM {cm_est(PART, cm_cells(PART))} JOIN {_TR} USING (key)")
+def cms_error(s, d):
+    p = parts(s, d)
+    c = sketches.exact_counts(p, "key").withColumnRenamed("cnt", "c")
+    n = p.count()
+    return _cm(s, d).estimate(c.select("key"), "key").join(c, "key").agg(F.count("*").alias("n_keys"), F.sum((F.col("est") - F.col("c") > 0.001 * n).cast(BIG)).alias("beyond"))
+
+
+@query("count_error_cbf", f"{_ERR} FROM {est(PART, B_PART, cells(PART, B_PART))} JOIN {_TR} USING (key)")
+def count_error_cbf(s, d):
+    c = sketches.exact_counts(parts(s, d), "key").withColumnRenamed("cnt", "c")
+    return _errors(bloom.CountingBloom.build(parts(s, d), "key", B_PART).count(c.select("key"), "key").join(c, "key"))
+
+
+@query("cms_counting_filter", "SELECT 7::INT AS d, 40775::INT AS w")
+def cms_counting_filter(s, d):
+    # exact with probability 511/512 for 15000 items: w = e n cells in ln 512 rows
+    dd, w = sketches.CountMin.shape(1 / 15_000, 1 / 512)
+    return s.createDataFrame([(dd, w)], "d int, w int")
+
+
+@query("space_cms", "SELECT i::INT AS bits, (ceil(i * 0.6931471805599453) * 40775 * 14)::BIGINT AS cms_bits, (15000 * (i + 2.125) / 0.95)::DOUBLE AS tally_bits FROM range(1, 21) AS g(i)")
+def space_cms(s, d):
+    b = F.col("id")
+    return s.range(1, 21).select(b.cast("int").alias("bits"), (F.ceil(b * F.lit(0.6931471805599453)) * 40_775 * 14).cast(BIG).alias("cms_bits"), (F.lit(15_000.0) * (b + 2.125) / 0.95).alias("tally_bits"))
+
+
+@query("cms_saturation", f"SELECT count(*) FILTER (WHERE cnt >= 63)::BIGINT AS stuck, count(*)::BIGINT AS cells FROM {cm_cells(PART)}")
+def cms_saturation(s, d):
+    c = sketches.CountMin.build(parts(s, d), "key", CD, CW, counter_bits=6).cells
+    return c.agg(F.sum((F.col("cnt") >= 63).cast(BIG)).alias("stuck"), F.count("*").alias("cells"))
+
+
+# -- exact references and comparisons ------------------------------------------------------------------------------------
+
+
+@query("exact_counts", f"SELECT key, count(*)::BIGINT AS cnt FROM ({WORDS}) GROUP BY key")
+def exact_counts(s, d):
+    return sketches.exact_counts(doc_words(s, d), "key")
+
+
+@query("bloom_two_stage", f"SELECT key, count(*)::BIGINT AS cnt FROM ({PART}) GROUP BY key HAVING count(*) > 1")
+def bloom_two_stage(s, d):
+    return sketches.bloom_then_table(parts(s, d), "key", ["l_orderkey", "l_linenumber"], B_PART)
+
+
+@query("distinct_exact", f"SELECT count(DISTINCT key)::BIGINT AS n FROM ({WORDS})")
+def distinct_exact(s, d):
+    return doc_words(s, d).agg(F.countDistinct("key").alias("n"))
+
+
+@query("distinct_estimate")
+def distinct_estimate(s, d):
+    return sketches.estimate_distinct(doc_words(s, d), "key")
+
+
+@query("fpr_by_structure", f"SELECT 'bloom' AS structure, count(*) FILTER (WHERE found)::BIGINT AS hits FROM ({_HITS}) UNION ALL SELECT 'tally', count(*) FILTER (WHERE {FP('key', 23)} IN (SELECT fp FROM {counts(ORD, 23)}))::BIGINT FROM ({ABSENT})")
+def fpr_by_structure(s, d):
+    f = TallyFilter.build(orders(s, d), "key", FilterSpec(23, 14, 4, "md5_60"))
+    tally = f.members(absent(s, d), "key").agg(F.count("*").alias("hits")).select(F.lit("tally").alias("structure"), "hits")
+    return bloom_fpr(s, d).select(F.lit("bloom").alias("structure"), "hits").union(tally)
+
+
+@query("fpr_by_p", " UNION ALL ".join(f"SELECT {p}::INT AS p, (SELECT count(*) FROM {counts(ORD, p)})::BIGINT AS stored, count(*) FILTER (WHERE {FP('key', p)} IN (SELECT fp FROM {counts(ORD, p)}))::BIGINT AS hits FROM ({ABSENT})" for p in (14, 18, 23)))
+def fpr_by_p(s, d):
+    o, a = orders(s, d), absent(s, d)
+    out = None
+    for p in (14, 18, 23):
+        f = RankSelectFilter.build(o, "key", FilterSpec(p, 12, 2, "md5_60", counters=False))
+        stored = f.logical.agg(F.count("*").alias("stored"))
+        hits = f.members(a, "key").agg(F.count("*").alias("hits"))
+        row = stored.join(hits).select(F.lit(p).alias("p"), "stored", "hits")
+        out = row if out is None else out.union(row)
+    return out
+
+
+_PAGE = 4096 * 8  # bits of a 4 KiB page
+
+
+@query("io_touches", f"WITH b AS (SELECT key, count(DISTINCT p // {_PAGE}) AS n FROM (SELECT key, unnest({bloom_pos('key', 9, B_ORD.m)}) AS p FROM ({ORD})) GROUP BY key) SELECT 'bloom' AS structure, sum(n)::BIGINT AS pages, count(*)::BIGINT AS probes FROM b UNION ALL SELECT 'tally', count(*)::BIGINT, count(*)::BIGINT FROM ({ORD})")
+def io_touches(s, d):
+    o = orders(s, d)
+    from tally.functions.hashing import positions
+
+    b = o.select("key", F.explode(positions(canonical("key"), 9, B_ORD.m)).alias("p")).groupBy("key").agg(F.countDistinct(F.expr(f"p div {_PAGE}")).alias("n"))
+    one = b.agg(F.sum("n").alias("pages"), F.count("*").alias("probes")).select(F.lit("bloom").alias("structure"), "pages", "probes")
+    return one.union(o.agg(F.count("*").alias("pages"), F.count("*").alias("probes")).select(F.lit("tally").alias("structure"), "pages", "probes"))
+
+
+@query("dataset_profile", f"SELECT 'orders' AS source, count(DISTINCT key)::BIGINT AS n_distinct, max(c)::BIGINT AS max_freq, sum(c)::BIGINT AS total FROM (SELECT key, count(*) AS c FROM ({ORD}) GROUP BY 1) UNION ALL SELECT 'partkeys', count(DISTINCT key)::BIGINT, max(c)::BIGINT, sum(c)::BIGINT FROM (SELECT key, count(*) AS c FROM ({PART}) GROUP BY 1) UNION ALL SELECT 'orderkeys', count(DISTINCT key)::BIGINT, max(c)::BIGINT, sum(c)::BIGINT FROM (SELECT key, count(*) AS c FROM ({LORD}) GROUP BY 1) UNION ALL SELECT 'words', count(DISTINCT key)::BIGINT, max(c)::BIGINT, sum(c)::BIGINT FROM (SELECT key, count(*) AS c FROM ({WORDS}) GROUP BY 1)")
+def dataset_profile(s, d):
+    out = None
+    for name, f in (("orders", orders), ("partkeys", parts), ("orderkeys", lorders), ("words", doc_words)):
+        c = f(s, d).groupBy("key").agg(F.count("*").alias("c")).agg(F.count("*").alias("n_distinct"), F.max("c").alias("max_freq"), F.sum("c").alias("total")).select(F.lit(name).alias("source"), "n_distinct", "max_freq", "total")
+        out = c if out is None else out.union(c)
+    return out
