@@ -57,7 +57,8 @@ def select64_loop(v: Column, t: Column) -> Column:
 
 def tzcnt64(v: Column) -> Column:
     """Zeros below the lowest one; 64 for 0."""
-    return F.when(v == 0, 64).otherwise(F.bit_count(v.bitwiseAND(F.try_subtract(F.lit(0).cast("bigint"), v)) - 1))
+    lowest = v.bitwiseAND(-v)
+    return F.when(v == 0, 64).when(v == F.lit(-(1 << 63)), 63).otherwise(F.bit_count(lowest - 1))
 
 
 @functools.cache
