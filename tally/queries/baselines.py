@@ -2,19 +2,31 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import functions as F
 
 from tally.functions.hashing import canonical, hex_bits
 from tally.operators import bloom, sketches
 from tally.operators.filters import RankSelectFilter, TallyFilter
 from tally.plans.spec import FilterSpec
-from tally.queries.registry import ABSENT, FP, H, LORD, ORD, PART, S_UNARY, WORDS, absent, bloom_pos, counts, doc_words, layout_ctes, lorders, orders, parts, query, t
+from tally.queries.registry import ABSENT, FP, H, LORD, ORD, PART, S_UNARY, WORDS, absent, bloom_pos, counts, doc_words, layout_ctes, lorders, n_keys, ord_spec, orders, parts, query, t, unary_spec
 
 BIG = "bigint"
-#: m = 15000 * 9 / ln 2, k = 9; and one for the 2000 part keys.
+#: m = 15000 * 9 / ln 2, k = 9; and one for the 2000 part keys. Least sizes, which the SQL has.
 B_ORD = bloom.BloomSpec(194_766, 9)
 B_PART = bloom.BloomSpec(25_969, 9)
-B_PART4 = bloom.BloomSpec(25_969, 9, counter_bits=4)
+
+
+def bloom_ord(s, d):
+    """B_ORD, or cells for as many keys as the table has beyond its 15000: 1/512 on any table."""
+    n = n_keys(orders(s, d))
+    return B_ORD if n <= 15_000 else bloom.BloomSpec.of(n, 1 / 512)
+
+
+def bloom_part(s, d, counter_bits: int = 62):
+    n = n_keys(parts(s, d))
+    return replace(B_PART if n <= 2_000 else bloom.BloomSpec.of(n, 1 / 512), counter_bits=counter_bits)
 
 
 def cells(src: str, spec, where: str = "TRUE", distinct: bool = True) -> str:
@@ -29,7 +41,7 @@ def est(src: str, spec, cell: str) -> str:
 
 @query("bloom_build_bits", f"SELECT pos // 32768 + 1 AS bucket, count(*)::BIGINT AS ones FROM {cells(ORD, B_ORD)} GROUP BY 1")
 def bloom_build_bits(s, d):
-    b = bloom.Bloom.build(orders(s, d), "key", B_ORD).bits()
+    b = bloom.Bloom.build(orders(s, d), "key", bloom_ord(s, d)).bits()
     return b.select("bucket", F.call_function("bitmap_count", "bits").alias("ones"))
 
 
@@ -38,7 +50,7 @@ _HITS = f"SELECT key, est > 0 AS found FROM {est(ABSENT, B_ORD, cells(ORD, B_ORD
 
 @query("bloom_member", _HITS)
 def bloom_member(s, d):
-    return bloom.Bloom.build(orders(s, d), "key", B_ORD).may_contain(absent(s, d), "key")
+    return bloom.Bloom.build(orders(s, d), "key", bloom_ord(s, d)).may_contain(absent(s, d), "key")
 
 
 @query("bloom_fpr", f"SELECT count(*)::BIGINT AS probes, count(*) FILTER (WHERE found)::BIGINT AS hits FROM ({_HITS})")
@@ -49,36 +61,37 @@ def bloom_fpr(s, d):
 @query("bloom_union", f"SELECT count(*)::BIGINT AS cells FROM {cells(ORD, B_ORD)}")
 def bloom_union(s, d):
     o = orders(s, d)
-    a, b = (bloom.Bloom.build(o.filter(F.col("key") % 2 == i), "key", B_ORD) for i in (0, 1))
+    sp = bloom_ord(s, d)
+    a, b = (bloom.Bloom.build(o.filter(F.col("key") % 2 == i), "key", sp) for i in (0, 1))
     return a.union(b).cells.agg(F.count("*").alias("cells"))
 
 
 @query("bloom_epoch", f"SELECT count(*)::BIGINT AS cells FROM {cells(ORD, B_ORD, 'key % 4 >= 2')}")
 def bloom_epoch(s, d):
     o = orders(s, d).withColumn("epoch", (F.col("key") % 4).cast("int"))
-    return bloom.EpochBloom.build(o, "key", "epoch", B_ORD).since(2).cells.agg(F.count("*").alias("cells"))
+    return bloom.EpochBloom.build(o, "key", "epoch", bloom_ord(s, d)).since(2).cells.agg(F.count("*").alias("cells"))
 
 
 @query("buffered_bloom_pages")
 def buffered_bloom_pages(s, d):
-    return bloom.buffered_pages(orders(s, d), "key", B_ORD)
+    return bloom.buffered_pages(orders(s, d), "key", bloom_ord(s, d))
 
 
 @query("cbf_build", f"SELECT pos, cnt FROM {cells(PART, B_PART)}")
 def cbf_build(s, d):
-    return bloom.CountingBloom.build(parts(s, d), "key", B_PART).cells
+    return bloom.CountingBloom.build(parts(s, d), "key", bloom_part(s, d)).cells
 
 
 @query("cbf_count", f"SELECT key, est FROM {est(PART, B_PART, cells(PART, B_PART))}")
 def cbf_count(s, d):
     p = parts(s, d)
-    return bloom.CountingBloom.build(p, "key", B_PART).count(p.select("key").distinct(), "key")
+    return bloom.CountingBloom.build(p, "key", bloom_part(s, d)).count(p.select("key").distinct(), "key")
 
 
 @query("cbf_delete", f"SELECT key, est FROM {est(PART, B_PART, cells(PART, B_PART, 'l_linenumber > 1'))}")
 def cbf_delete(s, d):
     p = parts(s, d)
-    f = bloom.CountingBloom.build(p, "key", B_PART).delete(p.filter("l_linenumber = 1"), "key")
+    f = bloom.CountingBloom.build(p, "key", bloom_part(s, d)).delete(p.filter("l_linenumber = 1"), "key")
     return f.count(p.select("key").distinct(), "key")
 
 
@@ -87,25 +100,25 @@ _CAP = f"(SELECT pos, least(cnt, 15) AS cnt FROM {cells(PART, B_PART)})"
 
 @query("cbf_saturation", f"SELECT count(*)::BIGINT AS cells, count(*) FILTER (WHERE cnt >= 15)::BIGINT AS stuck FROM {_CAP}")
 def cbf_saturation(s, d):
-    f = bloom.CountingBloom.build(parts(s, d), "key", B_PART4)
+    f = bloom.CountingBloom.build(parts(s, d), "key", bloom_part(s, d, 4))
     return f.cells.agg(F.count("*").alias("cells"), F.sum((F.col("cnt") >= 15).cast(BIG)).alias("stuck"))
 
 
 @query("cbf_rebuild", f"SELECT key, est FROM {est(PART, B_PART, cells(PART, B_PART))}")
 def cbf_rebuild(s, d):
     p = parts(s, d)
-    return bloom.CountingBloom.build(p, "key", B_PART4).rebuild(p, "key", 26).count(p.select("key").distinct(), "key")
+    return bloom.CountingBloom.build(p, "key", bloom_part(s, d, 4)).rebuild(p, "key", 26).count(p.select("key").distinct(), "key")
 
 
 @query("sbf_count", f"SELECT key, est FROM {est(PART, B_PART, cells(PART, B_PART))}")
 def sbf_count(s, d):
     p = parts(s, d)
-    return bloom.Spectral.build(p, "key", B_PART).count(p.select("key").distinct(), "key")
+    return bloom.Spectral.build(p, "key", bloom_part(s, d)).count(p.select("key").distinct(), "key")
 
 
 @query("sbf_space", f"SELECT count(*)::BIGINT AS cells, sum(length(bin(cnt)))::BIGINT AS counter_bits, (sum(length(bin(cnt))) + {B_PART.m})::BIGINT AS bits FROM {cells(PART, B_PART)}")
 def sbf_space(s, d):
-    return bloom.Spectral.build(parts(s, d), "key", B_PART).space()
+    return bloom.Spectral.build(parts(s, d), "key", bloom_part(s, d)).space()
 
 
 _LV = "CASE WHEN key < 4000 THEN 0 WHEN key < 12000 THEN 1 ELSE 2 END"
@@ -129,7 +142,7 @@ _RSU = layout_ctes(counts(ORD, 23), S_UNARY)
 
 
 def _runs(s, d):
-    return RankSelectFilter.build(orders(s, d), "key", S_UNARY).runs()
+    return RankSelectFilter.build(orders(s, d), "key", unary_spec(s, d)).runs()
 
 
 @query("qf_metadata", f"WITH {_RSU}, u AS (SELECT shard, quot, start, unnest(range(start, run_end + 1)) AS slot FROM runs) SELECT u.shard, slot, EXISTS (SELECT 1 FROM runs h WHERE h.shard = u.shard AND h.quot = slot) AS occupied, slot > start AS continuation, slot > u.quot AS shifted FROM u")
@@ -247,7 +260,7 @@ def cms_error(s, d):
 @query("count_error_cbf", f"{_ERR} FROM {est(PART, B_PART, cells(PART, B_PART))} JOIN {_TR} USING (key)")
 def count_error_cbf(s, d):
     c = sketches.exact_counts(parts(s, d), "key").withColumnRenamed("cnt", "c")
-    return _errors(bloom.CountingBloom.build(parts(s, d), "key", B_PART).count(c.select("key"), "key").join(c, "key"))
+    return _errors(bloom.CountingBloom.build(parts(s, d), "key", bloom_part(s, d)).count(c.select("key"), "key").join(c, "key"))
 
 
 @query("cms_counting_filter", "SELECT 7::INT AS d, 40775::INT AS w")
@@ -279,7 +292,7 @@ def exact_counts(s, d):
 
 @query("bloom_two_stage", f"SELECT key, count(*)::BIGINT AS cnt FROM ({PART}) GROUP BY key HAVING count(*) > 1")
 def bloom_two_stage(s, d):
-    return sketches.bloom_then_table(parts(s, d), "key", ["l_orderkey", "l_linenumber"], B_PART)
+    return sketches.bloom_then_table(parts(s, d), "key", ["l_orderkey", "l_linenumber"], bloom_part(s, d))
 
 
 @query("distinct_exact", f"SELECT count(DISTINCT key)::BIGINT AS n FROM ({WORDS})")
@@ -294,7 +307,7 @@ def distinct_estimate(s, d):
 
 @query("fpr_by_structure", f"SELECT 'bloom' AS structure, count(*) FILTER (WHERE found)::BIGINT AS hits FROM ({_HITS}) UNION ALL SELECT 'tally', count(*) FILTER (WHERE {FP('key', 23)} IN (SELECT fp FROM {counts(ORD, 23)}))::BIGINT FROM ({ABSENT})")
 def fpr_by_structure(s, d):
-    f = TallyFilter.build(orders(s, d), "key", FilterSpec(23, 14, 4, "md5_60"))
+    f = TallyFilter.build(orders(s, d), "key", ord_spec(s, d))
     tally = f.members(absent(s, d), "key").agg(F.count("*").alias("hits")).select(F.lit("tally").alias("structure"), "hits")
     return bloom_fpr(s, d).select(F.lit("bloom").alias("structure"), "hits").union(tally)
 
@@ -320,7 +333,8 @@ def io_touches(s, d):
     o = orders(s, d)
     from tally.functions.hashing import positions
 
-    b = o.select("key", F.explode(positions(canonical("key"), 9, B_ORD.m)).alias("p")).groupBy("key").agg(F.countDistinct(F.expr(f"p div {_PAGE}")).alias("n"))
+    sp = bloom_ord(s, d)
+    b = o.select("key", F.explode(positions(canonical("key"), sp.k, sp.m)).alias("p")).groupBy("key").agg(F.countDistinct(F.expr(f"p div {_PAGE}")).alias("n"))
     one = b.agg(F.sum("n").alias("pages"), F.count("*").alias("probes")).select(F.lit("bloom").alias("structure"), "pages", "probes")
     return one.union(o.agg(F.count("*").alias("pages"), F.count("*").alias("probes")).select(F.lit("tally").alias("structure"), "pages", "probes"))
 

@@ -11,22 +11,22 @@ from tally.operators import layout
 from tally.operators.filters import RankSelectFilter, TallyFilter, clusters, first_unused, unary_usage
 from tally.plans import space
 from tally.plans.spec import FilterSpec
-from tally.queries.registry import ABSENT, FP, H, LORD, ORD, PART, S_ORD, S_PART, S_PARTU, S_UNARY, S_WORD, WORDS, absent, counts, doc_words, enc, layout_ctes, lorders, nslots, orders, parts, query, t
+from tally.queries.registry import ABSENT, FP, H, LORD, ORD, PART, S_ORD, S_PART, S_PARTU, S_UNARY, S_WORD, WORDS, absent, counts, doc_words, enc, layout_ctes, lorders, nslots, ord_spec, orders, part_spec, parts, partu_spec, query, sized, t, unary_spec, word_spec
 from tally.streaming.incremental import Cascade, partial_then_merge
 
 BIG = "bigint"
 
 
 def tall(s, d):
-    return TallyFilter.build(parts(s, d), "key", S_PART)
+    return TallyFilter.build(parts(s, d), "key", part_spec(s, d))
 
 
 def unary(s, d):
-    return RankSelectFilter.build(parts(s, d), "key", S_PARTU)
+    return RankSelectFilter.build(parts(s, d), "key", partu_spec(s, d))
 
 
 def uniq(s, d):
-    return RankSelectFilter.build(orders(s, d), "key", S_UNARY)
+    return RankSelectFilter.build(orders(s, d), "key", unary_spec(s, d))
 
 
 # -- configuration ----------------------------------------------------------------------------------------------
@@ -44,7 +44,8 @@ def cfg_fingerprint_bits(s, d):
 
 @query("cfg_load_factor", f"SELECT count(*)::BIGINT AS distinct_fps, round(count(*) / 15000.0, 6)::DOUBLE AS load_factor FROM {counts(ORD, 23)}")
 def cfg_load_factor(s, d):
-    return uniq(s, d).logical.agg(F.count("*").alias("distinct_fps"), F.round(F.count("*") / F.lit(float(S_ORD.n)), 6).alias("load_factor"))
+    f = uniq(s, d)
+    return f.logical.agg(F.count("*").alias("distinct_fps"), F.round(F.count("*") / F.lit(float(f.spec.n)), 6).alias("load_factor"))
 
 
 @query("space_overestimate", "SELECT i::INT AS doublings, round((9.0 + i + 2.125) / 11.125, 6)::DOUBLE AS tally_ratio, pow(2.0, i) AS bloom_ratio FROM generate_series(0, 8) AS g(i)")
@@ -55,7 +56,7 @@ def space_overestimate(s, d):
 @query("resize_fpr_unchanged", f"SELECT q::INT AS q, (SELECT count(*) FROM ({ABSENT}) WHERE {FP('key', 23)} IN (SELECT fp FROM {counts(ORD, 23)}))::BIGINT AS false_hits FROM (SELECT unnest([12, 14, 16]) AS q)")
 def resize_fpr_unchanged(s, d):
     f = uniq(s, d)
-    out = [f.resize(q).members(absent(s, d), "key").agg(F.count("*").alias("false_hits")).select(F.lit(q).alias("q"), "false_hits") for q in (12, 14, 16)]
+    out = [f.resize(q).members(absent(s, d), "key").agg(F.count("*").alias("false_hits")).select(F.lit(q).alias("q"), "false_hits") for q in (f.spec.q - 2, f.spec.q, f.spec.q + 2)]
     return out[0].union(out[1]).union(out[2])
 
 
@@ -64,12 +65,13 @@ def resize_fpr_unchanged(s, d):
 
 @query("hash_fingerprint", f"SELECT key, {FP('key', 23)} AS fp FROM ({ORD})")
 def hash_fingerprint(s, d):
-    return TallyFilter(None, S_ORD).probe(orders(s, d), "key")
+    return TallyFilter(None, ord_spec(s, d)).probe(orders(s, d), "key")
 
 
 @query("hash_split", f"SELECT key, ({FP('key', 23)} >> 19)::INT AS shard, ({FP('key', 23)} >> 9) & 1023 AS quot, {FP('key', 23)} & 511 AS rem FROM ({ORD})")
 def hash_split(s, d):
-    return layout.split(TallyFilter(None, S_ORD).probe(orders(s, d), "key"), S_ORD).select("key", "shard", "quot", "rem")
+    sp = ord_spec(s, d)
+    return layout.split(TallyFilter(None, sp).probe(orders(s, d), "key"), sp).select("key", "shard", "quot", "rem")
 
 
 
@@ -98,7 +100,8 @@ _OCC = f"SELECT DISTINCT ({FP('key', 23)} >> 9) >> 10 AS shard, ({FP('key', 23)}
 
 
 def _occ(s, d):
-    return layout.split(uniq(s, d).logical, S_UNARY).select(F.col("shard").cast(BIG).alias("shard"), F.col("quot").alias("pos")).distinct()
+    f = uniq(s, d)
+    return layout.split(f.logical, f.spec).select(F.col("shard").cast(BIG).alias("shard"), F.col("quot").alias("pos")).distinct()
 
 
 @query("bits_rank_vector", f"SELECT shard, pos, count(*) OVER (PARTITION BY shard ORDER BY pos)::BIGINT AS rank FROM ({_OCC})")
@@ -140,8 +143,8 @@ def rs_member_absent(s, d):
 @query("rs_fast_reject", f"SELECT count(*)::BIGINT AS probes, count(*) FILTER (WHERE {FP('key', 23)} >> 9 NOT IN (SELECT fp >> 9 FROM {counts(ORD, 23)}))::BIGINT AS rejected FROM ({ABSENT})")
 def rs_fast_reject(s, d):
     f = uniq(s, d)
-    p = f.probe(absent(s, d), "key").withColumn("home", F.shiftright("fp", 9))
-    homes = f.logical.select(F.shiftright("fp", 9).alias("home")).distinct().withColumn("on", F.lit(1))
+    p = f.probe(absent(s, d), "key").withColumn("home", F.shiftright("fp", f.spec.r))
+    homes = f.logical.select(F.shiftright("fp", f.spec.r).alias("home")).distinct().withColumn("on", F.lit(1))
     return p.join(homes, "home", "left").agg(F.count("*").alias("probes"), (F.count("*") - F.count("on")).alias("rejected"))
 
 
@@ -151,13 +154,14 @@ _HALF = "key % 2 = 0"
 @query("rs_insert_batch", f"WITH {_RSU} SELECT shard, quot, width, start, run_end FROM runs")
 def rs_insert_batch(s, d):
     o = orders(s, d)
-    return RankSelectFilter.build(o.filter(_HALF), "key", S_UNARY).insert(o.filter(f"NOT {_HALF}"), "key").runs()
+    return RankSelectFilter.build(o.filter(_HALF), "key", unary_spec(s, d)).insert(o.filter(f"NOT {_HALF}"), "key").runs()
 
 
 @query("rs_first_unused", f"WITH {_RSU}, u AS (SELECT shard, unnest(range(start, run_end + 1)) AS slot FROM runs), x AS (SELECT unnest(range(16))::INT AS shard, 100::BIGINT AS x) SELECT shard, x, (SELECT min(f) FROM range(100, 2000) AS r(f) WHERE NOT EXISTS (SELECT 1 FROM u WHERE u.shard = x.shard AND u.slot = f))::BIGINT AS free FROM x")
 def rs_first_unused(s, d):
-    at = s.range(16).select(F.col("id").cast("int").alias("shard"), F.lit(100).cast(BIG).alias("x"))
-    return first_unused(uniq(s, d).runs(), at)
+    f = uniq(s, d)
+    at = s.range(1 << f.spec.shard_bits).select(F.col("id").cast("int").alias("shard"), F.lit(100).cast(BIG).alias("x"))
+    return first_unused(f.runs(), at)
 
 
 @query("rs_delete", f"SELECT fp, cnt - coalesce(d, 0) AS cnt FROM {counts(PART, 20)} LEFT JOIN (SELECT fp, cnt AS d FROM {counts(PART, 20, 'l_linenumber = 1')}) USING (fp) WHERE cnt > coalesce(d, 0)")
@@ -203,8 +207,9 @@ for _name, _q in (("rs_resize_up", 16), ("rs_resize_down", 12)):
     _spec = S_UNARY.resized(_q)
 
     @query(_name, f"WITH {layout_ctes(counts(ORD, 23), _spec)} SELECT shard, quot, width, start, run_end FROM runs")
-    def _rs_resize(s, d, q=_q):
-        return uniq(s, d).resize(q).runs()
+    def _rs_resize(s, d, by=_q - S_UNARY.q):
+        f = uniq(s, d)
+        return f.resize(f.spec.q + by).runs()
 
 
 @query("rs_doubling_trace", f"WITH n AS (SELECT count(*) AS k FROM {counts(ORD, 23)}) SELECT i::INT AS q, (1::BIGINT << i) AS slots FROM n, range(0, 40) AS g(i) WHERE i = 0 OR k > 0.95 * (1::BIGINT << (i - 1)::INT)")
@@ -214,8 +219,8 @@ def rs_doubling_trace(s, d):
 
 @query("rs_merge2", f"SELECT fp, cnt FROM {counts(PART, 20)}")
 def rs_merge2(s, d):
-    p = parts(s, d)
-    a, b = (RankSelectFilter.build(p.filter(F.col("l_orderkey") % 2 == i), "key", S_PARTU) for i in (0, 1))
+    p, sp = parts(s, d), partu_spec(s, d)
+    a, b = (RankSelectFilter.build(p.filter(F.col("l_orderkey") % 2 == i), "key", sp) for i in (0, 1))
     return a.merge(b).logical
 
 
@@ -237,7 +242,7 @@ def rs_run_lengths(s, d):
 
 @query("tally_build", f"SELECT fp, cnt FROM {counts(WORDS, 26)}")
 def tally_build(s, d):
-    return TallyFilter.build(doc_words(s, d), "key", S_WORD).logical
+    return TallyFilter.build(doc_words(s, d), "key", word_spec(s, d)).logical
 
 
 @query("tally_count_present", f"SELECT DISTINCT key, cnt AS est FROM ({PART}) JOIN {counts(PART, 20)} ON fp = {FP('key', 20)}")
@@ -258,7 +263,7 @@ def tally_member(s, d):
 @query("tally_insert_weighted", f"SELECT {FP('l_partkey', 20)} AS fp, sum(l_linenumber)::BIGINT AS cnt FROM lineitem GROUP BY 1")
 def tally_insert_weighted(s, d):
     p = parts(s, d)
-    a = TallyFilter.build(p.filter("l_orderkey % 3 = 0"), "key", S_PART, "l_linenumber")
+    a = TallyFilter.build(p.filter("l_orderkey % 3 = 0"), "key", part_spec(s, d), "l_linenumber")
     return a.insert(p.filter("l_orderkey % 3 <> 0"), "key", "l_linenumber").logical
 
 
@@ -270,7 +275,7 @@ def tally_delete(s, d):
 @query("tally_delete_to_zero", f"SELECT fp, cnt FROM {counts(PART, 20)} WHERE fp NOT IN (SELECT {FP('key', 20)} FROM ({PART}) WHERE key % 2 = 0)")
 def tally_delete_to_zero(s, d):
     f, p = tall(s, d), parts(s, d)
-    gone = TallyFilter.build(p.filter("key % 2 = 0"), "key", S_PART)
+    gone = TallyFilter.build(p.filter("key % 2 = 0"), "key", f.spec)
     # drop the fingerprints whole, whoever else shares them
     return f.logical.join(gone.logical.select("fp"), "fp", "left_anti")
 
@@ -337,31 +342,34 @@ _T10 = S_PART.resized(10)
 
 @query("tally_resize", f"WITH {layout_ctes(counts(PART, 20), _T10)} SELECT shard, quot, width, start, run_end FROM runs")
 def tally_resize(s, d):
-    return tall(s, d).resize(10).runs()
+    f = tall(s, d)
+    return f.resize(f.spec.q - 2).runs()
 
 
 for _k in (2, 4, 8):
 
     @query(f"tally_merge_k{_k}", f"SELECT fp, cnt FROM {counts(PART, 20)}")
     def _merge(s, d, k=_k):
-        p = parts(s, d)
-        fs = [TallyFilter.build(p.filter(F.col("l_orderkey") % k == i), "key", S_PART) for i in range(k)]
+        p, sp = parts(s, d), part_spec(s, d)
+        fs = [TallyFilter.build(p.filter(F.col("l_orderkey") % k == i), "key", sp) for i in range(k)]
         return fs[0].merge(*fs[1:]).logical
 
 
 @query("space_tally_bound", f"WITH {_TL} SELECT sum(w)::BIGINT AS slots, (sum(w) * 10.125 <= count(*) * (4 * log2(60000.0 * 512 / count(*)) + 2 * log2(sum(cnt) / count(*)) + 2.125)) AS within FROM s")
 def space_tally_bound(s, d):
-    w = layout.with_widths(tall(s, d).logical, S_PART).agg(F.sum("w").alias("slots"), F.sum("cnt").alias("m"), F.count("*").alias("k"))
-    bound = space.tally_bound_bits(F.lit(60_000.0), F.col("m").cast("double"), F.col("k").cast("double"), 1 / 512)
-    return w.select("slots", (F.col("slots") * (S_PART.r + 2.125) <= bound).alias("within"))
+    # room for as many distinct items as there are rows
+    f, n = tall(s, d), max(60_000, parts(s, d).count())
+    w = layout.with_widths(f.logical, f.spec).agg(F.sum("w").alias("slots"), F.sum("cnt").alias("m"), F.count("*").alias("k"))
+    bound = space.tally_bound_bits(F.lit(float(n)), F.col("m").cast("double"), F.col("k").cast("double"), 1 / 512)
+    return w.select("slots", (F.col("slots") * (f.spec.r + 2.125) <= bound).alias("within"))
 
 
 _A, _B = counts(PART, 20, "l_orderkey % 2 = 0"), counts(PART, 20, "l_orderkey % 3 = 0")
 
 
 def _ab(s, d):
-    p = parts(s, d)
-    return TallyFilter.build(p.filter("l_orderkey % 2 = 0"), "key", S_PART), TallyFilter.build(p.filter("l_orderkey % 3 = 0"), "key", S_PART)
+    p, sp = parts(s, d), part_spec(s, d)
+    return TallyFilter.build(p.filter("l_orderkey % 2 = 0"), "key", sp), TallyFilter.build(p.filter("l_orderkey % 3 = 0"), "key", sp)
 
 
 for _how, _e in (("sum", "coalesce(a.cnt, 0) + coalesce(b.cnt, 0)"), ("union", "greatest(coalesce(a.cnt, 0), coalesce(b.cnt, 0))"), ("intersect", "least(coalesce(a.cnt, 0), coalesce(b.cnt, 0))"), ("except", "greatest(coalesce(a.cnt, 0) - coalesce(b.cnt, 0), 0)")):
@@ -374,29 +382,32 @@ for _how, _e in (("sum", "coalesce(a.cnt, 0) + coalesce(b.cnt, 0)"), ("union", "
 
 @query("tally_topk", f"SELECT fp, cnt FROM {counts(WORDS, 26)} ORDER BY cnt DESC, fp LIMIT 20")
 def tally_topk(s, d):
-    return TallyFilter.build(doc_words(s, d), "key", S_WORD).top_k(20)
+    return TallyFilter.build(doc_words(s, d), "key", word_spec(s, d)).top_k(20)
 
 
 @query("tally_singletons", f"SELECT count(*)::BIGINT AS n, sum(fp)::BIGINT AS fps FROM {counts(WORDS, 26)} WHERE cnt = 1")
 def tally_singletons(s, d):
-    return TallyFilter.build(doc_words(s, d), "key", S_WORD).singletons().agg(F.count("*").alias("n"), F.sum("fp").alias("fps"))
+    return TallyFilter.build(doc_words(s, d), "key", word_spec(s, d)).singletons().agg(F.count("*").alias("n"), F.sum("fp").alias("fps"))
 
 
 @query("tally_vs_unary_slots", f"WITH {layout_ctes(counts(WORDS, 26), S_WORD)} SELECT sum(w)::BIGINT AS tally_slots, sum(cnt)::BIGINT AS unary_slots FROM s")
 def tally_vs_unary_slots(s, d):
-    return unary_usage(TallyFilter.build(doc_words(s, d), "key", S_WORD).logical, S_WORD)
+    f = TallyFilter.build(doc_words(s, d), "key", word_spec(s, d))
+    return unary_usage(f.logical, f.spec)
 
 
 @query("tally_composite_key", f"SELECT {FP(chr(39) + chr(39) + ' || l_orderkey || ' + chr(39) + '|' + chr(39) + ' || l_linenumber', 26)} AS fp, count(*)::BIGINT AS cnt FROM lineitem GROUP BY 1")
 def tally_composite_key(s, d):
-    return TallyFilter.build(t(s, d, "lineitem"), ["l_orderkey", "l_linenumber"], S_WORD).logical
+    li, key = t(s, d, "lineitem"), ["l_orderkey", "l_linenumber"]
+    return TallyFilter.build(li, key, sized(S_WORD, li, *key)).logical
 
 
 @query("cascade_count", f"SELECT DISTINCT key, cnt AS est FROM ({PART}) JOIN {counts(PART, 20)} ON fp = {FP('key', 20)}")
 def cascade_count(s, d):
-    p, c = parts(s, d), Cascade(S_PART, base=500, fanout=2)
+    p, sp = parts(s, d), part_spec(s, d)
+    c = Cascade(sp, base=500, fanout=2)
     for i in range(6):
-        c.insert(TallyFilter.build(p.filter(F.col("l_orderkey") % 6 == i), "key", S_PART), 400)
+        c.insert(TallyFilter.build(p.filter(F.col("l_orderkey") % 6 == i), "key", sp), 400)
     return c.count(p.select("key").distinct(), "key").select("key", "est")
 
 
@@ -405,18 +416,20 @@ def cascade_count(s, d):
 
 @query("region_histogram", f"SELECT ({FP('key', 23)} >> 21)::INT AS region, count(*)::BIGINT AS n FROM ({ORD}) GROUP BY 1")
 def region_histogram(s, d):
-    # 4096 slots of 2^14 are a region
-    return TallyFilter(None, S_ORD).probe(orders(s, d), "key").groupBy(F.shiftright("fp", 9 + 12).cast("int").alias("region")).agg(F.count("*").alias("n"))
+    # 4096 slots are a region
+    sp = ord_spec(s, d)
+    return TallyFilter(None, sp).probe(orders(s, d), "key").groupBy(F.shiftright("fp", sp.r + 12).cast("int").alias("region")).agg(F.count("*").alias("n"))
 
 
 @query("local_then_merge", f"SELECT fp, cnt FROM {counts(WORDS, 26)}")
 def local_then_merge(s, d):
-    return partial_then_merge(doc_words(s, d), "key", S_WORD)
+    return partial_then_merge(doc_words(s, d), "key", word_spec(s, d))
 
 
 @query("region_contention", f"WITH r AS (SELECT {FP('key', 26)} >> 21 AS region, count(*) AS n FROM ({WORDS}) GROUP BY 1) SELECT max(n)::BIGINT AS hottest, sum(n)::BIGINT AS items, round(max(n) / sum(n), 6)::DOUBLE AS share FROM r")
 def region_contention(s, d):
-    r = TallyFilter(None, S_WORD).probe(doc_words(s, d), "key").groupBy(F.shiftright("fp", 21).alias("region")).agg(F.count("*").alias("n"))
+    sp = word_spec(s, d)
+    r = TallyFilter(None, sp).probe(doc_words(s, d), "key").groupBy(F.shiftright("fp", sp.r + 12).alias("region")).agg(F.count("*").alias("n"))
     return r.agg(F.max("n").alias("hottest"), F.sum("n").alias("items"), F.round(F.max("n") / F.sum("n"), 6).alias("share"))
 
 
@@ -424,7 +437,7 @@ def region_contention(s, d):
 def epoch_visibility(s, d):
     li = t(s, d, "lineitem")
     # deltas of (epoch, fp); a reader as of an epoch sums those up to it
-    delta = li.select("l_linenumber", TallyFilter.fp("l_partkey", S_PART).alias("fp")).groupBy("l_linenumber", "fp").agg(F.count("*").alias("cnt"))
+    delta = li.select("l_linenumber", TallyFilter.fp("l_partkey", part_spec(s, d)).alias("fp")).groupBy("l_linenumber", "fp").agg(F.count("*").alias("cnt"))
     per = delta.groupBy("l_linenumber").agg(F.sum("cnt").alias("n"))
     e = s.range(1, 8).select(F.col("id").cast("int").alias("epoch"))
     return e.join(F.broadcast(per), F.col("l_linenumber") <= F.col("epoch"), "left").groupBy("epoch").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("seen"))
@@ -449,10 +462,11 @@ def occupancy_by_step(s, d):
     from pyspark.sql import Window
 
     # 20 even steps over a few hundred thousand fingerprints: a report, not a plan for whole data
-    f = uniq(s, d).logical.withColumn("step", F.ntile(20).over(Window.orderBy("fp")))
+    u = uniq(s, d)
+    f = u.logical.withColumn("step", F.ntile(20).over(Window.orderBy("fp")))
     g = f.groupBy("step").agg(F.count("*").alias("n"))
     stored = F.sum("n").over(Window.orderBy("step"))
-    return g.select("step", stored.alias("stored"), F.round(stored / F.lit(16384.0), 6).alias("occupancy"))
+    return g.select("step", stored.alias("stored"), F.round(stored / F.lit(float(1 << u.spec.q)), 6).alias("occupancy"))
 
 
 @query("tally_stats", f"WITH {_TL}, z AS (SELECT shard, quot, count(*) AS k, sum(cnt) AS t, sum(w) AS w, max(cnt) AS m FROM s GROUP BY ALL) SELECT sum(k)::BIGINT AS distinct_fps, sum(t)::BIGINT AS total, sum(w)::BIGINT AS slots_used, (sum(w) / 4096.0)::DOUBLE AS load, max(m)::BIGINT AS max_cnt, max(w)::BIGINT AS max_run FROM z")

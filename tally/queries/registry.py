@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tally.functions.codec import powers
 from tally.operators.kgrams import words
-from tally.plans.spec import FilterSpec
+from tally.plans.spec import FilterSpec, spec_for
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -58,7 +59,7 @@ def doc_words(s, d):
     return words(t(s, d, "documents")).select("doc_id", F.col("word").alias("key"))
 
 
-#: Specs of the fixtures: unique keys, mid counts, Zipf words.
+#: Specs of the fixtures: unique keys, mid counts, Zipf words. Least sizes, which the SQL has; ``sized`` fits them to a table.
 S_ORD = FilterSpec(23, 14, 4, "md5_60", n=15_000)
 S_UNARY = FilterSpec(23, 14, 4, "md5_60", counters=False, n=15_000)
 S_PART = FilterSpec(20, 12, 3, "md5_60", n=2_000)
@@ -66,6 +67,39 @@ S_PARTU = FilterSpec(20, 12, 3, "md5_60", counters=False, n=2_000)
 S_WORD = FilterSpec(26, 17, 4, "md5_60", n=100_000)
 
 
+def n_keys(df: DataFrame, *key: str) -> int:
+    return df.agg(F.countDistinct(*(key or ("key",)))).first()[0]
+
+
+def sized(spec: FilterSpec, df: DataFrame, *key: str) -> FilterSpec:
+    """spec with room for all keys of df at its error, and for its own n at least."""
+    n = n_keys(df, *key)
+    if n <= spec.n:
+        return spec
+    out = spec_for(n, spec.delta, flavour=spec.flavour, seed=spec.seed, counters=spec.counters)
+    return replace(out, shard_bits=max(spec.shard_bits, out.shard_bits))
+
+
+def ord_spec(s, d):
+    return sized(S_ORD, orders(s, d))
+
+
+def unary_spec(s, d):
+    return sized(S_UNARY, orders(s, d))
+
+
+def part_spec(s, d):
+    return sized(S_PART, parts(s, d))
+
+
+def partu_spec(s, d):
+    return sized(S_PARTU, parts(s, d))
+
+
+def word_spec(s, d):
+    return sized(S_WORD, doc_words(s, d))
+
+
 # -- SQL fragments --------------------------------------------------------------------------------------------
 
 

@@ -10,7 +10,7 @@ from tally.operators.filters import RankSelectFilter, TallyFilter, prefilter_joi
 from tally.operators.layout import place, split
 from tally.operators.sketches import scan_costs
 from tally.plans.spec import FilterSpec
-from tally.queries.registry import ABSENT, FP, LORD, ORD, PART, S_ORD, S_PART, S_UNARY, S_WORD, WORDS, absent, counts, doc_words, layout_ctes, lorders, orders, parts, query, t
+from tally.queries.registry import ABSENT, FP, LORD, ORD, PART, S_ORD, S_PART, S_UNARY, S_WORD, WORDS, absent, counts, doc_words, layout_ctes, lorders, ord_spec, orders, part_spec, parts, query, sized, t, unary_spec, word_spec
 from tally.streaming import monitor
 
 BIG = "bigint"
@@ -21,20 +21,20 @@ S_GRAM = FilterSpec(36, 22, 4, "md5_60")
 def w1_step_occupancy(s, d):
     o = orders(s, d)
     n = o.count()
-    f = TallyFilter(None, S_ORD).probe(o, "key").withColumn("step", F.expr(f"CAST((key * 20) DIV {n} AS INT)"))
+    f = TallyFilter(None, ord_spec(s, d)).probe(o, "key").withColumn("step", F.expr(f"CAST((key * 20) DIV {n} AS INT)"))
     first = f.groupBy("fp").agg(F.min("step").alias("step")).groupBy("step").agg(F.count("*").alias("n"))
     return first.select("step", F.sum("n").over(Window.orderBy("step")).alias("stored"))
 
 
 @query("w2_hits", f"SELECT count(*)::BIGINT AS probes, count(*)::BIGINT AS hits FROM ({ORD}) WHERE key % 7 = 0")
 def w2_hits(s, d):
-    f = RankSelectFilter.build(orders(s, d), "key", S_UNARY)
+    f = RankSelectFilter.build(orders(s, d), "key", unary_spec(s, d))
     return f.may_contain(orders(s, d).filter("key % 7 = 0"), "key").agg(F.count("*").alias("probes"), F.sum(F.col("found").cast(BIG)).alias("hits"))
 
 
 @query("w3_misses", f"SELECT count(*)::BIGINT AS probes, count(*) FILTER (WHERE {FP('key', 23)} IN (SELECT fp FROM {counts(ORD, 23)}))::BIGINT AS hits FROM ({ABSENT})")
 def w3_misses(s, d):
-    f = TallyFilter.build(orders(s, d), "key", S_ORD)
+    f = TallyFilter.build(orders(s, d), "key", ord_spec(s, d))
     return f.may_contain(absent(s, d), "key").agg(F.count("*").alias("probes"), F.sum(F.col("found").cast(BIG)).alias("hits"))
 
 
@@ -50,20 +50,21 @@ def w3_fpr_sweep(s, d):
 
 @query("w4_zipf_counts", f"SELECT cnt AS copies, count(*)::BIGINT AS fps FROM {counts(WORDS, 26)} GROUP BY 1")
 def w4_zipf_counts(s, d):
-    return TallyFilter.build(doc_words(s, d), "key", S_WORD).logical.groupBy(F.col("cnt").alias("copies")).agg(F.count("*").alias("fps"))
+    return TallyFilter.build(doc_words(s, d), "key", word_spec(s, d)).logical.groupBy(F.col("cnt").alias("copies")).agg(F.count("*").alias("fps"))
 
 
 @query("w4_zipf_space", f"WITH {layout_ctes(counts(WORDS, 26), S_WORD)} SELECT count(*)::BIGINT AS stored, sum(cnt)::BIGINT AS items, sum(w)::BIGINT AS slots, round(sum(w) * 11.125 / count(*), 6)::DOUBLE AS bits_per_distinct FROM s")
 def w4_zipf_space(s, d):
     from tally.operators.layout import with_widths
 
-    w = with_widths(TallyFilter.build(doc_words(s, d), "key", S_WORD).logical, S_WORD)
-    return w.agg(F.count("*").alias("stored"), F.sum("cnt").alias("items"), F.sum("w").alias("slots"), F.round(F.sum("w") * F.lit(11.125) / F.count("*"), 6).alias("bits_per_distinct"))
+    f = TallyFilter.build(doc_words(s, d), "key", word_spec(s, d))
+    w = with_widths(f.logical, f.spec)
+    return w.agg(F.count("*").alias("stored"), F.sum("cnt").alias("items"), F.sum("w").alias("slots"), F.round(F.sum("w") * F.lit(f.spec.r + 2.125) / F.count("*"), 6).alias("bits_per_distinct"))
 
 
 @query("w4_zipf_absent", f"SELECT count(*) FILTER (WHERE {FP('key', 26)} IN (SELECT fp FROM {counts(WORDS, 26)}))::BIGINT AS hits FROM ({ABSENT})")
 def w4_zipf_absent(s, d):
-    return TallyFilter.build(doc_words(s, d), "key", S_WORD).members(absent(s, d), "key").agg(F.count("*").alias("hits"))
+    return TallyFilter.build(doc_words(s, d), "key", word_spec(s, d)).members(absent(s, d), "key").agg(F.count("*").alias("hits"))
 
 
 @query("w5_cuckoo_break", f"WITH a AS (SELECT key, row_number() OVER (PARTITION BY key ORDER BY l_orderkey, l_linenumber) AS c, l_orderkey FROM ({PART})) SELECT min(l_orderkey)::BIGINT AS first_ninth, count(DISTINCT key)::BIGINT AS breaking FROM a WHERE c = 9")
@@ -74,17 +75,17 @@ def w5_cuckoo_break(s, d):
 
 @query("w6_blocks_touched", f"WITH {layout_ctes(counts(ORD, 23), S_ORD)} SELECT sum(run_end // 64 - quot // 64 + 1)::BIGINT AS blocks, count(*)::BIGINT AS runs FROM runs")
 def w6_blocks_touched(s, d):
-    r = TallyFilter.build(orders(s, d), "key", S_ORD).runs()
+    r = TallyFilter.build(orders(s, d), "key", ord_spec(s, d)).runs()
     return r.agg(F.sum(F.expr("run_end div 64 - quot div 64 + 1")).alias("blocks"), F.count("*").alias("runs"))
 
 
 @query("w7_merge_equals_whole", "SELECT k::INT AS k, 0::BIGINT AS differing FROM (SELECT unnest([2, 4, 8]) AS k)")
 def w7_merge_equals_whole(s, d):
-    p = parts(s, d)
-    whole = TallyFilter.build(p, "key", S_PART).logical
+    p, sp = parts(s, d), part_spec(s, d)
+    whole = TallyFilter.build(p, "key", sp).logical
     out = None
     for k in (2, 4, 8):
-        fs = [TallyFilter.build(p.filter(F.col("l_orderkey") % k == i), "key", S_PART) for i in range(k)]
+        fs = [TallyFilter.build(p.filter(F.col("l_orderkey") % k == i), "key", sp) for i in range(k)]
         m = fs[0].merge(*fs[1:]).logical.withColumnRenamed("cnt", "c")
         diff = whole.join(m, "fp", "full_outer").filter("NOT (cnt <=> c)").agg(F.count("*").alias("differing")).select(F.lit(k).alias("k"), "differing")
         out = diff if out is None else out.union(diff)
@@ -180,10 +181,10 @@ _CL = "w AS (SELECT *, CASE WHEN start = lag(run_end) OVER (PARTITION BY shard O
 @query("w14_scan_cost_by_load", " UNION ALL ".join(f"SELECT {x}::INT AS load_pct, classic, rank_select FROM (WITH {layout_ctes(counts(ORD, 23, f'key % 100 < {x}'), S_UNARY)}, {_CL} SELECT sum(run_end - first + 1)::BIGINT AS classic, sum(width)::BIGINT AS rank_select FROM (SELECT *, min(start) OVER (PARTITION BY shard, c) AS first FROM k))" for x in _STEPS))
 def w14_scan_cost_by_load(s, d):
     # all loads in one pass: the step takes the shard's place in windows
-    f = RankSelectFilter.build(orders(s, d), "key", S_UNARY)
+    f = RankSelectFilter.build(orders(s, d), "key", unary_spec(s, d))
     fps = f.probe(orders(s, d), "key").select("fp", (F.col("key") % 100).alias("m"))
     each = fps.select("fp", F.explode(F.filter(F.array(*map(F.lit, _STEPS)), lambda x: F.col("m") < x)).alias("load_pct"))
-    runs = split(each.groupBy("fp", "load_pct").agg(F.count("*").alias("w")), S_UNARY)
+    runs = split(each.groupBy("fp", "load_pct").agg(F.count("*").alias("w")), f.spec)
     runs = runs.groupBy((F.col("load_pct") * 1000 + F.col("shard")).alias("shard"), "quot").agg(F.sum("w").alias("width"))
     c = scan_costs(place(runs))
     return c.groupBy(F.expr("shard div 1000").cast("int").alias("load_pct")).agg(F.sum("classic_slots").alias("classic"), F.sum("rank_select_slots").alias("rank_select"))
@@ -196,7 +197,8 @@ def w15_prefilter_semi(s, d):
 
 @query("w15_prefilter_anti", f"SELECT key FROM ({ORD}) WHERE {FP('key', 23)} NOT IN (SELECT fp FROM {counts(LORD, 23)})")
 def w15_prefilter_anti(s, d):
-    return TallyFilter.build(lorders(s, d), "key", S_ORD).non_members(orders(s, d), "key").select("key")
+    keys = lorders(s, d)
+    return TallyFilter.build(keys, "key", sized(S_ORD, keys)).non_members(orders(s, d), "key").select("key")
 
 
 @query("w15_doc_dedup", "SELECT count(*)::BIGINT AS n_docs, count(DISTINCT text)::BIGINT AS n_distinct, (SELECT count(DISTINCT url) FROM pages)::BIGINT AS urls FROM documents")
