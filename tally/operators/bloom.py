@@ -114,14 +114,17 @@ class Scalable:
         self.levels = levels
 
     @staticmethod
-    def level(rank, base: int, most: int):
+    def level(rank, base: int):
         """Level of the rank-th item (from 0): levels hold base, 2 base, 4 base, ..."""
-        return F.least(F.floor(F.log2(rank / F.lit(base) + 1)).cast("int"), F.lit(most - 1))
+        # bits of rank div base + 1 less one: whole numbers, so no rounding at a level's edge
+        return F.length(F.bin(F.call_function("div", rank, F.lit(base)) + 1)) - 1
 
     @classmethod
-    def build(cls, df: DataFrame, key: str, rank: str, base: int, delta: float, most: int) -> Scalable:
-        at = df.withColumn("level", cls.level(F.col(rank), base, most))
-        return cls([(Bloom.build(at.filter(F.col("level") == i), key, BloomSpec.of(base << i, delta / 2 ** (i + 1))), i) for i in range(most)])
+    def build(cls, df: DataFrame, key: str, rank: str, base: int, delta: float) -> Scalable:
+        """As many levels as the last rank needs: ceil(log2(n / base + 1)) for n items."""
+        at = df.withColumn("level", cls.level(F.col(rank).cast("bigint"), base))
+        top = at.agg(F.max("level")).first()[0] or 0
+        return cls([(Bloom.build(at.filter(F.col("level") == i), key, BloomSpec.of(base << i, delta / 2 ** (i + 1))), i) for i in range(top + 1)])
 
     def may_contain(self, probes: DataFrame, key: str) -> DataFrame:
         found = [b.may_contain(probes, key) for b, _ in self.levels]

@@ -128,7 +128,7 @@ _SC = [bloom.BloomSpec.of(4000 << i, (1 / 512) / 2 ** (i + 1)) for i in range(3)
 @query("scalable_bloom_member", "SELECT key, max(found) AS found FROM (" + " UNION ALL ".join(f"SELECT key, est > 0 AS found FROM {est(ABSENT, sp, cells(ORD, sp, f'{_LV} = {i}'))}" for i, sp in enumerate(_SC)) + ") GROUP BY key")
 def scalable_bloom_member(s, d):
     o = orders(s, d).withColumn("rank", F.col("key"))
-    return bloom.Scalable.build(o, "key", "rank", 4000, 1 / 512, 3).may_contain(absent(s, d), "key")
+    return bloom.Scalable.build(o, "key", "rank", 4000, 1 / 512).may_contain(absent(s, d), "key")
 
 
 @query("d_left_counts")

@@ -33,3 +33,15 @@ def test_cut_of_larger_tables(spark, large):
     assert 0.99 < r.load_factor <= 1
     assert max(x.occupancy for x in QUERIES["occupancy_by_step"](spark, large).collect()) < 0.95
     assert {x.q for x in QUERIES["resize_fpr_unchanged"](spark, large).collect()} == {14, 16, 18}
+
+
+def test_scalable_bloom_opens_levels_as_needed(spark, large):
+    from tally.operators.bloom import Scalable
+
+    found = [r.found for r in QUERIES["scalable_bloom_member"](spark, large).collect()]
+    assert len(found) == N and sum(found) <= N / 512
+    o = spark.range(N).selectExpr("id AS key", "id AS rank")
+    f = Scalable.build(o, "key", "rank", 4000, 1 / 512)
+    assert [i for _, i in f.levels] == [0, 1, 2, 3] and f.may_contain(o, "key").filter("NOT found").isEmpty()
+    levels = {r.rank: r.level for r in o.select("rank", Scalable.level(o.rank, 4000).alias("level")).collect()}
+    assert all(levels[x] == (x // 4000 + 1).bit_length() - 1 for x in levels)
