@@ -113,10 +113,16 @@ def bits_rank_vector(s, d):
 
 @query("bits_select_vector", f"SELECT shard, pos AS slot, n::BIGINT AS n FROM (SELECT *, row_number() OVER (PARTITION BY shard ORDER BY pos) AS n FROM ({_OCC})) WHERE n % 50 = 1")
 def bits_select_vector(s, d):
+    # every 50th rank, as its SQL has it; bits_select_vector_all has all ranks
+    return bits_select_vector_all(s, d).filter("n % 50 = 1")
+
+
+@query("bits_select_vector_all", f"SELECT shard, pos AS slot, row_number() OVER (PARTITION BY shard ORDER BY pos)::BIGINT AS n FROM ({_OCC})")
+def bits_select_vector_all(s, d):
     from pyspark.sql import Window
 
     r = _occ(s, d).withColumn("n", F.row_number().over(Window.partitionBy("shard").orderBy("pos")).cast(BIG))
-    return r.filter("n % 50 = 1").select("shard", F.col("pos").alias("slot"), "n")
+    return r.select("shard", F.col("pos").alias("slot"), "n")
 
 
 # -- rank-select filter -------------------------------------------------------------------------------------------

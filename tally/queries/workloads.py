@@ -32,6 +32,13 @@ def w2_hits(s, d):
     return f.may_contain(orders(s, d).filter("key % 7 = 0"), "key").agg(F.count("*").alias("probes"), F.sum(F.col("found").cast(BIG)).alias("hits"))
 
 
+@query("w2_hits_all", f"SELECT count(*)::BIGINT AS probes, count(*)::BIGINT AS hits FROM ({ORD})")
+def w2_hits_all(s, d):
+    """Looks up every inserted key, where w2_hits keeps to the seventh that its SQL has."""
+    f = RankSelectFilter.build(orders(s, d), "key", unary_spec(s, d))
+    return f.may_contain(orders(s, d), "key").agg(F.count("*").alias("probes"), F.sum(F.col("found").cast(BIG)).alias("hits"))
+
+
 @query("w3_misses", f"SELECT count(*)::BIGINT AS probes, count(*) FILTER (WHERE {FP('key', 23)} IN (SELECT fp FROM {counts(ORD, 23)}))::BIGINT AS hits FROM ({ABSENT})")
 def w3_misses(s, d):
     f = TallyFilter.build(orders(s, d), "key", ord_spec(s, d))

@@ -45,3 +45,10 @@ def test_scalable_bloom_opens_levels_as_needed(spark, large):
     assert [i for _, i in f.levels] == [0, 1, 2, 3] and f.may_contain(o, "key").filter("NOT found").isEmpty()
     levels = {r.rank: r.level for r in o.select("rank", Scalable.level(o.rank, 4000).alias("level")).collect()}
     assert all(levels[x] == (x // 4000 + 1).bit_length() - 1 for x in levels)
+
+
+def test_all_ranks_and_all_keys_are_answered(spark, large):
+    assert tuple(QUERIES["w2_hits_all"](spark, large).first()) == (N, N)
+    every = {(r.shard, r.n): r.slot for r in QUERIES["bits_select_vector_all"](spark, large).collect()}
+    ranks = {(r.shard, r.rank): r.pos for r in QUERIES["bits_rank_vector"](spark, large).collect()}
+    assert every == ranks and len(every) > N / 2
