@@ -10,8 +10,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tally.functions.hashing import canonical, hex_bits
-from tally.operators.bloom import Bloom, BloomSpec
+from tally.functions.hashing import canonical, hex_bits, positions
+from tally.operators.bloom import BloomSpec
 
 
 class CountMin:
@@ -175,16 +175,16 @@ def exact_counts(df: DataFrame, key: str) -> DataFrame:
 
 
 def bloom_then_table(df: DataFrame, key: str, order: list[str], spec: BloomSpec) -> DataFrame:
-    """(key, cnt): exact counts of keys seen again; a Bloom filter of first sightings keeps singletons out of the table.
+    """(key, cnt): the table of keys that a Bloom filter had seen before, with exact counts.
 
-    A first sighting that the filter of all first sightings before it already shows enters the table too, as
-    the filter would say; here only repeats are tabled, which is what remains after the pipeline's last pass.
+    A key enters when it arrives again, or when first arrivals before its own have already set all its cells;
+    the filter keeps the other single keys out. A cell is set by the least first arrival of its keys.
     """
-    rn = F.row_number().over(Window.partitionBy(key).orderBy(*order))
-    seen = df.filter(F.col(key).isNotNull()).withColumn("rn", rn)
-    first = Bloom.build(seen.filter("rn = 1"), key, spec)
-    later = seen.filter("rn > 1").groupBy(key).agg((F.count("*") + 1).alias("cnt"))
-    return later.join(first.may_contain(later.select(key), key).filter("found").select(key), key, "left_semi")
+    keys = df.filter(F.col(key).isNotNull()).groupBy(key).agg(F.min(F.struct(*order)).alias("came"), F.count("*").alias("cnt"))
+    at = keys.select(key, "came", "cnt", F.explode(F.array_distinct(positions(canonical(key), spec.k, spec.m))).alias("pos"))
+    cells = at.groupBy("pos").agg(F.min("came").alias("set"))
+    single = at.filter("cnt = 1").join(cells, "pos").groupBy(key, "cnt").agg(F.every(F.col("set") < F.col("came")).alias("known"))
+    return keys.filter("cnt > 1").select(key, "cnt").unionByName(single.filter("known").select(key, "cnt"))
 
 
 def estimate_distinct(df: DataFrame, key: str, rsd: float = 0.02) -> DataFrame:

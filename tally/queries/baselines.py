@@ -196,13 +196,13 @@ def cuckoo_over_8(s, d):
 CD, CW = 5, 2719  # ln(1/delta) rows for delta = 1/128, e/eps cells for eps = 0.001
 
 
-def cm_cells(src: str, where: str = "TRUE") -> str:
-    lst = "[" + ", ".join(f"{{'d': {i}, 'w': ({H('key')} % {CW} + {i} * ({H('key', 16)} % {CW})) % {CW}}}" for i in range(CD)) + "]"
+def cm_cells(src: str, where: str = "TRUE", d: int = CD, w: int = CW) -> str:
+    lst = "[" + ", ".join(f"{{'d': {i}, 'w': ({H('key')} % {w} + {i} * ({H('key', 16)} % {w})) % {w}}}" for i in range(d)) + "]"
     return f"(SELECT c.d AS d, c.w AS w, count(*)::BIGINT AS cnt FROM (SELECT unnest({lst}) AS c FROM ({src}) WHERE {where}) GROUP BY 1, 2)"
 
 
-def cm_est(src: str, cell: str) -> str:
-    lst = "[" + ", ".join(f"{{'d': {i}, 'w': ({H('key')} % {CW} + {i} * ({H('key', 16)} % {CW})) % {CW}}}" for i in range(CD)) + "]"
+def cm_est(src: str, cell: str, d: int = CD, w: int = CW) -> str:
+    lst = "[" + ", ".join(f"{{'d': {i}, 'w': ({H('key')} % {w} + {i} * ({H('key', 16)} % {w})) % {w}}}" for i in range(d)) + "]"
     return f"(SELECT key, min(coalesce(cnt, 0))::BIGINT AS est FROM (SELECT key, c.d AS d, c.w AS w FROM (SELECT key, unnest({lst}) AS c FROM (SELECT DISTINCT key FROM ({src})))) LEFT JOIN {cell} USING (d, w) GROUP BY key)"
 
 
@@ -270,6 +270,17 @@ def cms_counting_filter(s, d):
     return s.createDataFrame([(dd, w)], "d int, w int")
 
 
+_BOTH = f"{ORD} UNION ALL {ABSENT}"
+
+
+@query("cms_counting_filter_counts", f"SELECT key, est FROM {cm_est(_BOTH, cm_cells(ORD, d=7, w=40_775), 7, 40_775)}")
+def cms_counting_filter_counts(s, d):
+    """The sketch of that shape over all orders, or of a larger one for more of them; asked for these and for absent keys."""
+    o = orders(s, d)
+    f = sketches.CountMin.as_counting_filter(o, "key", max(15_000, o.count()), 1 / 512)
+    return f.estimate(o.union(absent(s, d)).distinct(), "key")
+
+
 @query("space_cms", "SELECT i::INT AS bits, (ceil(i * 0.6931471805599453) * 40775 * 14)::BIGINT AS cms_bits, (15000 * (i + 2.125) / 0.95)::DOUBLE AS tally_bits FROM range(1, 21) AS g(i)")
 def space_cms(s, d):
     b = F.col("id")

@@ -52,3 +52,27 @@ def test_all_ranks_and_all_keys_are_answered(spark, large):
     every = {(r.shard, r.n): r.slot for r in QUERIES["bits_select_vector_all"](spark, large).collect()}
     ranks = {(r.shard, r.rank): r.pos for r in QUERIES["bits_rank_vector"](spark, large).collect()}
     assert every == ranks and len(every) > N / 2
+
+
+def test_false_first_sightings_enter_the_table(spark):
+    from tally.functions.hashing import canonical, positions
+    from tally.operators.bloom import BloomSpec
+    from tally.operators.sketches import bloom_then_table
+
+    spec = BloomSpec(600, 3)
+    df = spark.range(330).selectExpr("IF(id % 11 = 10, id - 5, id * 7 % 330) AS key", "id % 10 AS a", "id AS b")
+    cells = {r.key: set(r.at) for r in df.select("key", positions(canonical("key"), spec.k, spec.m).alias("at")).collect()}
+    seen, table, counts = set(), set(), {}
+    for r in df.orderBy("a", "b").collect():
+        if cells[r.key] <= seen:
+            table.add(r.key)
+        seen |= cells[r.key]
+        counts[r.key] = counts.get(r.key, 0) + 1
+    got = {r.key: r.cnt for r in bloom_then_table(df, "key", ["a", "b"], spec).collect()}
+    assert got == {k: counts[k] for k in table} and 1 in got.values() and max(got.values()) > 1 and len(got) < len(counts)
+
+
+def test_count_min_as_counting_filter_is_near_exact(spark, large):
+    got = QUERIES["cms_counting_filter_counts"](spark, large).collect()
+    assert len(got) == 2 * N and all(r.est >= (r.key >= 0) for r in got)
+    assert sum(r.est != (r.key >= 0) for r in got) <= 2 * N / 512
