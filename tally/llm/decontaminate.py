@@ -3,7 +3,8 @@
 Of every window of w consecutive k-gram hashes the least is kept, so a shared span of w + k - 1 words always
 shares a fingerprint; with w + k - 1 = window, no occurrence of a window is missed. Texts that share one are
 then compared word by word: all their windows meet those of the items, and equal ones extend to the words
-they cover. Fingerprints fold all case, which can only add candidates; the comparison folds A-Z alone.
+they cover. Fingerprints and comparison both fold A-Z alone, so equal words always give equal fingerprints;
+folding all case does not, as the small form of a capital sigma depends on what follows the word.
 Items shorter than a window are compared as one window of their own length, with every text.
 
 Edge cases: a null or empty text has no words and no hits; an item without words is ignored; rows that share
@@ -44,7 +45,7 @@ def marked(texts: DataFrame, k: int, window: int) -> DataFrame:
     Words and hashes are columns of their own: inlined into a lambda they would be computed for each element.
     """
     rest = [c for c in texts.columns if c != "text"]
-    w = texts.select(*rest, words(F.col("text"), False).alias("w")).select(*rest, grams(F.col("w"), k).alias("h"))
+    w = texts.select(*rest, words(F.col("text"), True).alias("w")).select(*rest, grams(F.col("w"), k).alias("h"))
     return w.select(*rest, F.explode(winnowed(F.col("h"), window - k + 1)).alias("f"))
 
 
