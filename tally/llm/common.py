@@ -15,9 +15,11 @@ STEP_BYTES = 1 << 18
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share; a temporary one only where the session names none."""
+    """The folder that all executors share. A local session that names none gets a temporary one; a cluster must name it."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         found = "file://" + tempfile.mkdtemp(prefix="tally-shared-")
         spark.sparkContext.setCheckpointDir(found)
     return found
@@ -35,6 +37,14 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def unused(columns: list[str], name: str) -> str:
+    """name, longer by underscores until no column has it (whatever its case)."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def width(spark: SparkSession, each: int = 4) -> int:
     """Buckets for packed exchanges: a multiple of the session's shuffle partitions."""
     return each * int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -67,26 +77,21 @@ def mixed(x: np.ndarray) -> np.ndarray:
 
 
 class WordHasher:
-    """64-bit hashes of all words of many texts at once, by differences of one running polynomial."""
-
-    def __init__(self, separators: bytes = b" \t\n\x0b\x0c\r", seed: int = 11):
-        rng = np.random.default_rng(seed)
-        self.base = int(rng.integers(1 << 40, 1 << 62)) * 2 + 1
-        self.back = pow(self.base, -1, 1 << 64)
-        table = rng.integers(1, 1 << 63, 256, dtype=np.uint64)
-        table[65:91] = table[97:123]
-        self.table = table
+    """64-bit hashes of all words of many texts at once.
+
+    A word is the sum of one drawn value for each byte at each of its places, mixed: no algebra ties the values
+    of places together, so words made of equal parts in another order do not meet. ``classes`` maps bytes that
+    count as equal to one of them; A-Z count as a-z in any case.
+    """
+
+    PLACES = 64
+
+    def __init__(self, separators: bytes = b" \t\n\x0b\x0c\r", seed: int = 11, classes: np.ndarray | None = None):
+        table = np.random.default_rng(seed).integers(0, 1 << 64, (self.PLACES, 256), dtype=np.uint64)
+        table[:, 65:91] = table[:, 97:123]
+        self.table = (table if classes is None else table[:, classes]).ravel()
         self.sep = np.zeros(256, bool)
         self.sep[list(separators)] = True
-        self.up = self.down = np.ones(1, np.uint64)
-
-    def _powers(self, n: int) -> None:
-        if len(self.up) < n:
-            n = max(n, 1 << 19)
-            for name, b in (("up", self.base), ("down", self.back)):
-                a = np.full(n, b & (1 << 64) - 1, np.uint64)
-                a[0] = 1
-                setattr(self, name, np.multiply.accumulate(a))
 
     def words(self, texts: list[bytes], heads: tuple[int, ...] = ()) -> tuple[np.ndarray, ...]:
         """Hashes of the words in order, len(texts)+1 offsets of the texts into them, and for each n of
@@ -94,19 +99,25 @@ class WordHasher:
         data = np.frombuffer(b" ".join(texts) + b" ", np.uint8)
         at = np.zeros(len(texts) + 1, np.int64)
         np.cumsum([len(t) + 1 for t in texts], out=at[1:])
-        self._powers(len(data) + 1)
         gap = self.sep[data]
         edge = np.flatnonzero(gap[1:] != gap[:-1]) + 1
         if not gap[0]:
             edge = np.concatenate(([0], edge))
         begin, end = edge[0::2], edge[1::2]
+        place = np.zeros(len(data), np.int64)
+        place[begin] = begin
+        place = np.arange(len(data)) - np.maximum.accumulate(place)
+        value = self.table[np.minimum(place, self.PLACES - 1) << 8 | data]
+        far = np.flatnonzero((place >= self.PLACES) & ~gap)
+        if len(far):
+            value[far] = mixed(self.table[data[far]] + place[far].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
         total = np.zeros(len(data) + 1, np.uint64)
-        np.cumsum(self.table[data] * self.up[: len(data)], out=total[1:])
-        found = mixed((total[end] - total[begin]) * self.down[begin])
+        np.cumsum(value, out=total[1:])
+        found = mixed(total[end] - total[begin])
         more = []
         for n in heads:
             cut = np.minimum(begin + n, end)
-            more.append(mixed((total[cut] - total[begin]) * self.down[begin] + np.uint64(n)))
+            more.append(mixed(total[cut] - total[begin] + np.uint64(n)))
         return found, np.searchsorted(begin, at), *more
 
 
@@ -125,7 +136,7 @@ def rolled(words: np.ndarray, k: int) -> np.ndarray:
 def components(edges: DataFrame, name: str = "components", rounds: int = 60) -> DataFrame:
     """(node, root): the smallest node reachable from each node of edges(a, b).
 
-    Each partition first shrinks its edges to a forest; then nodes alternately hand their larger and
+    Each partition first shrinks its edges to a forest, twice; then nodes alternately hand their larger and
     smaller neighbours to their least one, until nothing changes. No task and no driver holds a component.
     """
 
@@ -147,24 +158,26 @@ def components(edges: DataFrame, name: str = "components", rounds: int = 60) ->
         out = [p for p in out if p[0] != p[1]]
         yield pa.RecordBatch.from_pydict({"a": pa.array([p[0] for p in out], pa.int64()), "b": pa.array([p[1] for p in out], pa.int64())})
 
-    spark = edges.sparkSession
-    e = stored(edges.select("a", "b").mapInArrow(forest, "a long, b long").distinct(), name)
+    kind = "a long, b long"
+    e = edges.select("a", "b").mapInArrow(forest, kind)
+    # nodes with edges of several partitions meet once more before the rounds begin
+    e = stored(e.repartition("a").mapInArrow(forest, kind), name)
+    before = None
     for _ in range(rounds):
         both = e.union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         # larger neighbours go to the least one of the whole neighbourhood
         e2 = both.filter("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        e2 = e2.union(least.filter("m < a").select("a", F.col("m").alias("b"))).distinct()
+        e2 = e2.union(least.filter("m < a").select("a", F.col("m").alias("b")))
         least2 = e2.groupBy("a").agg(F.min("b").alias("m"))
         # and smaller ones too, so that chains fold up
         e3 = e2.join(least2, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a > b").union(least2.select("a", F.col("m").alias("b"))).distinct()
-        e3 = stored(e3, name)
-        # done when every node has one edge and no root has an edge of its own
-        one = e3.groupBy("a").agg(F.count("*").alias("n"), F.min("b").alias("b"))
-        left = one.filter("n > 1").select("a").union(one.join(one.select(F.col("a").alias("x")), F.col("b") == F.col("x")).select("a"))
-        e = e3
-        if left.isEmpty():
+        e = stored(e3, name)
+        # stars stay as they are: every node has one edge, and no edge leaves a root
+        now = e.agg(F.count("*"), F.bit_xor(F.xxhash64("a", "b")), F.sum(F.xxhash64("b", "a").cast("decimal(38,0)"))).first()
+        if now == before:
             break
+        before = now
     else:
         raise RuntimeError("components did not settle")
     roots = e.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct()

@@ -7,9 +7,11 @@ puts frequent grams last. Lists of up to ``short`` entries are merged: documents
 candidates unless length, position or bitmap bounds exclude T common grams, and the rest of the lists is
 settled by binary probes of the sorted sets. Documents that meet in longer lists form blocks, each searched
 with DivideSkip: a merge of the short lists of a block (by one sort, in place of a heap), binary probes in
-its long ones.
+its long ones. Only links that join two components are searched for there, so a large group of near copies
+gives a tree of links and not all pairs.
 
-Nothing depends on how frequent grams are found: a bounded table of them only moves work.
+Nothing depends on how frequent grams are found: a bounded table of them only moves work. Grams and sets are
+compared by hashes of 64 and 128 bits; two that differ count as equal with a chance of 2^-64 and 2^-128.
 
 Edge cases: a null or empty text has an empty set and no links; ids may repeat (each row gets its class);
 rows that share an id are one node with the sets of all of them; a null id keeps a null class; other columns are ignored; an empty table gives an empty result.
@@ -30,6 +32,10 @@ from tally.llm.common import WordHasher, components, rolled, steps, stored, widt
 #: Entries of the table of frequent grams that executors hold at most (12 bytes each).
 FREQUENT_CAP = 1_000_000
 POSTING = np.dtype([("gram", "<u8"), ("doc", "<i8"), ("n", "<u4"), ("pos", "<u4")])
+COUNTED = np.dtype([("gram", "<u8"), ("c", "<u4")])
+STAR = np.dtype([("a", "<i8"), ("b", "<i8")])
+#: Place of a posting that stands for many: its list is a long one.
+MANY = 0xFFFFFFFF
 
 
 def gram_sets(texts: list[bytes | None], hasher: WordHasher, k: int) -> list[np.ndarray]:
@@ -86,8 +92,11 @@ def overlap(x: np.ndarray, y: np.ndarray) -> int:
     return int((y[at] == x).sum())
 
 
-def divide_skip(sets: list[np.ndarray], query: np.ndarray, num: int, den: int, share: float = 0.6):
-    """All linked pairs (i, j) of positions with i a query, each once, by T-occurrence search in an inverted index.
+def divide_skip(sets: list[np.ndarray], ask: np.ndarray, partner: np.ndarray, label: np.ndarray, num: int, den: int, share: float = 0.6):
+    """A spanning forest of the links (i, j) between positions with ask[i] and partner[j], by T-occurrence search.
+
+    Positions with equal labels are joined already, and so are the ends of each link that is yielded; no link is
+    searched between joined positions, so at most len(sets) - 1 come out, however many there are.
 
     Lists hold documents in order of set size, so a query's partners are one range of each list. The L longest
     lists (``share`` of T) are set aside; the others are merged into counts; documents with at least T - L
@@ -100,11 +109,16 @@ def divide_skip(sets: list[np.ndarray], query: np.ndarray, num: int, den: int, s
     grams = np.concatenate([sets[i] for i in order]) if len(order) else np.zeros(0, np.uint64)
     by = np.argsort(grams, kind="stable")
     grams, rank = grams[by], rank[by]
-    asks = np.asarray(query, bool)[order]
+    asks, takes = np.asarray(ask, bool)[order], np.asarray(partner, bool)[order]
+    joined = np.unique(np.asarray(label), return_inverse=True)[1][order]
     for r in np.flatnonzero(asks & (size > 0)):
         own = sets[order[r]]
         first = np.searchsorted(size, -(-num * size[r] // den), "left")
         last = np.searchsorted(size, den * size[r] // num, "right")
+        # two positions that both ask and may be found meet once, at the smaller one
+        open_ = takes[first:last] & (joined[first:last] != joined[r]) & ~(asks[first:last] & takes[r] & (np.arange(first, last) < r))
+        if not open_.any():
+            continue
         lo, hi = np.searchsorted(grams, own, "left"), np.searchsorted(grams, own, "right")
         width_ = hi - lo
         aside = int(share * required(size[r], size[first], num, den))
@@ -116,20 +130,82 @@ def divide_skip(sets: list[np.ndarray], query: np.ndarray, num: int, den: int, s
         hit = rank[at]
         have = np.bincount(hit[(hit >= first) & (hit < last)] - first, minlength=last - first)
         must = required(size[r], size[first:last], num, den)
-        partner = np.arange(first, last)
-        live = (have >= must - aside) & (partner != r) & ~(asks[first:last] & (partner < r))
-        partner, have, must = partner[live], have[live], must[live]
+        found = np.arange(first, last)
+        live = (have >= must - aside) & open_
+        found, have, must = found[live], have[live], must[live]
         for k, g in enumerate(long):
             live = have + (aside - k) >= must
             if not live.all():
-                partner, have, must = partner[live], have[live], must[live]
-            if not len(partner):
+                found, have, must = found[live], have[live], must[live]
+            if not len(found):
                 break
             part = rank[lo[g] : hi[g]]
-            p = np.minimum(np.searchsorted(part, partner), len(part) - 1)
-            have = have + (part[p] == partner)
-        for j in partner[have >= must]:
-            yield int(order[r]), int(order[j])
+            p = np.minimum(np.searchsorted(part, found), len(part) - 1)
+            have = have + (part[p] == found)
+        for j in found[have >= must]:
+            if joined[j] != joined[r]:
+                yield int(order[r]), int(order[j])
+                joined[joined == joined[j]] = joined[r]
+
+
+def in_blocks(blocks: DataFrame, sets: DataFrame, links: DataFrame, num: int, den: int, block: int) -> DataFrame:
+    """links, and those inside blocks(node, root) that the components need; sets: (doc, grams).
+
+    A block of up to ``block`` documents is searched at once. A larger one is dealt into pieces twice, each time
+    at random, so that what hangs together by many links joins up in time linear in the block. Last, what is
+    outside a block's largest component is searched against all of it, piece by piece of like set sizes.
+    """
+
+    def linked(data):
+        ids, column = data.column("doc").to_pylist(), lambda c: data.column(c).to_numpy(zero_copy_only=False)
+        sets_ = [np.frombuffer(g, "<u8") for g in data.column("grams").to_pylist()]
+        return [(ids[i], ids[j]) for i, j in divide_skip(sets_, column("ask"), column("found"), column("label"), num, den)]
+
+    def searched(data):
+        got = linked(data)
+        return pa.table({"a": pa.array([min(x) for x in got], pa.int64()), "b": pa.array([max(x) for x in got], pa.int64())})
+
+    def starred(data):
+        """The same for unlabelled documents, as links of each to the least one that it is joined with."""
+        to: dict[int, int] = {}
+        for i, j in linked(data):
+            i, j = to.get(i, i), to.get(j, j)
+            low, high = min(i, j), max(i, j)
+            to.update({k: low for k in [k for k, v in to.items() if v == high] + [high]})
+        return pa.table({"a": pa.array(to.values(), pa.int64()), "b": pa.array(to, pa.int64())})
+
+    def in_pieces(members: DataFrame, seed: int, f) -> DataFrame:
+        own = F.pmod(F.xxhash64("doc", F.lit(seed)), F.col("parts")).alias("own")
+        part = members.join(sets, "doc").select("root", own, "doc", "label", F.lit(True).alias("ask"), F.lit(True).alias("found"), "grams")
+        return part.groupBy("root", "own").applyInArrow(lambda t: f(t), "a long, b long")
+
+    def labelled(members: DataFrame, at: DataFrame) -> DataFrame:
+        return members.drop("label").join(at, "doc", "left").withColumn("label", F.coalesce("to", "doc")).drop("to")
+
+    size = blocks.groupBy("root").agg(F.ceil(F.count("*") / block).cast("int").alias("parts"))
+    members = stored(blocks.join(size, "root").select("root", F.col("node").alias("doc"), F.col("node").alias("label"), "parts"), "jaccard-blocks")
+    stars = stored(in_pieces(members, 0, starred), "jaccard-links")
+    links = links.union(stars)
+    large = members.filter("parts > 1")
+    if large.isEmpty():
+        return links
+    # a document has one piece, so its star has its label
+    large = labelled(large, stars.select(F.col("b").alias("doc"), F.col("a").alias("to")))
+    more = stored(in_pieces(large, 1, searched), "jaccard-links")
+    links = links.union(more)
+    at = components(more.union(large.filter("label <> doc").select("label", "doc")), "jaccard-labels")
+    large = labelled(large, at.select(F.col("node").alias("doc"), F.col("root").alias("to")))
+    top = large.groupBy("root", "label").count().groupBy("root").agg(F.max_by("label", F.struct("count", "label")).alias("top"))
+    large = large.join(top, "root").withColumn("ask", F.col("label") != F.col("top"))
+    step = math.log(den / num) * 1.0001  # linked sets are at most one class of sizes apart
+    large = stored(large.join(sets, "doc").select("root", "doc", "label", "ask", F.floor(F.log(F.octet_length("grams") / 8) / step).cast("int").alias("c"), "grams"), "jaccard-large")
+    pieces = large.groupBy("root", "c").agg(F.ceil(F.sum(F.col("ask").cast("int")) / block).cast("int").alias("p"), F.ceil(F.count("*") / block).cast("int").alias("q"))
+    of = pieces.filter("p > 0").select("root", "c", "p", F.explode(F.array(F.col("c") - 1, "c", F.col("c") + 1)).alias("d"))
+    grid = of.join(pieces.select("root", F.col("c").alias("d"), "q"), ["root", "d"])
+    every = lambda n: F.explode(F.sequence(F.lit(0), n - 1))
+    asks = large.filter("ask").join(grid, ["root", "c"]).select("root", "c", "d", F.pmod(F.xxhash64("doc"), F.col("p")).cast("int").alias("p"), every(F.col("q")).alias("q"), "doc", "label", "ask", F.lit(False).alias("found"), "grams")
+    may = large.withColumnRenamed("c", "d").join(grid, ["root", "d"]).select("root", "c", "d", every(F.col("p")).alias("p"), F.pmod(F.xxhash64("doc"), F.col("q")).cast("int").alias("q"), "doc", "label", F.lit(False).alias("ask"), F.lit(True).alias("found"), "grams")
+    return links.union(asks.union(may).groupBy("root", "c", "d", "p", "q").applyInArrow(lambda t: searched(t), "a long, b long"))
 
 
 def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 4, num: int = 85, den: int = 100, short: int = 48, frequent: int = 32, block: int = 1024) -> DataFrame:
@@ -141,7 +217,8 @@ def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     buckets = width(spark)
     rows = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text"))
 
-    def packed(arrays: list[np.ndarray], key: str | None):
+    def packed(arrays: list[np.ndarray], key: str | None, other: bool = False):
+        """A row for each bucket; a bucket b of the other kind of data is numbered -1 - b."""
         if not arrays:
             return
         a = np.concatenate(arrays)
@@ -150,7 +227,7 @@ def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         a, which = a[by], which[by]
         cut = np.searchsorted(which, np.arange(buckets + 1))
         full = np.flatnonzero(np.diff(cut))
-        yield pa.RecordBatch.from_pydict({"bucket": pa.array(full, pa.int32()), "data": pa.array([a[cut[b] : cut[b + 1]].tobytes() for b in full], pa.binary())})
+        yield pa.RecordBatch.from_pydict({"bucket": pa.array(-1 - full if other else full, pa.int32()), "data": pa.array([a[cut[b] : cut[b + 1]].tobytes() for b in full], pa.binary())})
 
     def heads(batches):
         hasher, kept, size = WordHasher(), [], 0
@@ -159,17 +236,30 @@ def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 kept.append(s[: 2 * prefix_len(len(s), num, den)])
                 size += len(kept[-1])
             if size > 500_000:
-                yield from packed(kept, None)
+                yield from summed(kept)
                 kept, size = [], 0
-        yield from packed(kept, None)
+        yield from summed(kept)
+
+    def summed(kept):
+        """Grams that came up to twice as they are, the others once with their count."""
+        if kept:
+            gram, c = np.unique(np.concatenate(kept), return_counts=True)
+            yield from packed([np.repeat(gram[c < 3], c[c < 3])], None)
+            many = np.zeros((c >= 3).sum(), COUNTED)
+            many["gram"], many["c"] = gram[c >= 3], c[c >= 3]
+            if len(many):
+                yield from packed([many], "gram", True)
 
     def counted(table):
-        a = np.concatenate([np.frombuffer(x, "<u8") for x in table.column("data").to_pylist()])
-        gram, c = np.unique(a, return_counts=True)
+        each = list(zip(table.column("bucket").to_pylist(), table.column("data").to_pylist(), strict=True))
+        one = [np.frombuffer(x, "<u8") for b, x in each if b >= 0]
+        many = np.concatenate([np.frombuffer(x, COUNTED) for b, x in each if b < 0] or [np.zeros(0, COUNTED)])
+        gram, at = np.unique(np.concatenate([*one, many["gram"]]), return_inverse=True)
+        c = np.bincount(at, np.concatenate([np.ones(sum(map(len, one))), many["c"]]), len(gram)).astype(np.int64)
         keep = c >= frequent
         return pa.table({"gram": pa.array(gram[keep].view(np.int64), pa.int64()), "c": pa.array(c[keep], pa.int64())})
 
-    most = rows.select("doc", "text").mapInArrow(heads, "bucket int, data binary").groupBy("bucket").applyInArrow(counted, "gram long, c long").orderBy(F.desc("c"), "gram").limit(FREQUENT_CAP).toArrow()
+    most = rows.select("doc", "text").mapInArrow(heads, "bucket int, data binary").groupBy(F.greatest("bucket", -1 - F.col("bucket"))).applyInArrow(lambda t: counted(t), "gram long, c long").orderBy(F.desc("c"), "gram").limit(FREQUENT_CAP).toArrow()
     grams = most.column("gram").to_numpy().view(np.uint64)
     by = np.argsort(grams)
     table = spark.sparkContext.broadcast((grams[by], most.column("c").to_numpy()[by]))
@@ -205,17 +295,42 @@ def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 kept.append(p)
                 size += len(g)
             if size > 250_000:
-                yield from packed(kept, "gram")
+                yield from gathered(kept)
                 kept, size = [], 0
-        yield from packed(kept, "gram")
+        yield from gathered(kept)
+
+    def gathered(kept):
+        """What a task has seen of a long list leaves it as links to one document, which alone stays in the list."""
+        if not kept:
+            return
+        a = np.concatenate(kept)
+        a = a[np.lexsort((a["doc"], a["gram"]))]
+        start = np.flatnonzero(np.concatenate((np.ones(min(len(a), 1), bool), a["gram"][1:] != a["gram"][:-1])))
+        size = np.diff(np.append(start, len(a)))
+        long, first = np.repeat(size > short, size), np.repeat(start, size)
+        rest = long & (first != np.arange(len(a)))
+        star = np.zeros(rest.sum(), STAR)
+        star["a"], star["b"] = a["doc"][first[rest]], a["doc"][rest]
+        a["pos"][long] = MANY
+        yield from packed([a[~rest]], "gram")
+        if len(star):
+            star = np.unique(star)
+            star = star[star["a"] != star["b"]]
+            cut = np.array_split(star, max(1, len(star) // 20_000))
+            yield pa.RecordBatch.from_pydict({"bucket": pa.array([-1 - int(x["b"][0] % buckets) for x in cut if len(x)], pa.int32()), "data": pa.array([x.tobytes() for x in cut if len(x)], pa.binary())})
 
     def met(data):
-        a = np.concatenate([np.frombuffer(x, POSTING) for x in data.column("data").to_pylist()])
+        lists, stars = [], []
+        for b, x in zip(data.column("bucket").to_pylist(), data.column("data").to_pylist(), strict=True):
+            (lists if b >= 0 else stars).append(np.frombuffer(x, POSTING if b >= 0 else STAR))
+        a = np.concatenate(lists) if lists else np.zeros(0, POSTING)
         a = a[np.lexsort((a["doc"], a["n"], a["gram"]))]
-        start = np.flatnonzero(np.concatenate(([True], a["gram"][1:] != a["gram"][:-1])))
+        start = np.flatnonzero(np.concatenate((np.ones(min(len(a), 1), bool), a["gram"][1:] != a["gram"][:-1])))
         size = np.diff(np.append(start, len(a)))
         each = np.repeat(size, size)
         first = np.repeat(start, size)
+        if len(a):
+            each[np.repeat(np.maximum.reduceat(a["pos"] == MANY, start), size)] = short + 1
         found = []
         b = a[(each > 1) & (each <= short)]
         for step in range(1, short):
@@ -229,10 +344,11 @@ def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 found.append(np.stack([np.minimum(x["doc"], y["doc"])[ok], np.maximum(x["doc"], y["doc"])[ok]], 1))
         pairs = np.unique(np.concatenate(found), axis=0) if found else np.zeros((0, 2), np.int64)
         far = np.flatnonzero((each > short) & (first != np.arange(len(a))))
-        star = np.unique(np.stack([a["doc"][first[far]], a["doc"][far]], 1), axis=0)
+        star = np.stack([a["doc"][first[far]], a["doc"][far]], 1)
+        star = np.unique(np.concatenate([star, *(np.stack([x["a"], x["b"]], 1) for x in stars)]), axis=0)
         return pa.table({"a": pa.array(np.concatenate([pairs[:, 0], star[:, 0]]), pa.int64()), "b": pa.array(np.concatenate([pairs[:, 1], star[:, 1]]), pa.int64()), "long": pa.array(np.arange(len(pairs) + len(star)) >= len(pairs))})
 
-    meet = stored(reps.select("doc", "n", "head").mapInArrow(postings, "bucket int, data binary").groupBy("bucket").applyInArrow(met, "a long, b long, long boolean").distinct(), "jaccard-meet")
+    meet = stored(reps.select("doc", "n", "head").mapInArrow(postings, "bucket int, data binary").groupBy(F.greatest("bucket", -1 - F.col("bucket"))).applyInArrow(lambda t: met(t), "a long, b long, long boolean").distinct(), "jaccard-meet")
 
     def proven(batches):
         for batch in batches:
@@ -285,21 +401,7 @@ def jaccard_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     pair = cand.join(sets.select(F.col("doc").alias("a"), F.col("grams").alias("x")), "a").join(sets.select(F.col("doc").alias("b"), F.col("grams").alias("y")), "b")
     links = pair.select("a", "b", "x", "y").mapInArrow(verified, "a long, b long")
     if blocks is not None:
-        # a block of over `block` documents is searched in pieces: each piece against itself and every other
-        size = blocks.groupBy("root").agg(F.ceil(F.count("*") / block).cast("int").alias("parts"))
-        part = blocks.join(size, "root").join(sets, F.col("node") == F.col("doc")).withColumn("own", F.pmod(F.xxhash64("doc"), F.col("parts")).cast("int"))
-        part = part.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-        part = part.select("root", F.least("own", "other").alias("p"), F.greatest("own", "other").alias("q"), "own", "doc", "grams")
-
-        def searched(key, data):
-            p, q = key[1].as_py(), key[2].as_py()
-            ids = data.column("doc").to_pylist()
-            ask = [o == p for o in data.column("own").to_pylist()]
-            sets_ = [np.frombuffer(g, "<u8") for g in data.column("grams").to_pylist()]
-            got = [(ids[i], ids[j]) for i, j in divide_skip(sets_, ask, num, den)]
-            return pa.table({"a": pa.array([min(x) for x in got], pa.int64()), "b": pa.array([max(x) for x in got], pa.int64())})
-
-        links = links.union(part.groupBy("root", "p", "q").applyInArrow(searched, "a long, b long"))
+        links = in_blocks(blocks, sets, links, num, den, block)
     # stored first: one Python worker a task at a time
     found = components(stored(links, "jaccard-links"), "jaccard-links")
     classes = reps.select("digest", F.col("doc").alias("rep_id")).join(found, F.col("rep_id") == F.col("node"), "left").select("digest", "rep_id", F.coalesce("root", "rep_id").alias("component_id"))

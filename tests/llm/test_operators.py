@@ -236,3 +236,43 @@ def test_held_out_split_is_crc32(spark):
 
     for r in spark.range(50).select("id", held_out("id").alias("h")).collect():
         assert r.h == (zlib.crc32(str(r.id).encode()) % 4 == 2)
+
+
+def test_jaccard_join_of_words_made_of_equal_parts(spark):
+    a = "a"
+    while len(a) < 1024:
+        a += a.translate(str.maketrans("ab", "ba"))
+    got = jaccard_join.jaccard_classes(frame(spark, [a, a.translate(str.maketrans("ab", "ba")), a])).collect()
+    assert {r.doc_id: r.component_id for r in got} == {0: 0, 1: 1, 2: 0}
+
+
+def test_links_inside_a_large_block(spark):
+    """Copies of three texts that share many lists, but link only among themselves; and some odd ones beside them."""
+    rng = random.Random(17)
+    shared = [f"s{i}" for i in range(12)]
+    rows = []
+    for group in range(3):
+        base = [f"g{group}w{i}" for i in range(60)]
+        for _ in range(30):
+            w = base + shared
+            w[rng.randrange(60)] = f"x{rng.random()}"
+            rows.append(" ".join(w))
+    rows += [" ".join([f"o{i}w{j}" for j in range(40)] + shared) for i in range(5)]
+    rng.shuffle(rows)
+    sets = []
+    for t in rows:
+        w = t.split()
+        sets.append({tuple(w[i : i + 4]) for i in range(len(w) - 3)})
+    root = list(range(len(rows)))
+
+    def top(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for i, j in itertools.combinations(range(len(rows)), 2):
+        if 100 * len(sets[i] & sets[j]) >= 85 * len(sets[i] | sets[j]):
+            a, b = top(i), top(j)
+            root[max(a, b)] = min(a, b)
+    got = jaccard_join.jaccard_classes(frame(spark, rows), short=3, frequent=3, block=8).collect()
+    assert {r.doc_id: r.component_id for r in got} == {i: top(i) for i in range(len(rows))}
