@@ -1,31 +1,39 @@
 """Removal of lines that repeat across documents, with two Bloom filters ahead of the exact step.
 
 Pass 1 sets, for each partition, a once-seen filter, and a twice-seen filter for keys that a later document
-shows again. Filters of partitions merge without loss: twice = twice | twice' | (once & once'). Both have a
-fixed number of cells, cut into slices that merge independently; only the twice-seen filter goes to all
-executors, so what is broadcast never exceeds ``cells / 8`` bytes. Pass 2 lets only lines that hit it travel,
-as 128-bit hashes with their document; a key in two or more documents keeps its lines in the smallest id.
-Pass 3 drops the others. A full filter costs speed, never correctness.
+shows again. Filters of partitions merge without loss: twice = twice | twice' | (once & once'). Their cells are
+cut into slices that merge independently, in two steps and batch by batch, so no task holds more than one
+slice. Their number follows the bytes of text, from ``MIN_CELLS`` to ``MAX_CELLS``; only the twice-seen filter
+goes to all executors, so what is broadcast never exceeds ``MAX_CELLS / 8`` bytes (64 MB). Pass 2 lets only
+lines that hit it travel, as 128-bit hashes with their document; a key in two or more documents keeps its lines
+in the smallest id. Keys with a thousandth of all suspected lines each, at most a thousand, are broadcast, so no
+task gets all holders of one. Pass 3 drops the others. A full filter (beyond some 10 GB of lines at ``MAX_CELLS``; executors
+with more memory take a larger ``max_cells``) lets all lines travel to the exact step, and loses nothing.
 
 Edge cases: a null or empty text is one empty line; keys shorter than ``min_chars`` code points always stay;
 a key repeated inside one document only stays; rows that share an id are one document; a null id never
-counts as a holder and keeps its lines; further columns pass through untouched.
+counts as a holder and keeps its lines; further columns pass through untouched, but input columns named
+kept_text, n_lines or n_dropped are replaced by the results; an empty table gives an empty result.
 """
 
-from __future__ import annotations
-
 import hashlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tally.llm.common import stored
+from tally.llm.common import stored, unused
 
 BLANK = b" \t\n\x0b\x0c\r"
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 SLICE = 1 << 16
+#: Bits of each filter: a power of two of at least an eighth of the bytes of text (some five cells a line), within these.
+MIN_CELLS, MAX_CELLS = 1 << 22, 1 << 29
+#: Groups in which the partitions' filters merge first.
+FIRST_MERGE = 64
 
 
 def line_keys(text: bytes, min_chars: int) -> list[bytes | None]:
@@ -52,10 +60,51 @@ def cells_of(digests: list[bytes], cells: int) -> np.ndarray:
     return np.stack([piece + (a[:, 1] & np.uint64(SLICE - 1)), piece + (a[:, 1] >> np.uint64(32) & np.uint64(SLICE - 1))], 1).astype(np.int64)
 
 
-def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = 10, cells: int = 1 << 26) -> DataFrame:
+def cells_for(text_bytes: int, max_cells: int) -> int:
+    return min(max_cells, max(MIN_CELLS, 1 << max(0, text_bytes // 8 - 1).bit_length()))
+
+
+def put(bits: np.ndarray, at: np.ndarray) -> None:
+    np.bitwise_or.at(bits, at >> 3, (128 >> (at & 7)).astype(np.uint8))
+
+
+def held(bits: np.ndarray, at: np.ndarray) -> np.ndarray:
+    return (bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)
+
+
+def cut(bits: np.ndarray) -> dict[int, bytes]:
+    """Slice -> its bits, as their places where these are fewer bytes."""
+    byte = np.flatnonzero(bits)
+    row, col = np.nonzero(np.unpackbits(bits[byte]).reshape(-1, 8))
+    at = byte[row] * 8 + col
+    used, start = np.unique(at // SLICE, return_index=True)
+    out = {}
+    for s, part in zip(used.tolist(), np.split(at, start[1:]), strict=True) if len(at) else ():
+        out[s] = b"s" + (part % SLICE).astype("<u2").tobytes() if 2 * len(part) < SLICE // 8 else b"d" + bits[s * SLICE // 8 : (s + 1) * SLICE // 8].tobytes()
+    return out
+
+
+def join_slices(once: np.ndarray, twice: np.ndarray, o: bytes, t: bytes | None) -> None:
+    """Put one more pair of filters of a slice into once and twice, by places where they came so."""
+    if t is not None:
+        put(twice, np.frombuffer(t, "<u2", offset=1).astype(np.int64)) if t[:1] == b"s" else np.bitwise_or(twice, np.frombuffer(t, np.uint8, offset=1), out=twice)
+    if o[:1] == b"s":
+        at = np.frombuffer(o, "<u2", offset=1).astype(np.int64)
+        put(twice, at[held(once, at)])
+        put(once, at)
+    else:
+        o_ = np.frombuffer(o, np.uint8, offset=1)
+        twice |= once & o_
+        once |= o_
+
+
+def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = 10, cells: int | None = None, max_cells: int = MAX_CELLS) -> DataFrame:
     """docs with kept_text, n_lines and n_dropped added; cells: bits of each filter, a multiple of 65536."""
     spark = docs.sparkSession
+    docs = docs.drop("kept_text", "n_lines", "n_dropped")
     rows = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text"))
+    if cells is None:
+        cells = cells_for(rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0, max_cells)
 
     def texts_of(batch):
         for begin in range(0, batch.num_rows, 64):
@@ -63,52 +112,37 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             yield from zip(part.column(0).to_pylist(), part.column(1).cast(pa.large_binary()).to_pylist(), strict=True)
 
     def seen(batches):
-        once, twice = np.zeros(cells, bool), np.zeros(cells, bool)
+        once, twice = np.zeros(cells // 8, np.uint8), np.zeros(cells // 8, np.uint8)
         for batch in batches:
             for doc, text in texts_of(batch):
                 keys = {k for k in line_keys(text or b"", min_chars) if k is not None}
                 if keys and doc is not None:
                     at = cells_of([digest(k) for k in keys], cells)
-                    again = once[at].all(axis=1)
-                    twice[at[again]] = True
-                    once[at] = True
-        used = np.flatnonzero(once.reshape(-1, SLICE).any(axis=1))
-        for group in np.array_split(used, max(1, len(used) // 64)):
-            yield pa.RecordBatch.from_pydict({"slice": pa.array(group, pa.int32()), "once": pa.array([sparse(once[s * SLICE : (s + 1) * SLICE]) for s in group], pa.binary()), "twice": pa.array([sparse(twice[s * SLICE : (s + 1) * SLICE]) for s in group], pa.binary())})
-
-    def sparse(bits: np.ndarray) -> bytes:
-        at = np.flatnonzero(bits)
-        return b"s" + at.astype("<u2").tobytes() if 2 * len(at) < SLICE // 8 else b"d" + np.packbits(bits).tobytes()
-
-    def dense(data: bytes) -> np.ndarray:
-        if data[:1] == b"d":
-            return np.unpackbits(np.frombuffer(data, np.uint8, offset=1)).astype(bool)
-        bits = np.zeros(SLICE, bool)
-        bits[np.frombuffer(data, "<u2", offset=1)] = True
-        return bits
-
-    def merged(key, batches):
-        once, twice = np.zeros(SLICE, bool), np.zeros(SLICE, bool)
+                    put(twice, at[held(once, at).all(axis=1)].ravel())
+                    put(once, at.ravel())
+        o, t, part = cut(once), cut(twice), TaskContext.get().partitionId() % FIRST_MERGE
+        for some in (list(o)[i : i + 64] for i in range(0, len(o), 64)):
+            yield pa.RecordBatch.from_pydict({"slice": pa.array(some, pa.int32()), "part": pa.array([part] * len(some), pa.int32()), "once": pa.array([o[i] for i in some], pa.binary()), "twice": pa.array([t.get(i) for i in some], pa.binary())})
+
+    def merged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        once, twice, at = np.zeros(SLICE // 8, np.uint8), np.zeros(SLICE // 8, np.uint8), None
         for batch in batches:
-            for o, t in zip(batch.column("once").to_pylist(), batch.column("twice").to_pylist(), strict=True):
-                o = dense(o)
-                twice |= dense(t) | (once & o)
-                once |= o
-        if twice.any():
-            yield pa.RecordBatch.from_pydict({"slice": pa.array([key[0].as_py()], pa.int32()), "twice": pa.array([sparse(twice)], pa.binary())})
-
-    def merged_table(key, table):
-        out = list(merged(key, table.to_batches()))
-        return pa.Table.from_batches(out) if out else pa.table({"slice": pa.array([], pa.int32()), "twice": pa.array([], pa.binary())})
-
-    filters = rows.mapInArrow(seen, "slice int, once binary, twice binary").groupBy("slice").applyInArrow(merged_table, "slice int, twice binary").toArrow()
+            for i, o, t in zip(batch.column("slice").to_pylist(), batch.column("once").to_pylist(), batch.column("twice").to_pylist(), strict=True):
+                at = i
+                join_slices(once, twice, o, t)
+        yield pa.RecordBatch.from_pydict({"slice": pa.array([at], pa.int32()), "once": pa.array([cut(once).get(0)], pa.binary()), "twice": pa.array([cut(twice).get(0)], pa.binary())})
+
+    kind = "slice int, once binary, twice binary"
+    each = rows.mapInArrow(seen, "slice int, part int, once binary, twice binary").groupBy("slice", "part").applyInArrow(merged, kind)
+    filters = each.groupBy("slice").applyInArrow(merged, kind).select("slice", "twice").toArrow()
     bits = np.zeros((cells // SLICE, SLICE // 8), np.uint8)
     for s, t in zip(filters.column("slice").to_pylist(), filters.column("twice").to_pylist(), strict=True):
-        bits[s] = np.packbits(dense(t))
+        if t is not None:
+            join_slices(np.zeros(SLICE // 8, np.uint8), bits[s], b"s", t)
     filt = spark.sparkContext.broadcast(bits.reshape(-1))
 
     def suspects(batches):
-        held = filt.value
+        again = filt.value
         for batch in batches:
             docs_, hi, lo = [], [], []
             for doc, text in texts_of(batch):
@@ -116,19 +150,23 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                 if not keys or doc is None:
                     continue
                 ds = [digest(k) for k in keys]
-                at = cells_of(ds, cells)
-                hit = ((held[at >> 3] >> (7 - (at & 7))) & 1).all(axis=1)
-                for i in np.flatnonzero(hit):
+                for i in np.flatnonzero(held(again, cells_of(ds, cells)).all(axis=1)):
                     docs_.append(doc)
                     hi.append(int.from_bytes(ds[i][:8], "little", signed=True))
                     lo.append(int.from_bytes(ds[i][8:], "little", signed=True))
             yield pa.RecordBatch.from_arrays([pa.array(docs_, pa.int64()), pa.array(hi, pa.int64()), pa.array(lo, pa.int64())], names=["doc", "hi", "lo"])
 
     hits = stored(rows.mapInArrow(suspects, "doc long, hi long, lo long"), "lines-suspected")
-    again = hits.groupBy("hi", "lo").agg(F.min("doc").alias("first"), F.max("doc").alias("last")).filter("first < last").select("hi", "lo", "first")
-    drops = hits.join(again, ["hi", "lo"]).filter("doc <> first").groupBy("doc").agg(F.collect_set(F.struct("hi", "lo")).alias("gone"))
-    drops = drops.select(F.col("doc").alias("__doc"), F.col("gone.hi").alias("__hi"), F.col("gone.lo").alias("__lo"))
-    joined = docs.join(drops, F.col(id_col).cast("long") == F.col("__doc"), "left").drop("__doc")
+    again = hits.groupBy("hi", "lo").agg(F.min("doc").alias("first"), F.max("doc").alias("last"), F.count("*").alias("n")).filter("first < last").select("hi", "lo", "first", "n")
+    again = stored(again, "lines-repeated")
+    # a thousandth of all hits or more each: at most a thousand keys
+    often = F.col("n") >= max(1_000, hits.count() // 1_000)
+    hot, key = F.broadcast(again.filter(often).drop("n")), ["hi", "lo"]
+    drops = hits.join(hot, key).union(hits.join(hot, key, "left_anti").join(again.filter(~often).drop("n"), key))
+    drops = drops.filter("doc <> first").groupBy("doc").agg(F.collect_set(F.struct("hi", "lo")).alias("gone"))
+    doc, hi, lo = (unused(docs.columns, x) for x in ("doc", "hi", "lo"))
+    drops = drops.select(F.col("doc").alias(doc), F.col("gone.hi").alias(hi), F.col("gone.lo").alias(lo))
+    joined = docs.join(drops, F.col(id_col).cast("long") == F.col(doc), "left").drop(doc)
     schema = docs.select("*").schema.add("kept_text", "string").add("n_lines", "long").add("n_dropped", "long")
     n_in = len(docs.columns)
     text_at = docs.columns.index(text_col)
