@@ -7,7 +7,7 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes of text that one vectorised step holds at most (a longer text is a step of its own).
@@ -45,6 +45,24 @@ def unused(columns: list[str], name: str) -> str:
     return name
 
 
+def let(x: Column, f) -> Column:
+    """f of x, with x computed once: an expression inside a lambda would be computed for each of its elements."""
+    return F.get(F.transform(F.array(x), f), 0)
+
+
+def entries_upto(a: Column, x: Column, most: int = 1 << 24) -> Column:
+    """How many entries of the sorted array a (of up to ``most``) are no larger than x, by halving."""
+    bits = F.sequence(F.lit(most.bit_length() - 1), F.lit(0), F.lit(-1))
+    go = lambda n, k: (n + F.call_function("shiftleft", F.lit(1), k))
+    return F.aggregate(bits, F.lit(0), lambda n, k: F.when((go(n, k) <= F.size(a)) & (F.get(a, go(n, k) - 1) <= x), go(n, k)).otherwise(n))
+
+
+def has_entry(a: Column, x: Column) -> Column:
+    """Whether the sorted array a holds x; null counts as not held."""
+    n = entries_upto(a, x)
+    return F.coalesce((n > 0) & (F.get(a, n - 1) == x), F.lit(False))
+
+
 def width(spark: SparkSession, each: int = 4) -> int:
     """Buckets for packed exchanges: a multiple of the session's shuffle partitions."""
     return each * int(spark.conf.get("spark.sql.shuffle.partitions"))
