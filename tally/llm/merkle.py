@@ -1,13 +1,16 @@
 """Document fingerprints as Merkle trees: pieces, paragraphs, sections, root. DataFrame functions only.
 
 A paragraph is a line with its break; its leaves are pieces of up to eight words, blanks included, so the
-leaves in order spell the text. A paragraph's node hashes its leaves, a section's node eight paragraphs, the
-root all sections. Equal roots mean equal texts; differing branches tell where texts differ. A fingerprint
-prints as ``root|leaves,leaves,...``, a group for each paragraph, with eight hex digits a leaf.
+leaves in order spell the text. Every node is a hash of 128 bits: a leaf of its piece, a paragraph of its
+leaves, a section of eight paragraphs, the root of all sections. Equal roots mean equal texts, by the tree
+alone; two texts that differ are told apart by descending from the root into the sections, and from those into
+the paragraphs, that the other text does not have. A fingerprint prints as ``root|leaves,leaves,...``, a group
+for each paragraph, with the first eight hex digits of each leaf; likeness compares these.
 
 Edge cases: a null text counts as empty and has one fixed fingerprint; rows that share an id are ordered by
-their text's hash; rows with a null id come before the others; an only document is its own next one; other
-columns are ignored.
+their text's hash; rows with a null id come before the others, and the last document is followed by the first
+one with an id; an only document is its own next one; ids may be any bigint; other columns are ignored; an
+empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -17,87 +20,101 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tally.llm.common import entries_upto, has_entry, let
+
 PIECE = r"[^\S\n]*+(?:\S++[^\S\n]*+){1,8}\n?|[^\S\n]++\n?|\n"
 SECTION = 8
-#: Most ranges of ids; their first documents are a table of this size at most.
-RANGES = 65_536
+#: Most ranges of ids that the table is dealt into (besides one for each shuffle partition).
+RANGES = 16_384
 
 
 def tree(text: Column) -> Column:
-    """array of paragraphs, each an array of 32-bit leaf hashes."""
+    """array of paragraphs, each the array of its leaves."""
     lines = F.split(F.coalesce(text, F.lit("")), r"(?<=\n)")
     lines = F.filter(lines, lambda p: p != "")
-    return F.transform(lines, lambda p: F.transform(F.regexp_extract_all(p, F.lit(PIECE), F.lit(0)), lambda x: F.hash(x)))
+    return F.transform(lines, lambda p: F.transform(F.regexp_extract_all(p, F.lit(PIECE), F.lit(0)), lambda x: F.md5(x)))
+
+
+def paragraphs(t: Column) -> Column:
+    return F.transform(t, lambda p: F.md5(F.concat(F.lit("p"), F.array_join(p, ""))))
 
 
-def leaves(t: Column) -> Column:
-    return F.flatten(t)
+def sections(p: Column) -> Column:
+    """Nodes over SECTION paragraph nodes each."""
+    n = F.ceil(F.size(p) / F.lit(SECTION)).cast("int")
+    node = lambda i: F.md5(F.concat(F.lit("s"), F.array_join(F.slice(p, i * SECTION + 1, F.lit(SECTION)), "")))
+    return F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), node)).otherwise(F.array().cast("array<string>"))
 
 
-def sections(t: Column) -> Column:
-    """Section nodes over the paragraph nodes, as 64-bit hashes."""
-    n = F.ceil(F.size(t) / F.lit(SECTION)).cast("int")
-    node = lambda i: F.xxhash64(F.transform(F.slice(t, i * SECTION + 1, F.lit(SECTION)), lambda p: F.xxhash64(p)))
-    return F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), node)).otherwise(F.array().cast("array<bigint>"))
+def root(s: Column) -> Column:
+    return F.md5(F.concat(F.lit("r"), F.array_join(s, "")))
 
 
-def root(t: Column, text: Column) -> Column:
-    """128 bits over section nodes and the text's own digest, so equal roots mean equal texts."""
-    return F.substring(F.sha2(F.concat_ws(",", sections(t).cast("array<string>"), F.md5(F.coalesce(text, F.lit("")))), 256), 1, 32)
+def with_tree(docs: DataFrame, text: str, prefix: str = "") -> DataFrame:
+    """docs with <prefix>t (tree), p, s (nodes), r (root) and l (distinct short leaves) of a text column, one step a column."""
+    c = lambda x: F.col(prefix + x)
+    docs = docs.withColumn(prefix + "t", tree(F.col(text)))
+    docs = docs.withColumns({prefix + "p": paragraphs(c("t")), prefix + "l": F.array_distinct(F.transform(F.flatten(c("t")), lambda x: F.substring(x, 1, 8)))})
+    docs = docs.withColumn(prefix + "s", sections(c("p")))
+    return docs.withColumn(prefix + "r", root(c("s")))
 
 
 def printed(t: Column, r: Column) -> Column:
-    hex8 = lambda h: F.lpad(F.lower(F.hex(F.when(h < 0, h.cast("long") + F.lit(1 << 32)).otherwise(h.cast("long")))), 8, "0")
-    return F.concat_ws("|", r, F.array_join(F.transform(t, lambda p: F.array_join(F.transform(p, hex8), "")), ","))
+    return F.concat_ws("|", r, F.array_join(F.transform(t, lambda p: F.array_join(F.transform(p, lambda x: F.substring(x, 1, 8)), "")), ","))
 
 
 def likeness(a: Column, b: Column, ra: Column, rb: Column) -> Column:
     """1 for equal roots; else the share of distinct leaves in common (twice those over both counts), below 1."""
-    da, db = F.array_distinct(leaves(a)), F.array_distinct(leaves(b))
-    total = F.size(da) + F.size(db)
-    dice = F.when(total > 0, F.lit(2.0) * F.size(F.array_intersect(da, db)) / total).otherwise(F.lit(0.0))
+    total = F.size(a) + F.size(b)
+    dice = F.when(total > 0, F.lit(2.0) * F.size(F.array_intersect(a, b)) / total).otherwise(F.lit(0.0))
     return F.when(ra == rb, F.lit(1.0)).otherwise(F.least(dice, F.lit(0.999999)))
 
 
-def differing(a: Column, b: Column) -> Column:
-    """0-based paragraphs of a whose branch is not at the same place in b."""
-    same = lambda i: F.xxhash64(F.get(a, i)) == F.xxhash64(F.get(b, i))
-    return F.when(F.size(a) > 0, F.filter(F.sequence(F.lit(0), F.size(a) - 1), lambda i: (i >= F.size(b)) | ~same(i))).otherwise(F.array().cast("array<int>"))
+def differing(a: dict[str, Column], b: dict[str, Column]) -> Column:
+    """0-based paragraphs of a that b does not have; a and b hold p, s (nodes) and r (root).
+
+    Equal roots end the search; a section that b has is not entered.
+    """
+    def of(held):
+        new = lambda i: ~has_entry(held["s"], F.get(a["s"], F.floor(i / SECTION).cast("int"))) & ~has_entry(held["p"], F.get(a["p"], i))
+        return F.filter(F.sequence(F.lit(0), F.size(a["p"]) - 1), new)
+
+    found = let(F.struct(*(F.array_sort(F.array_distinct(b[x])).alias(x) for x in "ps")), of)
+    return F.when((a["r"] != b["r"]) & (F.size(a["p"]) > 0), found).otherwise(F.array().cast("array<int>"))
 
 
-def with_next(docs: DataFrame, cols: list[str], each: int = 128) -> DataFrame:
-    """docs with ``next_<col>`` of the document that follows in ascending doc_id, the first after the last.
+def ranged(docs: DataFrame, each: int = 128) -> DataFrame:
+    """docs(doc_id, ...) dealt into ranges ``b`` of about ``each`` ids, of more where RANGES of them do not do.
 
-    Ids fall into ranges of about ``each`` documents (more where RANGES of them do not do). The first document
-    of a range is also sent to the range before, so one exchange is enough and no task sees the whole table.
+    The ranges are cut from sorted ids, so outlying or crowded ids change nothing. The first row of a range is
+    also sent to the range before as a ``ghost`` that follows its rows: one exchange of whole rows is enough to
+    see each row's next one, and no task sees the whole table.
     """
-    s = docs.agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count("doc_id").alias("n")).first()
-    lo = s.lo if s.n else 0
-    ranges = max(1, min(RANGES, math.ceil(s.n / each)))
-    span = max(1, math.ceil(((s.hi if s.n else 0) - lo + 1) / ranges))
-    bucket = F.coalesce(F.expr(f"CAST((doc_id - CAST({lo} AS BIGINT)) DIV CAST({span} AS BIGINT) AS INT)"), F.lit(0))
-    first = docs.select("doc_id").withColumn("b", bucket).groupBy("b").agg(F.min("doc_id").alias("first"))
-    w = Window.orderBy("b")
-    whole = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    first = first.select("first", F.coalesce(F.lag("b").over(w), F.max("b").over(whole)).alias("before"))
-    rows = docs.withColumn("b", bucket).join(F.broadcast(first), F.col("doc_id") == F.col("first"), "left")
-    rows = rows.withColumn("at", F.explode(F.array_compact(F.array(F.struct(F.col("b").alias("b"), F.lit(False).alias("ghost")), F.when(F.col("before").isNotNull(), F.struct(F.col("before").alias("b"), F.lit(True).alias("ghost")))))))
-    rows = rows.drop("b", "first", "before").select("*", "at.b", "at.ghost").drop("at")
-    o = Window.partitionBy("b").orderBy("ghost", F.col("doc_id").asc_nulls_first(), F.xxhash64("text"))
-    return rows.withColumns({f"next_{c}": F.lead(c).over(o) for c in cols}).filter("not ghost").drop("b", "ghost")
+    ids = docs.select("doc_id").filter("doc_id IS NOT NULL")
+    each = max(each, math.ceil(ids.count() / RANGES))
+    at = F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))
+    firsts = ids.repartitionByRange("doc_id").sortWithinPartitions("doc_id").withColumn("at", at).filter(F.col("at") % each == 0)
+    edges = sorted(r.doc_id for r in firsts.select("doc_id").distinct().collect())
+    cut = F.split(F.lit(",".join(map(str, edges))), ",").cast("array<bigint>")
+    b = F.coalesce(entries_upto(cut, F.col("doc_id"), len(edges)) - 1, F.lit(0)) if edges else F.lit(0)
+    rows = docs.withColumn("b", b)
+    ghost = F.when(F.col("doc_id") == F.get(cut, F.col("b")), F.struct(F.pmod(F.col("b") - 1, F.lit(len(edges))).alias("b"), F.lit(True).alias("ghost"))) if edges else F.lit(None)
+    rows = rows.withColumn("at", F.explode(F.array_compact(F.array(F.struct("b", F.lit(False).alias("ghost")), ghost))))
+    return rows.drop("b").select("*", "at.b", "at.ghost").drop("at").repartition("b")
 
 
 def fingerprint_pairs(docs: DataFrame) -> DataFrame:
     """Fingerprints of all texts, of their edited forms, and the likeness to these and to the next document."""
-    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    d = d.withColumn("t", tree(F.col("text"))).withColumn("r", root(F.col("t"), F.col("text")))
-    d = with_next(d, ["text", "t", "r"])
+    d = ranged(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")))
+    order = Window.partitionBy("b").orderBy("ghost", F.col("doc_id").asc_nulls_first(), F.xxhash64("text"))
+    d = with_tree(d, "text").withColumns({f"next_{c}": F.coalesce(F.lead(c).over(order), c) for c in ("text", "l", "r")}).filter("not ghost")
     n = F.length("text")
     half = F.floor(n / 2).cast("int")
     d = d.withColumn("edited", F.concat(F.substr("text", F.lit(1), n - half), F.substr("next_text", F.lit(1), half)))
-    d = d.select("doc_id", n.cast("long").alias("n_chars"), "t", "r", "next_t", "next_r", "edited")
-    d = d.withColumn("e", tree(F.col("edited"))).withColumn("er", root(F.col("e"), F.col("edited")))
+    d = with_tree(d.select("doc_id", n.cast("long").alias("n_chars"), "t", "p", "s", "l", "r", "next_l", "next_r", "edited"), "edited", "e")
+    c = F.col
+    new = differing({x: c(x) for x in "psr"}, {x: c("e" + x) for x in "psr"})
     return d.select(
-        "doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), printed(F.col("t"), F.col("r")).alias("fingerprint"), printed(F.col("e"), F.col("er")).alias("edited_fingerprint"),
-        likeness(F.col("t"), F.col("e"), F.col("r"), F.col("er")).alias("near_edited"), likeness(F.col("t"), F.col("next_t"), F.col("r"), F.col("next_r")).alias("near_next"), F.size(differing(F.col("t"), F.col("e"))).alias("n_edited_paragraphs"),
+        "doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), printed(c("t"), c("r")).alias("fingerprint"), printed(c("et"), c("er")).alias("edited_fingerprint"),
+        likeness(c("l"), c("el"), c("r"), c("er")).alias("near_edited"), likeness(c("l"), c("next_l"), c("r"), c("next_r")).alias("near_next"), F.size(new).cast("long").alias("n_edited_paragraphs"),
     )
