@@ -71,12 +71,13 @@ def format_chats(rows: DataFrame, template: Template = Template()) -> DataFrame:
 
 
 def read_back(chats: DataFrame, template: Template = Template()) -> DataFrame:
-    """chats with turns (array<struct<role, text>>, parsed from formatted) and loss_text (from flagged segments) added."""
+    """chats with turns (array<struct<role, text>>) and loss_text (what the loss covers) added, both parsed from formatted alone."""
     t = template
     body = lambda p: F.substr(p, F.lit(len(t.start) + 1))
     cut = lambda p: F.instr(body(p), t.after_role)
     turn = lambda p: F.struct(unescaped_role(F.substr(body(p), F.lit(1), cut(p) - 1)).alias("role"), unescaped(F.substr(body(p), cut(p) + len(t.after_role))).alias("text"))
     chats = chats.withColumn("__pieces", F.split("formatted", "\\Q" + t.end + "\\E"))
     pieces = F.slice("__pieces", F.lit(1), F.size("__pieces") - 1)
-    loss = F.array_join(F.transform(F.filter("segments", lambda s: s["loss"]), lambda s: unescaped(s["text"])), "")
-    return chats.withColumns({"turns": F.transform(pieces, turn), "loss_text": loss}).drop("__pieces")
+    chats = chats.withColumn("turns", F.transform(pieces, turn)).drop("__pieces")
+    loss = F.transform(F.filter("turns", lambda x: x["role"].isin(*t.loss_roles)), lambda x: x["text"])
+    return chats.withColumn("loss_text", F.array_join(loss, ""))
