@@ -5,11 +5,16 @@ Token shares q of the sources become weights proportional to q^a. The exponent a
 source's repetition within ``max_repeats``, or to the one that meets ``entropy`` (nats) if given, and never
 below the repetition limit. Each source's documents fall into hashed blocks. A source of weight w gets
 w * budget tokens: whole epochs, each a permutation of its blocks, and a last part made of the first blocks
-of one more permutation; the block at its end gives the documents that still fit, in hashed order.
+of one more permutation; the block at its end gives the documents that still fit, in hashed order. There are
+about a thousand documents of the table a block, so no task sorts more than that many of one source.
+
+The limit holds whatever is asked for: a budget above ``max_repeats`` times the corpus is cut to that, and an
+entropy that no mix reaches gives the mix nearest to it, which are the plain shares.
 
 Edge cases: a null source is a source of its own; documents without words never run over a budget and come
-with their block; sources without any word get nothing; rows that share an id each count; a budget of None
-is the size of the corpus; other columns are ignored; an empty table gives an empty result.
+with their block; sources without any word get nothing; rows that share an id each count and share a place; a
+null id has a place of its own; a budget of None is the size of the corpus; input columns are only read; an
+empty table gives an empty result. Ties of rank and place, whose chance is 2^-60 a pair, are ordered by doc_id.
 """
 
 from __future__ import annotations
@@ -19,13 +24,24 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tally.functions.hashing import hex_bits
 from tally.llm.common import stored
 
+#: Blocks of a source at least, and documents of the table a block beyond.
+BLOCKS, BLOCK_DOCS = 1024, 1000
+SCHEMA = "doc_id long, source string, epoch int, rank long, place long, weight double"
+
 
 def word_count(text: Column) -> Column:
     return F.size(F.array_remove(F.split(F.coalesce(text, F.lit("")), r"\s+"), "")).cast("long")
 
 
+def order_of(seed: int, *parts: Column | str) -> Column:
+    """60 bits that order blocks or documents, the same in every engine."""
+    cs = [F.coalesce((F.col(p) if isinstance(p, str) else p).cast("string"), F.lit("null")) for p in parts]
+    return hex_bits(F.concat_ws(":", F.lit(str(seed)), *cs))
+
+
 def exponent(shares: DataFrame, budget_share: float, max_repeats: float, entropy: float | None, rounds: int = 6) -> float:
     """The exponent for shares(q), q > 0."""
     lo, hi = 0.0, 1.0
@@ -43,32 +59,35 @@ def exponent(shares: DataFrame, budget_share: float, max_repeats: float, entropy
     return hi
 
 
-def mix(docs: DataFrame, budget: int | None = None, max_repeats: float = 2.0, entropy: float | None = None, blocks: int = 1024, seed: int = 7) -> DataFrame:
-    """(doc_id, source, epoch, rank, weight): each row is one use of a document; order by (epoch, rank) within a source."""
-    block = F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(blocks)).cast("int")
-    rows = docs.select("doc_id", "source", block.alias("block"), word_count(F.col("text")).alias("tokens"))
+def mix(docs: DataFrame, budget: int | None = None, max_repeats: float = 2.0, entropy: float | None = None, blocks: int | None = None, seed: int = 7) -> DataFrame:
+    """(doc_id, source, epoch, rank, place, weight): each row is one use of a document; order by (epoch, rank, place, doc_id) within a source."""
+    rows = docs.select("doc_id", "source", order_of(seed + 1, "doc_id").alias("place"), word_count(F.col("text")).alias("tokens"))
     rows = stored(rows, "mix-counts")
+    if blocks is None:
+        blocks = max(BLOCKS, 1 << max(0, math.ceil(rows.count() / BLOCK_DOCS) - 1).bit_length())
+    rows = rows.withColumn("block", F.pmod(order_of(seed, "doc_id"), F.lit(blocks)).cast("int"))
     per = stored(rows.groupBy("source", "block").agg(F.sum("tokens").alias("tokens")), "mix-blocks")
     src = per.groupBy("source").agg(F.sum("tokens").alias("total"))
     whole = src.agg(F.sum("total")).first()[0] or 0
     if not whole:
-        return docs.select("doc_id", "source", F.lit(0).alias("epoch"), F.lit(0).alias("rank"), F.lit(0.0).alias("weight")).filter(F.lit(False))
-    budget = whole if budget is None else budget
+        return docs.sparkSession.createDataFrame([], SCHEMA)
+    budget = min(whole if budget is None else budget, math.floor(max_repeats * whole))
     shares = src.filter("total > 0").select("source", "total", (F.col("total") / F.lit(whole)).alias("q"))
     a = exponent(shares, budget / whole, max_repeats, entropy)
     norm = shares.agg(F.sum(F.pow("q", F.lit(a)))).first()[0]
-    src = shares.withColumn("weight", F.pow("q", F.lit(a)) / F.lit(norm)).withColumn("own", F.floor(F.col("weight") * F.lit(budget)).cast("long"))
+    own = F.least(F.floor(F.col("weight") * F.lit(budget)), F.floor(F.col("total") * F.lit(float(max_repeats))))
+    src = shares.withColumn("weight", F.pow("q", F.lit(a)) / F.lit(norm)).withColumn("own", own.cast("long"))
     src = src.withColumn("epochs", F.floor(F.col("own") / F.col("total")).cast("int")).withColumn("rest", F.col("own") - F.col("epochs") * F.col("total"))
     # the last, partial epoch: blocks in their order until the rest is spent
-    order = Window.partitionBy("source").orderBy(F.xxhash64("block", F.lit(seed), "epochs"), "block")
-    cut = per.join(src.withColumnRenamed("source", "__source"), F.col("source").eqNullSafe(F.col("__source"))).drop("__source").withColumn("upto", F.sum("tokens").over(order))
+    order = Window.partitionBy("source").orderBy(order_of(seed, "block", "epochs"), "block")
+    cut = per.join(src.withColumnRenamed("source", "own_source"), F.col("source").eqNullSafe(F.col("own_source"))).drop("own_source").withColumn("upto", F.sum("tokens").over(order))
     state = F.when(F.col("upto") <= F.col("rest"), "in").when(F.col("upto") - F.col("tokens") < F.col("rest"), "edge").otherwise("out")
     cut = stored(cut.select("source", "block", "epochs", "weight", "rest", (F.col("upto") - F.col("tokens")).alias("before"), state.alias("state")), "mix-cut")
     by_block = rows.alias("r").join(cut.alias("c"), F.col("r.source").eqNullSafe(F.col("c.source")) & (F.col("r.block") == F.col("c.block"))).select("r.*", "c.epochs", "c.weight", "c.rest", "c.before", "c.state")
-    inside = Window.partitionBy("source", "block").orderBy(F.xxhash64("doc_id", F.lit(seed + 1)), "doc_id")
+    inside = Window.partitionBy("source", "block").orderBy("place", "doc_id")
     edge = by_block.filter("state = 'edge'").withColumn("spent", F.col("before") + F.sum("tokens").over(inside))
     edge = edge.withColumn("uses", F.col("epochs") + F.when(F.col("spent") <= F.col("rest"), 1).otherwise(0)).drop("spent")
     rest = by_block.filter("state <> 'edge'").withColumn("uses", F.col("epochs") + F.when(F.col("state") == "in", 1).otherwise(0))
-    used = rest.unionByName(edge).filter("uses > 0").select("doc_id", "source", "block", "weight", F.explode(F.sequence(F.lit(0), F.col("uses") - 1)).alias("epoch"))
+    used = rest.unionByName(edge).filter("uses > 0").select("doc_id", "source", "block", "place", "weight", F.explode(F.sequence(F.lit(0), F.col("uses") - 1)).alias("epoch"))
     # a block's place in the epoch's permutation, computed, not sorted
-    return used.select("doc_id", "source", "epoch", F.pmod(F.xxhash64("block", F.lit(seed), "epoch"), F.lit(1 << 31)).cast("int").alias("rank"), "weight")
+    return used.select("doc_id", "source", "epoch", order_of(seed, "block", "epoch").alias("rank"), "place", "weight")
