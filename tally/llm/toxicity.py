@@ -9,12 +9,14 @@ that took no part in the log-odds. Segments of small expected count are signific
 calibration on the same held-back texts turns the best p-value, their number and total score into a
 probability.
 
-Fitting takes at most ``max_labelled`` labelled rows (smallest hashes of their ids) and keeps at most
-``vocabulary`` tokens; scoring covers every text whole.
+Fitting takes at most ``max_labelled`` labelled documents (smallest hashes of their ids) and every token that
+two of them hold and whose log-odds stand out (``least_z``) or that is frequent; scoring covers every text whole.
 
 Edge cases: a null or empty text has no segment and gets the score of a text without evidence; without
 labels of both kinds every score is the share of toxic labels (0.5 of none); labels without a document or
-with a null are unused; a null id is never fitted on; other columns pass through untouched.
+with a null are unused; of rows that share an id one is fitted on, and each is scored; a null id is never
+fitted on; other columns pass through untouched, but input columns named toxic_score or toxic_passages are
+replaced by the results; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -80,13 +82,15 @@ class ToxicityModel:
 
     def passages(self, score: np.ndarray, least: float = 0.05) -> list[tuple[int, int, float, float]]:
         """Segments that clean text of this length would show less than ``least`` times."""
-        n = max(len(score), 1)
-        return [(a, b, s, e) for a, b, s in maximal_segments(score) if (e := float(np.exp(min(50.0, self.log_k + np.log(n) - self.lam * s)))) < least]
+        return self.significant(maximal_segments(score), max(len(score), 1), least)
+
+    def significant(self, segments: list[tuple[int, int, float]], n: int, least: float = 0.05) -> list[tuple[int, int, float, float]]:
+        return [(a, b, s, e) for a, b, s in segments if (e := float(np.exp(min(50.0, self.log_k + np.log(n) - self.lam * s)))) < least]
 
     def evidence(self, score: np.ndarray) -> tuple[list[float], list[tuple]]:
-        n = max(len(score), 1)
-        found = self.passages(score)
-        best = max((s for _, _, s in maximal_segments(score)), default=0.0)
+        n, segments = max(len(score), 1), maximal_segments(score)
+        found = self.significant(segments, n)
+        best = max((s for _, _, s in segments), default=0.0)
         log_e = self.log_k + np.log(n) - self.lam * best
         p = -np.expm1(-np.exp(min(log_e, 50.0)))
         return [min(-np.log10(max(p, 1e-30)), 30.0) / 10, np.log1p(len(found)), np.log1p(sum(x[2] for x in found))], found
@@ -112,11 +116,12 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 60
     return w
 
 
-def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = 20_000, vocabulary: int = 200_000, prior: float = 4.0, drift: float = 1.5, least_z: float = 1.0) -> ToxicityModel:
+def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = 20_000, prior: float = 4.0, drift: float = 1.5, least_z: float = 1.0) -> ToxicityModel:
     """Learn from labels(doc_id, toxic); the caller withholds what must not be seen."""
     spark = docs.sparkSession
     picked = labels.filter("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_labelled)
     text = docs.select(F.col("doc_id").cast("long"), "text").join(F.broadcast(picked), "doc_id")
+    text = text.groupBy("doc_id", "toxic").agg(F.min(F.struct(F.xxhash64("text").alias("h"), "text"))["text"].alias("text"))
     text = text.select("doc_id", "text", F.col("toxic").cast("int").alias("toxic"), (F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(3)) > 0).alias("learn"))
     sample = stored(text, "toxicity-sample")
     n = {(r.learn, r.toxic): r["count"] for r in sample.groupBy("learn", "toxic").count().collect()}
@@ -145,7 +150,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = 20_000, vocabula
     a1, a0 = F.col("bad") + prior * share, F.col("good") + prior * (1 - share)
     odds = F.log(a1 / a0) - float(np.log(share / (1 - share)))
     z = odds / F.sqrt(1 / a1 + 1 / a0)
-    top = part.filter("bad + good >= 2").select("token", odds.alias("odds"), z.alias("z"), (F.col("bad") + F.col("good")).alias("n")).filter(f"abs(z) > {least_z} or n >= 20").orderBy(F.desc(F.abs("z")), "token").limit(vocabulary).toArrow()
+    top = part.filter("bad + good >= 2").select("token", odds.alias("odds"), z.alias("z"), (F.col("bad") + F.col("good")).alias("n")).filter(f"abs(z) > {least_z} or n >= 20").toArrow()
     token, score = top.column("token").to_numpy().view(np.uint64), np.clip(top.column("odds").to_numpy(), -4, 6)
     by = np.argsort(token)
     model = ToxicityModel(token[by], score[by], drift, 1.0, 0.0, bad / all_)
@@ -187,6 +192,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = 20_000, vocabula
 def score_toxicity(docs: DataFrame, model: ToxicityModel, text_col: str = "text") -> DataFrame:
     """docs with toxic_score (0 to 1) and toxic_passages (word positions from 0) added."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
+    docs = docs.drop("toxic_score", "toxic_passages")
     schema = docs.select("*").schema.add("toxic_score", "double").add("toxic_passages", StructType.fromDDL(f"p {PASSAGES}")["p"].dataType)
     at_col = docs.columns.index(text_col)
     kind = pa.list_(pa.struct([("first_word", pa.int32()), ("last_word", pa.int32()), ("score", pa.float64()), ("expected", pa.float64())]))
