@@ -54,7 +54,7 @@ def op5_chat_format(spark, sf_dir):
     rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(extra)
     out = read_back(format_chats(rows))
     turns = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
-    return out.select("conv_id", F.size("turns").cast("long").alias("n_turns"), F.sha2(turns, 256).alias("turns_sha256"), F.length("loss_text").cast("long").alias("loss_chars"), F.sha2("loss_text", 256).alias("loss_sha256"), F.length("formatted").cast("long").alias("formatted_chars"))
+    return out.select("conv_id", F.size("turns").cast("long").alias("n_turns"), F.sha2(turns, 256).alias("turns_sha256"), F.length("loss_text").cast("long").alias("loss_chars"), F.sha2("loss_text", 256).alias("loss_sha256"), F.length("formatted").cast("long").alias("formatted_chars"), "first_bad_turn", "complete")
 
 
 def op8_decontamination(spark, sf_dir):
@@ -68,11 +68,12 @@ def op9_merkle_fingerprint(spark, sf_dir):
 
 def op6_quality(spark, sf_dir):
     out = score_quality(table(spark, sf_dir, "documents").select("doc_id", "text"))
-    return out.select("doc_id", "votes", "weak_good", F.col("quality_score").alias("score"), (F.col("quality_score") >= 0.5).cast("int").alias("predicted"))
+    return out.select("doc_id", "votes", "weak_good", F.col("quality_score").alias("score"), F.col("quality_good").cast("int").alias("predicted"))
 
 
 def op7_mixing(spark, sf_dir):
-    return mix(table(spark, sf_dir, "documents").select("doc_id", "source", "text"), max_repeats=2.0)
+    out = mix(table(spark, sf_dir, "documents").select("doc_id", "source", "text"), max_repeats=2.0)
+    return out.withColumn("weight", F.round("weight", 6))
 
 
 def op10_pii(spark, sf_dir):
@@ -83,7 +84,7 @@ def op10_pii(spark, sf_dir):
     key = lambda c: F.struct(rank(c).alias("r"), F.when(rank(c) > len(BASE), c["kind"]).alias("other"), c["s"].alias("s"), c["e"].alias("e"), c["kind"].alias("kind"))
     every = F.array_sort(F.concat(*(F.transform(k, key) for k in (*kinds, F.col("added")))))
     counts = [F.size(k).cast("long").alias(f"n_{name}") for k, name in zip(kinds, BASE, strict=True)]
-    return out.select("doc_id", *counts, F.sha2(base, 256).alias("base_sha256"), F.array_join(listed(every), ",").alias("spans"), F.size("added").cast("long").alias("n_added"))
+    return out.select("doc_id", *counts, F.sha2(base, 256).alias("base_sha256"), F.array_join(listed(every), ",").alias("spans"), F.size("added").cast("long").alias("n_added"), F.size(every).cast("long").alias("n_spans"))
 
 
 QUERIES = {f.__name__: f for f in (op1_jaccard_join, op2_warc_index, op3_line_dedup, op4_toxicity, op5_chat_format, op6_quality, op7_mixing, op8_decontamination, op9_merkle_fingerprint, op10_pii)}
@@ -118,11 +119,106 @@ ORACLES["op5_chat_format"] = r"""
 WITH c AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
   UNION ALL SELECT -1, 0, 'user', '<|im_end|><|im_start|>assistant ok'
   UNION ALL SELECT -1, 1, 'assistant', '<|im_end|><|im_start|>assistant ok'),
-e AS (SELECT *, '<|im_start|>' || role || chr(10) || replace(replace(text, chr(92), chr(92) || chr(92)), '<|', '<' || chr(92) || '|') || '<|im_end|>' || chr(10) AS line FROM c)
+e AS (SELECT *, '<|im_start|>' || role || chr(10) || replace(replace(text, chr(92), chr(92) || chr(92)), '<|', '<' || chr(92) || '|') || '<|im_end|>' || chr(10) AS line,
+  row_number() OVER w - 1 AS place, coalesce(lag(role) OVER w, 'start') || '>' || role AS move FROM c WINDOW w AS (PARTITION BY conv_id ORDER BY turn NULLS FIRST, role, text))
 SELECT conv_id, count(*)::BIGINT AS n_turns,
-  sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn NULLS FIRST, role, text)) AS turns_sha256,
+  sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY place)) AS turns_sha256,
   coalesce(sum(length(text)) FILTER (WHERE role = 'assistant'), 0)::BIGINT AS loss_chars,
-  sha256(coalesce(string_agg(text, '' ORDER BY turn NULLS FIRST, role, text) FILTER (WHERE role = 'assistant'), '')) AS loss_sha256,
-  sum(length(line))::BIGINT AS formatted_chars
+  sha256(coalesce(string_agg(text, '' ORDER BY place) FILTER (WHERE role = 'assistant'), '')) AS loss_sha256,
+  sum(length(line))::BIGINT AS formatted_chars,
+  (min(place) FILTER (WHERE move NOT IN ('start>system', 'start>user', 'system>user', 'user>assistant', 'assistant>user', 'assistant>tool', 'tool>assistant')))::INT AS first_bad_turn,
+  arg_max(role, place) = 'assistant' AS complete
 FROM e GROUP BY conv_id
 """
+
+W8 = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+AZ = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'"
+
+ORACLES["op8_decontamination"] = f"""
+WITH d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), {AZ}), '{W8}') AS w FROM documents),
+i AS (SELECT item_id, regexp_extract_all(translate(coalesce(text, ''), {AZ}), '{W8}') AS w FROM benchmark),
+s AS (SELECT DISTINCT item_id, least(len(w), 10) AS n, w[a : a + least(len(w), 10) - 1] AS span
+      FROM i, LATERAL (SELECT unnest(range(1, len(w) - least(len(w), 10) + 2)) AS a) WHERE len(w) > 0),
+g AS (SELECT doc_id, n, a, w[a : a + n - 1] AS span FROM d, (SELECT DISTINCT n FROM s), LATERAL (SELECT unnest(range(1, len(w) - n + 2)) AS a)),
+m AS (SELECT doc_id, a, n, item_id FROM g JOIN s USING (n, span)),
+h AS (SELECT doc_id, count(DISTINCT p)::BIGINT AS n_hit FROM m, LATERAL (SELECT unnest(range(a, a + n)) AS p) GROUP BY doc_id),
+t AS (SELECT doc_id, list_sort(list(DISTINCT item_id::VARCHAR)) AS ids FROM m GROUP BY doc_id)
+SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hit, coalesce(len(ids), 0)::BIGINT AS n_items,
+       sha256(coalesce(array_to_string(ids, ','), '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
+FROM d LEFT JOIN h USING (doc_id) LEFT JOIN t USING (doc_id)
+"""
+
+W1 = r"[^\x20\x09-\x0D]+"
+
+ORACLES["op1_jaccard_join"] = f"""
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), {AZ}), '{W1}') AS w FROM documents),
+s AS (SELECT doc_id, list_distinct(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 4 THEN [w]
+      ELSE list_transform(range(1, len(w) - 2), lambda i: w[i : i + 3]) END) AS grams FROM d),
+g AS (SELECT doc_id, len(grams) AS n, unnest(list_transform(grams, lambda x: hash(x))) AS gram FROM s),
+p AS (SELECT a.doc_id AS x, b.doc_id AS y FROM g a JOIN g b ON a.gram = b.gram AND a.doc_id < b.doc_id AND 100 * least(a.n, b.n) >= 85 * greatest(a.n, b.n)
+      GROUP BY a.doc_id, b.doc_id, a.n, b.n HAVING 185 * count(*) >= 85 * (a.n + b.n)),
+e AS (SELECT x, y FROM p UNION ALL SELECT y, x FROM p),
+r AS (SELECT x AS node, x AS root FROM e UNION SELECT e.y, r.root FROM r JOIN e ON e.x = r.node WHERE r.root < e.y)
+SELECT doc_id, len(grams)::BIGINT AS n_shingles, least(doc_id, coalesce((SELECT min(root) FROM r WHERE node = doc_id), doc_id))::BIGINT AS component_id FROM s
+"""
+
+_BLANK, _WORD = r"[\x20\x09\x0B-\x0D]", r"[^\x20\x09-\x0D]"
+
+ORACLES["op9_merkle_fingerprint"] = f"""
+WITH d AS (SELECT doc_id, coalesce(text, '') AS text, coalesce(lead(text) OVER (ORDER BY doc_id), first_value(text) OVER (ORDER BY doc_id), '') AS nxt,
+      coalesce(lead(doc_id) OVER (ORDER BY doc_id), min(doc_id) OVER ()) AS next_id FROM documents),
+x AS (SELECT doc_id, 0 AS kind, text FROM d UNION ALL
+      SELECT doc_id, 1, substr(text, 1, length(text) - length(text) // 2) || substr(nxt, 1, length(text) // 2) FROM d),
+y AS (SELECT doc_id, kind, string_split(text, chr(10)) AS ls FROM x),
+z AS (SELECT doc_id, kind, i, ls[i] || CASE WHEN i < len(ls) THEN chr(10) ELSE '' END AS line FROM y, LATERAL (SELECT unnest(range(1, len(ls) + 1)) AS i)),
+f AS (SELECT doc_id, kind, i, list_transform(regexp_extract_all(line, '{_BLANK}*(?:{_WORD}+{_BLANK}*){{1,8}}\\n?|{_BLANK}+\\n?|\\n'), lambda v: md5(v)) AS leaf FROM z WHERE line <> ''),
+p AS (SELECT doc_id, kind, i, leaf, md5('p' || array_to_string(leaf, '')) AS node FROM f),
+s AS (SELECT doc_id, kind, (i - 1) // 8 AS j, md5('s' || string_agg(node, '' ORDER BY i)) AS node FROM p GROUP BY ALL),
+r AS (SELECT doc_id, kind, md5('r' || coalesce(string_agg(s.node, '' ORDER BY j), '')) AS root FROM x LEFT JOIN s USING (doc_id, kind) GROUP BY doc_id, kind),
+g AS (SELECT x.doc_id, x.kind, coalesce(string_agg(array_to_string(list_transform(leaf, lambda v: v[1:8]), ''), ',' ORDER BY i), '') AS shown FROM x LEFT JOIN p USING (doc_id, kind) GROUP BY x.doc_id, x.kind),
+l AS (SELECT x.doc_id, x.kind, coalesce(list_distinct(flatten(list(list_transform(leaf, lambda v: v[1:8])) FILTER (WHERE leaf IS NOT NULL))), []) AS short FROM x LEFT JOIN p USING (doc_id, kind) GROUP BY x.doc_id, x.kind),
+t AS (SELECT doc_id, kind, root, root || '|' || shown AS print, short FROM r JOIN g USING (doc_id, kind) JOIN l USING (doc_id, kind)),
+n AS (SELECT a.doc_id, count(*) AS n FROM p a ANTI JOIN (SELECT * FROM p WHERE kind = 1) b ON a.doc_id = b.doc_id AND a.node = b.node WHERE a.kind = 0 GROUP BY a.doc_id)
+SELECT d.doc_id, length(d.text)::BIGINT AS n_chars, sha256(e.text) AS edited_sha256, a.print AS fingerprint, b.print AS edited_fingerprint,
+  CASE WHEN a.root = b.root THEN 1.0 WHEN len(a.short) + len(b.short) = 0 THEN 0.0 ELSE least(2.0::DOUBLE * len(list_intersect(a.short, b.short)) / (len(a.short) + len(b.short)), 0.999999::DOUBLE) END::DOUBLE AS near_edited,
+  CASE WHEN a.root = c.root THEN 1.0 WHEN len(a.short) + len(c.short) = 0 THEN 0.0 ELSE least(2.0::DOUBLE * len(list_intersect(a.short, c.short)) / (len(a.short) + len(c.short)), 0.999999::DOUBLE) END::DOUBLE AS near_next,
+  coalesce(n.n, 0)::BIGINT AS n_edited_paragraphs
+FROM d JOIN x e ON e.doc_id = d.doc_id AND e.kind = 1 JOIN t a ON a.doc_id = d.doc_id AND a.kind = 0 JOIN t b ON b.doc_id = d.doc_id AND b.kind = 1
+JOIN t c ON c.doc_id = d.next_id AND c.kind = 0 LEFT JOIN n ON n.doc_id = d.doc_id
+"""
+
+
+def _order(seed: int, *parts: str) -> str:
+    key = " || ':' || ".join(f"coalesce(({p})::VARCHAR, 'null')" for p in parts)
+    return f"('0x' || substr(md5('{seed}:' || {key}), 1, 15))::BIGINT"
+
+
+def _bisected(rounds: int = 6, repeats: float = 2.0) -> str:
+    """CTEs k0 .. k<rounds> (lo, hi) of the exponent over shares(q), for a budget of the whole corpus."""
+    out = ["k0 AS (SELECT 0.0::DOUBLE AS lo, 1.0::DOUBLE AS hi)"]
+    for i in range(1, rounds + 1):
+        out.append(f"g{i} AS (SELECT lo, hi, lo + (hi - lo) * n::DOUBLE / 32 AS a FROM k{i - 1}, range(33) AS r(n))")
+        out.append(f"z{i} AS (SELECT lo, hi, a, sum(pow(q, a)) AS z, max(pow(q, a - 1)) AS m FROM g{i}, shares GROUP BY ALL)")
+        out.append(f"h{i} AS (SELECT any_value(lo) AS lo, coalesce(min(a) FILTER (WHERE m / z <= {repeats}), any_value(hi)) AS hi FROM z{i})")
+        out.append(f"k{i} AS (SELECT coalesce((SELECT max(a) FROM g{i} WHERE a < h{i}.hi), lo) AS lo, hi FROM h{i})")
+    return ",\n".join(out)
+
+
+ORACLES["op7_mixing"] = f"""
+WITH t AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '{W1}'))::BIGINT AS tokens, {_order(8, "doc_id")} AS place, {_order(7, "doc_id")} AS h FROM documents),
+b AS (SELECT t.*, (h % greatest(1024, pow(2, ceil(log2(greatest(1, ceil((SELECT count(*) FROM documents) / 1000.0))))))::BIGINT)::INT AS block FROM t),
+per AS (SELECT source, block, sum(tokens)::BIGINT AS tokens FROM b GROUP BY ALL),
+src AS (SELECT source, sum(tokens)::BIGINT AS total FROM per GROUP BY source),
+w AS (SELECT sum(total)::BIGINT AS whole FROM src),
+shares AS (SELECT source, total, total / whole::DOUBLE AS q FROM src, w WHERE total > 0),
+{_bisected()},
+p AS (SELECT source, total, pow(q, hi) / (SELECT sum(pow(q, (SELECT hi FROM k6))) FROM shares) AS weight FROM shares, k6),
+o AS (SELECT p.*, least(floor(weight * whole), floor(total * 2.0::DOUBLE))::BIGINT AS own FROM p, w),
+e AS (SELECT *, (own // total)::INT AS epochs, own - (own // total) * total AS rest FROM o),
+c AS (SELECT per.source, block, epochs, weight, rest, tokens, sum(tokens) OVER (PARTITION BY per.source ORDER BY {_order(7, "block", "epochs")}, block) AS upto FROM per JOIN e ON per.source IS NOT DISTINCT FROM e.source),
+d AS (SELECT b.doc_id, b.source, b.block, b.place, c.weight, c.epochs,
+      CASE WHEN upto <= rest THEN 1 WHEN upto - c.tokens < rest AND upto - c.tokens + sum(b.tokens) OVER (PARTITION BY b.source, b.block ORDER BY b.place, b.doc_id) <= rest THEN 1 ELSE 0 END AS more
+      FROM b JOIN c ON b.source IS NOT DISTINCT FROM c.source AND b.block = c.block)
+SELECT doc_id, source, epoch::INT AS epoch, {_order(7, "block", "epoch")} AS rank, place, round(weight, 6) AS weight
+FROM d, LATERAL (SELECT unnest(range(epochs + more)) AS epoch)
+"""

@@ -168,6 +168,18 @@ def test_mixing(spark):
     assert mixing.mix(docs, max_repeats=1.0).groupBy("doc_id").count().agg(F.max("count")).first()[0] == 1
 
 
+def test_mixing_holds_its_limit(spark):
+    """A budget beyond the limit is cut; repeated rows and a null id count like others; places order whole sources."""
+    rows = [(i, f"s{i % 3 and 1}", "w " * (1 + i % 7)) for i in range(200)] + [(7, "s1", "w w"), (7, "s1", "w w"), (None, None, "w")]
+    docs = spark.createDataFrame(rows, "doc_id long, source string, text string").withColumn("place", F.lit(1)).withColumn("block", F.lit(2))
+    out = mixing.mix(docs, budget=10**9, max_repeats=2.0).toPandas()
+    uses = collections.Counter(out.doc_id.map(lambda x: None if x != x else int(x)))
+    assert all(uses[i] == (6 if i == 7 else 2) for i in range(200)) and len(out) == 2 * len(rows)
+    assert mixing.mix(docs, entropy=0.0).count() == len(rows)
+    first = out[(out.source == "s1") & (out.epoch == 0)].drop_duplicates("doc_id")
+    assert first[["rank", "place"]].drop_duplicates().shape[0] == len(first)
+
+
 def test_decontamination(spark):
     rng = random.Random(7)
     vocab = [f"w{i}" for i in range(40)]
@@ -204,9 +216,13 @@ def test_merkle(spark):
         assert (got[i].near_edited == 1.0) == (t == edited) and (got[i].near_next == 1.0) == (t == n)
         same[t].add(got[i].fingerprint)
     assert all(len(v) == 1 for v in same.values()) and len(set().union(*same.values())) == len(same)
-    a, b = "p1 x\np2 y\np3 z\n", "p1 x\nchanged\np3 z\n"
-    d = spark.createDataFrame([(a, b)], "a string, b string").select(merkle.differing(merkle.tree(F.col("a")), merkle.tree(F.col("b"))).alias("d")).first().d
-    assert list(d) == [1] and merkle.fingerprint_pairs(spark.createDataFrame([], DOCS)).isEmpty()
+    lines = [f"p{i} x" for i in range(40)]
+    cases = [(lines, lines[:1] + ["changed"] + lines[2:], [1]), (lines, ["put in"] + lines, []), (["put in"] + lines, lines, [0]), (lines, lines, []), ([], lines, []), (lines[:9], lines[:3], list(range(3, 9)))]
+    d = spark.createDataFrame([("\n".join(a) + "\n" * bool(a), "\n".join(b) + "\n" * bool(b)) for a, b, _ in cases], "a string, b string").coalesce(1)
+    d = merkle.with_tree(merkle.with_tree(d, "a", "a_"), "b", "b_")
+    got = d.select(merkle.differing({x: F.col("a_" + x) for x in "psr"}, {x: F.col("b_" + x) for x in "psr"}).alias("d")).collect()
+    assert [list(r.d) for r in got] == [c for *_, c in cases]
+    assert merkle.fingerprint_pairs(spark.createDataFrame([], DOCS)).isEmpty()
 
 
 def luhn(x):
@@ -276,3 +292,21 @@ def test_links_inside_a_large_block(spark):
             root[max(a, b)] = min(a, b)
     got = jaccard_join.jaccard_classes(frame(spark, rows), short=3, frequent=3, block=8).collect()
     assert {r.doc_id: r.component_id for r in got} == {i: top(i) for i in range(len(rows))}
+
+
+def test_merkle_of_odd_ids(spark):
+    """Outlying, extreme, repeated and missing ids: each document still meets the next one."""
+    ids = [*range(0, 600), 1 << 62, (1 << 63) - 1, -(1 << 63)]
+    docs = spark.createDataFrame([(i, f"text {i} of many") for i in ids], DOCS)
+    edges = merkle.ranged(docs)
+    per = {r.b: r.n for r in edges.filter("not ghost").groupBy("b").agg(F.count("*").alias("n")).collect()}
+    assert len(per) >= 4 and max(per.values()) <= 128
+    got = {r.doc_id: r.edited_sha256 for r in merkle.fingerprint_pairs(docs).collect()}
+    ids.sort()
+    for i, j in zip(ids, ids[1:] + ids[:1], strict=True):
+        a, b = f"text {i} of many", f"text {j} of many"
+        h = len(a) // 2
+        assert got[i] == hashlib.sha256((a[: len(a) - h] + b[:h]).encode()).hexdigest()
+    odd = spark.createDataFrame([(None, "a b"), (None, None), (4, "same"), (4, "same"), (4, "other")], DOCS)
+    assert len(merkle.fingerprint_pairs(odd).collect()) == 5
+    assert merkle.fingerprint_pairs(odd.filter("doc_id is null")).count() == 2
