@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tally.llm.common import stored
-from tally.llm.decontaminate import contamination
+from tally.llm.decontaminate import contaminated_spans
 from tally.llm.jaccard_join import jaccard_classes
 from tally.llm.line_dedup import dedup_lines
 from tally.llm.mixing import mix
@@ -43,8 +43,10 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop documents that hold ten consecutive words of a benchmark item."""
     items = spark.read.parquet(f"{sf_dir}/benchmark.parquet").select("item_id", "text")
-    hit = stored(contamination(docs.select("doc_id", "text"), items).filter("n_hit > 0").select("row_hash").distinct(), "pipeline-contaminated")
-    return docs.select(COLUMNS).withColumn("row_hash", F.xxhash64("doc_id", "text")).join(hit, "row_hash", "left_anti").select(COLUMNS)
+    hit = contaminated_spans(docs.select("doc_id", "text"), items).select(F.col("doc_id").alias("hit_id"), F.col("row_hash").alias("hit_hash")).distinct()
+    hit = stored(hit, "pipeline-contaminated")
+    rows = docs.select(COLUMNS).withColumn("row_hash", F.xxhash64("doc_id", "text"))
+    return rows.join(hit, F.col("hit_id").eqNullSafe(F.col("doc_id")) & (F.col("hit_hash") == F.col("row_hash")), "left_anti").select(COLUMNS)
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
