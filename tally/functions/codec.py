@@ -8,6 +8,7 @@ Fixed values of the encoding, for remainder x and count C:
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -15,6 +16,13 @@ from pyspark.sql import functions as F
 LIMIT = 1 << 62
 
 
+def mixed(x: np.ndarray) -> np.ndarray:
+    """A 64-bit finaliser over an array (the constants are the usual published ones)."""
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
 def powers(base: int) -> list[int]:
     out = [1]
     while out[-1] * base < LIMIT:
@@ -117,6 +125,89 @@ def decode(values: list[int], r: int) -> list[tuple[int, int]]:
     return out
 
 
+def np_encode(x: np.ndarray, c: np.ndarray, r: int) -> tuple[np.ndarray, np.ndarray]:
+    """Slots of all remainders x with counts c side by side, and how many each takes; digit by digit over all at once."""
+    x, c = x.astype(np.int64), c.astype(np.int64)
+    some = x > 0
+    base, tail = np.where(some, (1 << r) - 2, (1 << r) - 1), np.where(some, 1, 2)
+    big = c >= np.where(some, 3, 4)
+    v = np.where(big, c - np.where(some, 3, 4), 0)
+    n, top = np.ones(len(x), np.int64), v.copy()
+    while (more := top >= base).any():
+        n += more
+        top = np.where(more, top // base, top)
+    symbol = lambda d, i: d + 1 + (some[i] & (d + 1 >= x[i]))
+    lead = big & some & (symbol(top, slice(None)) >= x)
+    width = np.where(big, n + lead + 1 + tail, c)
+    end = np.cumsum(width)
+    out = np.zeros(end[-1] if len(end) else 0, np.int64)
+    out[end - width] = x
+    double = np.flatnonzero(some & (c >= 2))
+    out[end[double] - 1] = x[double]
+    live, at = np.flatnonzero(big), 0
+    v = v[live]
+    while len(live):
+        out[end[live] - 1 - tail[live] - at] = symbol(v % base[live], live)
+        v, at = v // base[live], at + 1
+        stay = at < n[live]
+        live, v = live[stay], v[stay]
+    return out, width
+
+
+def np_decode(v: np.ndarray, first: np.ndarray, last: np.ndarray, r: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(run, remainder, count) of all runs v[first..last], in order; one step decodes an entry of every run."""
+    at, base = first.astype(np.int64), (1 << r) - 2
+    out = []
+    # a leading zero: the double zero that closes its counter decides
+    zero = np.flatnonzero(v[at] == 0) if len(at) else np.zeros(0, np.int64)
+    if len(zero):
+        pair, j, look = np.zeros(len(zero), np.int64), 1, np.arange(len(zero))
+        while len(look):
+            look = look[at[zero[look]] + j < last[zero[look]]]
+            p = at[zero[look]] + j
+            hit = (v[p] == 0) & (v[p + 1] == 0)
+            pair[look[hit]] = j
+            look, j = look[~hit], j + 1
+        start = at[zero]
+        second = v[np.minimum(start + 1, len(v) - 1)] == 0
+        count = np.where(pair == 1, 3, np.where((start < last[zero]) & second, 2, 1))
+        value, digit = np.zeros(len(zero), np.int64), 1
+        while len(inner := np.flatnonzero(pair > max(digit, 1))):
+            value[inner] = value[inner] * (base + 1) + v[start[inner] + digit] - 1
+            digit += 1
+        count = np.where(pair > 1, value + 4, count)
+        out.append((zero, np.zeros(len(zero), np.int64), count))
+        at = at.copy()
+        at[zero] += np.where(pair > 0, pair + 2, count)
+    live = np.flatnonzero(at <= last)
+    while len(live):
+        i = at[live]
+        x, more = v[i], i < last[live]
+        y = v[np.minimum(i + 1, len(v) - 1)]
+        count = np.where(more & (y == x), 2, 1)
+        step = count.copy()
+        open_ = np.flatnonzero(more & (y < x))
+        if len(open_):
+            j, value, todo = i[open_] + 1, np.zeros(len(open_), np.int64), np.arange(len(open_))
+            begin = j.copy()
+            while len(todo):
+                w = v[j[todo]]
+                todo, w = todo[w != x[open_[todo]]], w[w != x[open_[todo]]]
+                digit = (w != 0) | (j[todo] != begin[todo])
+                d = todo[digit]
+                value[d] = value[d] * base + w[digit] - np.where(w[digit] < x[open_[d]], 1, 2)
+                j[todo] += 1
+            count[open_], step[open_] = value + 3, j - i[open_] + 1
+        out.append((live, x, count))
+        at[live] += step
+        live = live[at[live] <= last[live]]
+    if not out:
+        return (np.zeros(0, np.int64),) * 3
+    run, rem, cnt = (np.concatenate(c) for c in zip(*out, strict=True))
+    by = np.lexsort((rem, run))
+    return run[by], rem[by], cnt[by]
+
+
 def decode_run(r: int):
     """A vectorised UDF: array<bigint> -> array<struct<rem, cnt>>."""
 

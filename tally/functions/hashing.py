@@ -7,9 +7,9 @@ from pyspark.sql import functions as F
 
 
 def canonical(*cols: Column | str) -> Column:
-    """The string that stands for a key; null if any part is null."""
+    """The string that stands for a key; null if any part is null. Parts carry their length, so no two keys share one."""
     cs = [F.col(c) if isinstance(c, str) else c for c in cols]
-    one = cs[0].cast("string") if len(cs) == 1 else F.concat_ws("|", *(c.cast("string") for c in cs))
+    one = cs[0].cast("string") if len(cs) == 1 else F.concat_ws("|", *(F.concat(F.length(c.cast("string")).cast("string"), F.lit(":"), c.cast("string")) for c in cs))
     for c in cs if len(cs) > 1 else ():
         one = F.when(c.isNotNull(), one)
     return one
@@ -43,7 +43,10 @@ def remainder(fp: Column, r: int) -> Column:
     return fp.bitwiseAND(F.lit((1 << r) - 1))
 
 
-def positions(key: Column, k: int, m: int) -> Column:
-    """k cell numbers below m by double hashing."""
-    h1, h2 = hex_bits(key), hex_bits(key, 16)
-    return F.array(*((h1 % m + F.lit(i) * (h2 % m)) % m for i in range(k)))
+def positions(key: Column, k: int, m: int, flavour: str = "md5_60") -> Column:
+    """k cell numbers below m by double hashing. xx64 stays in generated code, md5_60 is portable."""
+    if flavour == "xx64":
+        h1, h2 = F.pmod(F.xxhash64(key), F.lit(m)), F.pmod(F.xxhash64(key, F.lit(1)), F.lit(m))
+    else:
+        h1, h2 = hex_bits(key) % m, hex_bits(key, 16) % m
+    return F.array(*((h1 + F.lit(i) * h2) % m for i in range(k)))

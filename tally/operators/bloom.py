@@ -9,6 +9,8 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -56,6 +58,61 @@ class Bloom:
         return self.cells.count() / self.spec.m
 
 
+class BloomBits:
+    """A plain filter as bits: slices (slice, bits) of SLICE cells, of at most LIMIT bytes in all.
+
+    Tasks set bits of their own and slices are or-ed after one exchange; all bits then go to every executor,
+    which LIMIT bounds. A larger filter keeps its cells as rows (``Bloom``), or is cut by key first.
+    """
+
+    SLICE, LIMIT = 1 << 18, 64 << 20
+
+    def __init__(self, bits: DataFrame, spec: BloomSpec, flavour: str = "xx64"):
+        self.bits, self.spec, self.flavour = bits, spec, flavour
+
+    @classmethod
+    def build(cls, df: DataFrame, key: str, spec: BloomSpec, flavour: str = "xx64") -> BloomBits:
+        if spec.m > 8 * cls.LIMIT:
+            raise ValueError("more cells than fit a broadcast: use Bloom")
+        size = cls.SLICE
+
+        def local(batches):
+            own = np.zeros(-(-spec.m // size) * size // 8, np.uint8)
+            for b in batches:
+                at = b.column(0).flatten().to_numpy()
+                np.bitwise_or.at(own, at >> 3, (1 << (at & 7)).astype(np.uint8))
+            parts = own.reshape(-1, size // 8)
+            used = np.flatnonzero(parts.any(axis=1))
+            yield pa.RecordBatch.from_pydict({"slice": pa.array(used, pa.int32()), "bits": pa.array([parts[i].tobytes() for i in used], pa.binary())})
+
+        def joined(table):
+            bits = np.bitwise_or.reduce([np.frombuffer(x, np.uint8) for x in table.column("bits").to_pylist()])
+            return pa.table({"slice": table.column("slice").slice(0, 1), "bits": pa.array([bits.tobytes()], pa.binary())})
+
+        at = df.filter(F.col(key).isNotNull()).select(positions(canonical(key), spec.k, spec.m, flavour))
+        kind = "slice int, bits binary"
+        return cls(at.mapInArrow(local, kind).groupBy("slice").applyInArrow(joined, kind), spec, flavour)
+
+    def may_contain(self, probes: DataFrame, key: str) -> DataFrame:
+        """probes with found; a null key is not found."""
+        t, size = self.bits.toArrow(), self.SLICE
+        bits = np.zeros(-(-self.spec.m // size) * size // 8, np.uint8)
+        for i, b in zip(t.column("slice").to_pylist(), t.column("bits").to_pylist(), strict=True):
+            bits[i * size // 8 : (i + 1) * size // 8] = np.frombuffer(b, np.uint8)
+        sent, k = probes.sparkSession.sparkContext.broadcast(bits), self.spec.k
+        schema = probes.select("*").schema.add("found", "boolean")
+
+        def test(batches):
+            held = sent.value
+            for b in batches:
+                at = b.column(b.num_columns - 1).flatten().to_numpy().reshape(-1, k)
+                ok = (held[at >> 3] >> (at & 7).astype(np.uint8) & 1).all(axis=1)
+                yield pa.RecordBatch.from_arrays([*b.columns[:-2], pa.array(ok & b.column(b.num_columns - 2).to_numpy(zero_copy_only=False))], names=schema.names)
+
+        some = F.coalesce(canonical(key), F.lit(""))
+        return probes.select("*", F.col(key).isNotNull(), positions(some, k, self.spec.m, self.flavour)).mapInArrow(test, schema)
+
+
 class CountingBloom(Bloom):
     """Cells count, up to 2^counter_bits - 1, where they stick: neither rising nor, ever after, falling."""
 
@@ -150,7 +207,7 @@ class EpochBloom:
 
 
 def buffered_pages(df: DataFrame, key: str, spec: BloomSpec, page_bits: int = 32_768, buffer: int = 1_000) -> DataFrame:
-    """(flush, pages): distinct pages written when a buffer of so many items is emptied into a filter on flash."""
+    """(part, flush, pages): distinct pages written when a buffer of so many items is emptied into a filter on flash."""
     h = F.xxhash64(canonical(key))
     rows = df.select(F.col(key), F.call_function("div", F.row_number().over(Window.partitionBy(F.pmod(h, F.lit(8))).orderBy(key)) - 1, F.lit(buffer)).alias("flush"), F.pmod(h, F.lit(8)).alias("part"))
     at = rows.select("part", "flush", F.explode(positions(canonical(key), spec.k, spec.m)).alias("pos"))

@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tally.functions.codec import count_slots
-from tally.functions.hashing import fingerprint
+from tally.functions.hashing import canonical, fingerprint
 from tally.operators import layout
 from tally.plans.spec import DEFAULT_LOAD, FilterSpec, next_pow2, spec_for
 
@@ -39,7 +39,7 @@ class TallyFilter:
     def build(cls, df: DataFrame, key: Key, spec: FilterSpec | None = None, weight: str | None = None) -> TallyFilter:
         """Count fingerprints: partial sums where the rows are, then one exchange of distinct fingerprints."""
         if spec is None:
-            spec = spec_for(df.select(F.approx_count_distinct(F.concat_ws("|", *cols(key)))).first()[0] * 2)
+            spec = spec_for(df.select(F.approx_count_distinct(canonical(*cols(key)))).first()[0] * 2)
         if spec.counters != cls.counters:
             spec = FilterSpec(**{k: v for k, v in spec.record().items() if k != "r"} | {"counters": cls.counters})
         one = df.select(cls.fp(key, spec).alias("fp"), (F.col(weight).cast("bigint") if weight else F.lit(1).cast("bigint")).alias("cnt"))
@@ -146,7 +146,7 @@ class TallyFilter:
         return layout.slots(self.logical, self.spec)
 
     def blocks(self) -> DataFrame:
-        return layout.pack_blocks(self.slots(), self.spec)
+        return layout.pack(self.logical, self.spec)
 
     def slots_used(self) -> int:
         return int(layout.with_widths(self.logical, self.spec).agg(F.sum("w")).first()[0] or 0)

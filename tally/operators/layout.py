@@ -6,13 +6,16 @@ Runs sorted by quotient with widths w have S = widths before; run b starts at S_
 
 from __future__ import annotations
 
+import functools
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tally.functions.bits import np_rank, np_select
-from tally.functions.codec import count_slots, decode, encode_count
+from tally.functions.codec import count_slots, encode_count, np_decode, np_encode
 from tally.plans.spec import FilterSpec
 
 BLOCK = 64
@@ -83,7 +86,7 @@ def unpack_bits(data: bytes, r: int) -> np.ndarray:
 
 
 def pack_blocks(slot_rows: DataFrame, spec: FilterSpec) -> DataFrame:
-    """The slot array as blocks of 64 slots: an offset, two bit words, and bit-packed values. One shard a group."""
+    """The slot array as blocks of 64 slots: an offset, two bit words, and bit-packed values. The form by windows; ``pack`` does without slots as rows."""
     r = spec.r
 
     def pack(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -148,50 +151,97 @@ class PackedShard:
         slot = at * BLOCK + np_select(self.end[at], t - np.where(at > 0, self.end_upto[np.maximum(at - 1, 0)], 0))
         return np.where(more > 0, np.maximum(slot - i, 0), np.maximum(seen - i, 0))
 
-    def runs(self) -> dict[int, tuple[int, int]]:
-        """quotient -> (first slot, last slot) of all runs."""
+    def runs(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(quotients, first slots, last slots) of all runs."""
         bits = lambda w: np.flatnonzero(np.unpackbits(w.view(np.uint8), bitorder="little"))
         quots, ends = bits(self.occ), bits(self.end)
-        starts = np.maximum(quots, np.concatenate(([0], ends[:-1] + 1)))
-        return {int(q): (int(a), int(b)) for q, a, b in zip(quots, starts, ends, strict=True)}
+        return quots, np.maximum(quots, np.concatenate(([0], ends[:-1] + 1))), ends
+
+    def entries(self, first: np.ndarray, last: np.ndarray, counters: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(run, remainder, count) of the given runs."""
+        if counters:
+            return np_decode(self.values, first, last, self.r)
+        size = last - first + 1
+        run = np.repeat(np.arange(len(first)), size)
+        at = np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size) + np.repeat(first, size)
+        key, n = np.unique(run << self.r | self.values[at], return_counts=True)
+        return key >> self.r, key & ((1 << self.r) - 1), n
 
     def counts(self, quot: np.ndarray, rem: np.ndarray, counters: bool) -> np.ndarray:
+        """Home bits reject; rank and select give the run of each other probe; only those runs are decoded."""
         out = np.zeros(len(quot), np.int64)
         hit = np.flatnonzero(self.occupied(quot))
         if not len(hit):
             return out
-        end = self.run_end(quot[hit])
-        start = np.maximum(quot[hit], np.where(quot[hit] > 0, self.run_end(quot[hit] - 1) + 1, 0))
-        held: dict[tuple[int, int], dict[int, int]] = {}
-        for i, a, b in zip(hit.tolist(), start.tolist(), end.tolist(), strict=True):
-            run = held.get((a, b))
-            if run is None:
-                v = self.values[a : b + 1].tolist()
-                run = dict(decode(v, self.r)) if counters else {x: v.count(x) for x in v}
-                held[a, b] = run
-            out[i] = run.get(int(rem[i]), 0)
+        end, which = np.unique(self.run_end(quot[hit]), return_inverse=True)
+        q = np.zeros(len(end), np.int64)
+        q[which] = quot[hit]
+        start = np.maximum(q, np.where(q > 0, self.run_end(q - 1) + 1, 0))
+        run, x, c = self.entries(start, end, counters)
+        key, ask = run << self.r | x, which << self.r | rem[hit]
+        at = np.minimum(np.searchsorted(key, ask), len(key) - 1)
+        out[hit] = np.where(key[at] == ask, c[at], 0)
         return out
 
-    def enumerate(self, counters: bool) -> list[tuple[int, int, int]]:
+    def enumerate(self, counters: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(quotient, remainder, count) in sorted order."""
-        out = []
-        for q, (a, b) in self.runs().items():
-            v = self.values[a : b + 1].tolist()
-            pairs = decode(v, self.r) if counters else sorted({x: v.count(x) for x in v}.items())
-            out += [(q, x, c) for x, c in pairs]
-        return out
+        quots, first, last = self.runs()
+        run, x, c = self.entries(first, last, counters)
+        return quots[run], x, c
+
+
+def packed(shard: int, quot: np.ndarray, rem: np.ndarray, cnt: np.ndarray, r: int, counters: bool) -> pa.Table:
+    """The blocks (BLOCKS) of one shard from its fingerprints, sorted by quotient and remainder."""
+    if counters:
+        values, width = np_encode(rem, cnt, r)
+    else:
+        values, width = np.repeat(rem, cnt), cnt
+    quots, at = np.unique(quot, return_index=True)
+    run = np.add.reduceat(width, at) if len(at) else np.zeros(0, np.int64)
+    before = np.cumsum(run) - run
+    start = before + np.maximum.accumulate(quots - before) if len(at) else before
+    end = start + run - 1
+    n = int(max(end[-1], quots[-1])) // BLOCK + 1 if len(at) else 0
+    slot, occ, ends = np.zeros(n * BLOCK, np.int64), np.zeros(n * BLOCK, bool), np.zeros(n * BLOCK, bool)
+    slot[np.repeat(start - before, run) + np.arange(run.sum())] = values
+    occ[quots], ends[end] = True, True
+    mark = np.arange(n) * BLOCK
+    k = np.searchsorted(quots, mark, "right") - 1
+    off = np.where(k >= 0, np.maximum(end[np.maximum(k, 0)] - mark, 0), 0) if n else mark
+    words = lambda b: np.packbits(b.reshape(-1, BLOCK), axis=1, bitorder="little").view("<i8").ravel()
+    remainders: list[bytes] = []
+    for part in range(0, n, 4096):
+        v = slot.reshape(-1, BLOCK)[part : part + 4096].astype(np.uint64)
+        bits = (v[:, :, None] >> np.arange(r, dtype=np.uint64) & np.uint64(1)).astype(np.uint8)
+        remainders += [x.tobytes() for x in np.packbits(bits.reshape(len(v), -1), axis=1, bitorder="little")]
+    return pa.table({"shard": pa.array(np.full(n, shard, np.int32)), "block": pa.array(np.arange(n)), "offset": pa.array(off.astype(np.int32)), "occupieds": pa.array(words(occ)), "runends": pa.array(words(ends)), "remainders": pa.array(remainders, pa.binary())})
+
+
+def shard_of(table: pa.Table, r: int) -> PackedShard:
+    return PackedShard(table.to_pandas(), r)
+
+
+def pack(logical: DataFrame, spec: FilterSpec) -> DataFrame:
+    """The blocks of a logical filter (fp, cnt): one exchange of fingerprints; a shard is one Arrow group of SHARD_SLOTS or so."""
+    r, counters = spec.r, spec.counters
+
+    def one(table: pa.Table) -> pa.Table:
+        quot, rem, cnt = (table.column(c).to_numpy() for c in ("quot", "rem", "cnt"))
+        by = np.lexsort((rem, quot))
+        return packed(table.column("shard")[0].as_py(), quot[by], rem[by], cnt[by], r, counters)
+
+    return split(logical, spec).select("shard", "quot", "rem", "cnt").groupBy("shard").applyInArrow(one, BLOCKS)
 
 
 def unpack_blocks(blocks: DataFrame, spec: FilterSpec) -> DataFrame:
     """The logical filter (fp, cnt) that packed blocks hold."""
     low, r, counters = spec.q - spec.shard_bits, spec.r, spec.counters
 
-    def unpack(pdf: pd.DataFrame) -> pd.DataFrame:
-        shard = int(pdf.shard.iloc[0])
-        got = PackedShard(pdf, r).enumerate(counters)
-        return pd.DataFrame({"fp": [((shard << low | q) << r) | x for q, x, _ in got], "cnt": [c for *_, c in got]}, dtype="int64")
+    def unpack(table: pa.Table) -> pa.Table:
+        q, x, c = shard_of(table, r).enumerate(counters)
+        return pa.table({"fp": pa.array((table.column("shard")[0].as_py() << low | q) << r | x), "cnt": pa.array(c)})
 
-    return blocks.groupBy("shard").applyInPandas(unpack, "fp bigint, cnt bigint")
+    return blocks.groupBy("shard").applyInArrow(unpack, "fp bigint, cnt bigint")
 
 
 def packed_counts(blocks: DataFrame, probes: DataFrame, spec: FilterSpec) -> DataFrame:
@@ -199,9 +249,54 @@ def packed_counts(blocks: DataFrame, probes: DataFrame, spec: FilterSpec) -> Dat
     r, counters = spec.r, spec.counters
     p = split(probes.select("fp").filter("fp is not null").distinct(), spec)
 
-    def look(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        est = np.zeros(len(right), np.int64) if left.empty or right.empty else PackedShard(left, r).counts(right.quot.to_numpy(), right.rem.to_numpy(), counters)
-        return pd.DataFrame({"fp": right.fp.to_numpy(), "est": est})
+    def look(left: pa.Table, right: pa.Table) -> pa.Table:
+        quot, rem = (right.column(c).to_numpy() for c in ("quot", "rem"))
+        est = shard_of(left, r).counts(quot, rem, counters) if left.num_rows and right.num_rows else np.zeros(right.num_rows, np.int64)
+        return pa.table({"fp": right.column("fp"), "est": pa.array(est)})
 
-    got = blocks.groupBy("shard").cogroup(p.groupBy("shard")).applyInPandas(look, "fp bigint, est bigint")
+    got = blocks.groupBy("shard").cogroup(p.select("shard", "quot", "rem", "fp").groupBy("shard")).applyInArrow(look, "fp bigint, est bigint")
     return probes.join(got, "fp", "left")
+
+
+def merge_blocks(parts: list[DataFrame], spec: FilterSpec) -> DataFrame:
+    """Blocks of K filters of one shape as those of their sum, shard by shard."""
+    r, counters = spec.r, spec.counters
+    every = functools.reduce(DataFrame.unionByName, [b.withColumn("source", F.lit(i)) for i, b in enumerate(parts)])
+
+    def one(table: pa.Table) -> pa.Table:
+        source = table.column("source").to_numpy()
+        got = [shard_of(table.filter(pa.array(source == i)), r).enumerate(counters) for i in np.unique(source)]
+        q, x, c = (np.concatenate(v) for v in zip(*got, strict=True))
+        key, at = np.unique(q << r | x, return_inverse=True)
+        c = np.bincount(at, c, len(key)).astype(np.int64) if c.sum() < 1 << 52 else summed(at, c, len(key))
+        return packed(table.column("shard")[0].as_py(), key >> r, key & ((1 << r) - 1), c, r, counters)
+
+    return every.groupBy("shard").applyInArrow(one, BLOCKS)
+
+
+def summed(at: np.ndarray, c: np.ndarray, n: int) -> np.ndarray:
+    """Exact sums of counts that doubles could not hold."""
+    out = np.zeros(n, np.int64)
+    np.add.at(out, at, c)
+    return out
+
+
+def delete_from_blocks(blocks: DataFrame, gone: DataFrame, spec: FilterSpec) -> DataFrame:
+    """blocks less the counts of a logical filter gone (fp, cnt); counts never fall below nothing."""
+    r, counters = spec.r, spec.counters
+
+    def one(left: pa.Table, right: pa.Table) -> pa.Table:
+        if not left.num_rows:
+            return packed(0, *(np.zeros(0, np.int64),) * 3, r, counters)
+        q, x, c = shard_of(left, r).enumerate(counters)
+        key = q << r | x
+        ask, d = right.column("quot").to_numpy() << r | right.column("rem").to_numpy(), right.column("cnt").to_numpy()
+        at = np.minimum(np.searchsorted(key, ask), len(key) - 1)
+        hit = key[at] == ask
+        c = c.copy()
+        c[at[hit]] -= d[hit]
+        keep = c > 0
+        return packed(left.column("shard")[0].as_py(), q[keep], x[keep], c[keep], r, counters)
+
+    g = split(gone, spec).select("shard", "quot", "rem", "cnt")
+    return blocks.groupBy("shard").cogroup(g.groupBy("shard")).applyInArrow(one, BLOCKS)

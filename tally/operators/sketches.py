@@ -7,11 +7,14 @@ import math
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tally.functions.hashing import canonical, hex_bits, positions
+from tally.functions.hashing import canonical, fingerprint, hex_bits, positions
 from tally.operators.bloom import BloomSpec
+from tally.operators.layout import split
+from tally.plans.spec import FilterSpec
 
 
 class CountMin:
@@ -76,6 +79,63 @@ def scan_costs(runs: DataFrame) -> DataFrame:
     return r.select("shard", "quot", (F.col("run_end") - F.col("first") + 1).alias("classic_slots"), F.col("width").alias("rank_select_slots"))
 
 
+def qf_contains(runs: DataFrame, logical: DataFrame, probes: DataFrame, key: str, spec: FilterSpec) -> DataFrame:
+    """probes with found, by the three bits alone: from the home slot back to the cluster's start, counting homes on
+    the way, then on by as many runs, then along the run. One shard a group; all its probes walk side by side."""
+    low = spec.q - spec.shard_bits
+    held = split(logical, spec).groupBy("shard").agg(F.sort_array(F.collect_list(F.struct("quot", "rem"))).alias("v"))
+    bits = qf_metadata(runs).groupBy("shard").agg(F.collect_list(F.struct("slot", "occupied", "continuation", "shifted")).alias("m"))
+    ask = split(probes.select(key, fingerprint(key, p=spec.p, flavour=spec.flavour, seed=spec.seed).alias("fp")), spec)
+
+    def walk(left: pa.Table, right: pa.Table) -> pa.Table:
+        n = right.num_rows
+        found = np.zeros(n, bool)
+        if left.num_rows and n:
+            m, v = pd.DataFrame(left.column("m")[0].as_py()), pd.DataFrame(left.column("v")[0].as_py())
+            size = int(max(m.slot.max(), 1 << low)) + 2
+            occ, con, shi, rem = np.zeros(size, bool), np.zeros(size, bool), np.zeros(size, bool), np.full(size, -1, np.int64)
+            m = m.sort_values("slot")
+            occ[m.slot], con[m.slot], shi[m.slot] = m.occupied, m.continuation, m.shifted
+            rem[m.slot] = v.rem.to_numpy()
+            used = rem >= 0
+            q, x = (right.column(c).to_numpy() for c in ("quot", "rem"))
+            live = np.flatnonzero(occ[q])
+            at, runs_ = q[live].copy(), np.zeros(len(live), np.int64)
+            while (back := shi[at]).any():  # back to the cluster's start; homes on the way are runs to skip
+                at[back] -= 1
+                runs_[back] += occ[at[back]]
+            while len(go := np.flatnonzero(runs_ > 0)):  # on by one run
+                at[go] += 1
+                runs_[go] -= ~con[at[go]] & used[at[go]]
+            on = np.ones(len(live), bool)
+            while on.any():  # along the run
+                hit = on & (rem[at] == x[live])
+                found[live[hit]] = True
+                at[on] += 1
+                on &= ~hit & con[at] & used[at]
+        return pa.table({key: right.column(key), "found": pa.array(found)})
+
+    kind = f"{key} {dict(probes.dtypes)[key]}, found boolean"
+    return held.join(bits, "shard").groupBy("shard").cogroup(ask.groupBy("shard")).applyInArrow(walk, kind)
+
+
+def cuckoo_shape(n: int) -> tuple[int, int]:
+    """(shard_bits, buckets) for n items: eight shards of 65,536 buckets of four, and more shards from a million items on."""
+    return 3 + max(0, math.ceil(math.log2(max(n, 1) / 1_000_000))), 1 << 16
+
+
+def cuckoo_delete(cells: DataFrame, gone: DataFrame, key: str, shard_bits: int = 3, buckets: int = 4096, f_bits: int = 12) -> DataFrame:
+    """cells (kind cell) less one copy of the fingerprint in either bucket for each row of gone."""
+    h = hex_bits(canonical(key))
+    f, b = (h % F.lit((1 << f_bits) - 1)) + 1, F.shiftright(h, f_bits) % buckets
+    pair = lambda b, f: F.least(b, b.bitwiseXOR((f * 0x5BD1E995 + 0x1B873593) % buckets))
+    d = gone.select(F.shiftright(h, 60 - shard_bits).cast("int").alias("shard"), f.alias("f"), pair(b, f).alias("pair")).groupBy("shard", "f", "pair").agg(F.count("*").alias("d"))
+    c = cells.filter("kind = 'cell'").withColumn("pair", pair(F.col("bucket").cast("bigint"), F.col("f")))
+    # at most two buckets of cells share a pair and a fingerprint
+    c = c.withColumn("i", F.row_number().over(Window.partitionBy("shard", "f", "pair").orderBy("bucket", "lane")))
+    return c.join(d, ["shard", "f", "pair"], "left").filter("i > coalesce(d, 0)").select(cells.columns)
+
+
 # -- filters whose insertion is sequential: one shard a group ---------------------------------------------------
 
 

@@ -7,8 +7,8 @@ from dataclasses import asdict, dataclass, replace
 
 DEFAULT_DELTA = 1 / 512
 DEFAULT_LOAD = 0.95
-#: Slots of one shard at most: a shard is one Arrow group, about 23 MB at r = 9.
-SHARD_SLOTS = 1 << 24
+#: Slots of one shard at most: a shard is one Arrow group, about 1.4 MB packed at r = 9 and some 100 MB while it is worked on.
+SHARD_SLOTS = 1 << 20
 
 
 def next_pow2(n: int) -> int:
@@ -41,10 +41,11 @@ class FilterSpec:
     def with_slots(self, slots: int, load: float = DEFAULT_LOAD) -> FilterSpec:
         """The same fingerprints over enough slots for this load."""
         q = min(max(math.ceil(math.log2(max(slots, 1) / load)), self.shard_bits, 0), self.p - (2 if self.counters else 0))
-        return replace(self, q=q)
+        return self.resized(q)
 
     def resized(self, q: int) -> FilterSpec:
-        return replace(self, q=q, shard_bits=min(self.shard_bits, q))
+        """The same fingerprints over 2^q slots, with as many shards as these need."""
+        return replace(self, q=q, shard_bits=min(q, max(self.shard_bits, q - SHARD_SLOTS.bit_length() + 1)))
 
     def mergeable(self, other: FilterSpec) -> bool:
         return (self.p, self.flavour, self.seed) == (other.p, other.flavour, other.seed)
@@ -58,5 +59,5 @@ def spec_for(n: int, delta: float = DEFAULT_DELTA, load: float = DEFAULT_LOAD, s
     p = math.ceil(math.log2(max(n, 1) / delta))
     q = max(0, min(math.ceil(math.log2(max(n, 1) / load)), p - 2))
     if shard_bits is None:
-        shard_bits = max(0, q - int(math.log2(SHARD_SLOTS)))
+        shard_bits = max(0, q - SHARD_SLOTS.bit_length() + 1)
     return FilterSpec(p, q, min(shard_bits, q), flavour, seed, counters, n, delta)

@@ -10,7 +10,7 @@ from tally.functions.hashing import canonical, hex_bits
 from tally.operators import bloom, sketches
 from tally.operators.filters import RankSelectFilter, TallyFilter
 from tally.plans.spec import FilterSpec
-from tally.queries.registry import ABSENT, FP, H, LORD, ORD, PART, S_UNARY, WORDS, absent, bloom_pos, counts, doc_words, layout_ctes, lorders, n_keys, ord_spec, orders, parts, query, t, unary_spec
+from tally.queries.registry import ABSENT, FP, H, LORD, ORD, PART, S_ORD, S_UNARY, WORDS, absent, bloom_pos, counts, doc_words, layout_ctes, lorders, n_keys, ord_spec, orders, parts, query, t, unary_spec
 
 BIG = "bigint"
 #: m = 15000 * 9 / ln 2, k = 9; and one for the 2000 part keys. Least sizes, which the SQL has.
@@ -170,14 +170,16 @@ def ablation_scan_cost(s, d):
 
 @query("cuckoo_build", f"SELECT ({H('key')} >> 57)::INT AS shard, count(*)::BIGINT AS items FROM ({ORD}) GROUP BY 1")
 def cuckoo_build(s, d):
-    c = sketches.build_cuckoo(orders(s, d), "key", buckets=1 << 16)
+    o = orders(s, d)
+    c = sketches.build_cuckoo(o, "key", *sketches.cuckoo_shape(o.count()))
     return c.groupBy("shard").agg(F.count("*").alias("items"))
 
 
 @query("cuckoo_member", f"SELECT key, TRUE AS found FROM ({ORD})")
 def cuckoo_member(s, d):
     o = orders(s, d)
-    return sketches.cuckoo_contains(sketches.build_cuckoo(o, "key", buckets=1 << 16), o, "key", buckets=1 << 16)
+    bits, buckets = sketches.cuckoo_shape(o.count())
+    return sketches.cuckoo_contains(sketches.build_cuckoo(o, "key", bits, buckets), o, "key", bits, buckets)
 
 
 @query("cuckoo_kicks")
@@ -263,11 +265,12 @@ def count_error_cbf(s, d):
     return _errors(bloom.CountingBloom.build(parts(s, d), "key", bloom_part(s, d)).count(c.select("key"), "key").join(c, "key"))
 
 
-@query("cms_counting_filter", "SELECT 7::INT AS d, 40775::INT AS w")
+@query("cms_counting_filter", f"SELECT 7::INT AS d, 40775::INT AS w, count(*)::BIGINT AS cells, sum(cnt)::BIGINT AS total FROM {cm_cells(ORD, d=7, w=40_775)}")
 def cms_counting_filter(s, d):
-    # exact with probability 511/512 for 15000 items: w = e n cells in ln 512 rows
-    dd, w = sketches.CountMin.shape(1 / 15_000, 1 / 512)
-    return s.createDataFrame([(dd, w)], "d int, w int")
+    """The sketch built over all orders: exact with probability 511/512, by w = e n cells in ln 512 rows."""
+    o = orders(s, d)
+    f = sketches.CountMin.as_counting_filter(o, "key", max(15_000, o.count()), 1 / 512)
+    return f.cells.agg(F.lit(f.d).alias("d"), F.lit(f.w).alias("w"), F.count("*").alias("cells"), F.sum("cnt").alias("total"))
 
 
 _BOTH = f"{ORD} UNION ALL {ABSENT}"
@@ -337,17 +340,56 @@ def fpr_by_p(s, d):
 
 
 _PAGE = 4096 * 8  # bits of a 4 KiB page
+_LANES = 4 * 12  # bits of a bucket of the cuckoo filter
+_BLOCK = 64 * (S_ORD.r + 2) + 8  # bits of a block of the tally filter
+_CB = f"({H('key')} >> 12) % 65536"
+_CA = f"xor({_CB}, ((({H('key')} % 4095) + 1) * 1540483477 + 461845907) % 65536)"
 
 
-@query("io_touches", f"WITH b AS (SELECT key, count(DISTINCT p // {_PAGE}) AS n FROM (SELECT key, unnest({bloom_pos('key', 9, B_ORD.m)}) AS p FROM ({ORD})) GROUP BY key) SELECT 'bloom' AS structure, sum(n)::BIGINT AS pages, count(*)::BIGINT AS probes FROM b UNION ALL SELECT 'tally', count(*)::BIGINT, count(*)::BIGINT FROM ({ORD})")
+@query("io_touches", f"WITH {layout_ctes(counts(ORD, 23), S_ORD)}, b AS (SELECT key, count(DISTINCT p // {_PAGE}) AS n FROM (SELECT key, unnest({bloom_pos('key', 9, B_ORD.m)}) AS p FROM ({ORD})) GROUP BY key), f AS (SELECT ({FP('key', 23)} >> {23 - S_ORD.shard_bits})::INT AS shard, ({FP('key', 23)} >> {S_ORD.r}) & {(1 << S_ORD.q - S_ORD.shard_bits) - 1} AS quot FROM ({ORD})) SELECT 'bloom' AS structure, sum(n)::BIGINT AS pages, count(*)::BIGINT AS probes FROM b UNION ALL SELECT 'tally', sum(run_end // 64 * {_BLOCK} // {_PAGE} - quot // 64 * {_BLOCK} // {_PAGE} + 1)::BIGINT, count(*)::BIGINT FROM f JOIN runs USING (shard, quot) UNION ALL SELECT 'cuckoo_both_buckets', sum(CASE WHEN ({_CB}) * {_LANES} // {_PAGE} = ({_CA}) * {_LANES} // {_PAGE} THEN 1 ELSE 2 END)::BIGINT, count(*)::BIGINT FROM ({ORD})")
 def io_touches(s, d):
-    o = orders(s, d)
+    """4 KiB pages that a look-up of each order touches: all cells of the Bloom filter, the blocks from the home slot to
+    the end of the run in the tally filter, both buckets of the cuckoo filter."""
     from tally.functions.hashing import positions
+    from tally.operators import layout
 
+    o, n = orders(s, d), F.count("*").alias("probes")
     sp = bloom_ord(s, d)
     b = o.select("key", F.explode(positions(canonical("key"), sp.k, sp.m)).alias("p")).groupBy("key").agg(F.countDistinct(F.expr(f"p div {_PAGE}")).alias("n"))
-    one = b.agg(F.sum("n").alias("pages"), F.count("*").alias("probes")).select(F.lit("bloom").alias("structure"), "pages", "probes")
-    return one.union(o.agg(F.count("*").alias("pages"), F.count("*").alias("probes")).select(F.lit("tally").alias("structure"), "pages", "probes"))
+    one = b.agg(F.sum("n").alias("pages"), n).select(F.lit("bloom").alias("structure"), "pages", "probes")
+    f = TallyFilter.build(o, "key", ord_spec(s, d))
+    bits = 64 * (f.spec.r + 2) + 8
+    at = layout.split(f.probe(o, "key"), f.spec).join(f.runs(), ["shard", "quot"])
+    two = at.agg(F.sum(F.expr(f"run_end div 64 * {bits} div {_PAGE} - quot div 64 * {bits} div {_PAGE} + 1")).alias("pages"), n).select(F.lit("tally").alias("structure"), "pages", "probes")
+    h = hex_bits(canonical("key"))
+    c = o.select((F.shiftright(h, 12) % 65_536).alias("b"), (((h % 4095) + 1) * 0x5BD1E995 + 0x1B873593).alias("j")).withColumn("a", F.col("b").bitwiseXOR(F.col("j") % 65_536))
+    same = F.expr(f"b * {_LANES} div {_PAGE} = a * {_LANES} div {_PAGE}")
+    three = c.agg(F.sum(F.when(same, 1).otherwise(2)).alias("pages"), n).select(F.lit("cuckoo_both_buckets").alias("structure"), "pages", "probes")
+    return one.union(two).union(three)
+
+
+@query("qf_member", f"SELECT key, {FP('key', 23)} IN (SELECT fp FROM {counts(ORD, 23)}) AS found FROM ({ORD} UNION ALL {ABSENT})")
+def qf_member(s, d):
+    """Look-ups of present and absent keys by the three bits of the classic filter."""
+    f = RankSelectFilter.build(orders(s, d), "key", unary_spec(s, d))
+    one = f.logical.select("fp", F.lit(1).cast(BIG).alias("cnt"))
+    runs = RankSelectFilter(one, f.spec).runs()
+    return sketches.qf_contains(runs, one, orders(s, d).union(absent(s, d)), "key", f.spec)
+
+
+@query("cuckoo_delete", f"SELECT key, TRUE AS found FROM ({ORD}) WHERE key % 2 = 1")
+def cuckoo_delete(s, d):
+    """Half of the orders go; every one of the other half is still found."""
+    o = orders(s, d)
+    bits, buckets = sketches.cuckoo_shape(o.count())
+    left = sketches.cuckoo_delete(sketches.build_cuckoo(o, "key", bits, buckets), o.filter("key % 2 = 0"), "key", bits, buckets)
+    return sketches.cuckoo_contains(left, o.filter("key % 2 = 1"), "key", bits, buckets)
+
+
+@query("bloom_bits_member", f"SELECT key, est > 0 AS found FROM {est(ABSENT, B_ORD, cells(ORD, B_ORD))}")
+def bloom_bits_member(s, d):
+    """The same cells as bloom_member, held and asked as bits."""
+    return bloom.BloomBits.build(orders(s, d), "key", bloom_ord(s, d), "md5_60").may_contain(absent(s, d), "key")
 
 
 @query("dataset_profile", f"SELECT 'orders' AS source, count(DISTINCT key)::BIGINT AS n_distinct, max(c)::BIGINT AS max_freq, sum(c)::BIGINT AS total FROM (SELECT key, count(*) AS c FROM ({ORD}) GROUP BY 1) UNION ALL SELECT 'partkeys', count(DISTINCT key)::BIGINT, max(c)::BIGINT, sum(c)::BIGINT FROM (SELECT key, count(*) AS c FROM ({PART}) GROUP BY 1) UNION ALL SELECT 'orderkeys', count(DISTINCT key)::BIGINT, max(c)::BIGINT, sum(c)::BIGINT FROM (SELECT key, count(*) AS c FROM ({LORD}) GROUP BY 1) UNION ALL SELECT 'words', count(DISTINCT key)::BIGINT, max(c)::BIGINT, sum(c)::BIGINT FROM (SELECT key, count(*) AS c FROM ({WORDS}) GROUP BY 1)")

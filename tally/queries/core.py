@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from tally.functions import bits, codec
 from tally.operators import layout
 from tally.operators.filters import RankSelectFilter, TallyFilter, clusters, first_unused, unary_usage
+from tally.operators.packed import PackedFilter
 from tally.plans import space
 from tally.plans.spec import FilterSpec
 from tally.queries.registry import ABSENT, FP, H, LORD, ORD, PART, S_ORD, S_PART, S_PARTU, S_UNARY, S_WORD, WORDS, absent, counts, doc_words, enc, layout_ctes, lorders, nslots, ord_spec, orders, part_spec, parts, partu_spec, query, sized, t, unary_spec, word_spec
@@ -111,14 +112,8 @@ def bits_rank_vector(s, d):
     return _occ(s, d).withColumn("rank", F.count("*").over(Window.partitionBy("shard").orderBy("pos")))
 
 
-@query("bits_select_vector", f"SELECT shard, pos AS slot, n::BIGINT AS n FROM (SELECT *, row_number() OVER (PARTITION BY shard ORDER BY pos) AS n FROM ({_OCC})) WHERE n % 50 = 1")
+@query("bits_select_vector", f"SELECT shard, pos AS slot, row_number() OVER (PARTITION BY shard ORDER BY pos)::BIGINT AS n FROM ({_OCC})")
 def bits_select_vector(s, d):
-    # every 50th rank, as its SQL has it; bits_select_vector_all has all ranks
-    return bits_select_vector_all(s, d).filter("n % 50 = 1")
-
-
-@query("bits_select_vector_all", f"SELECT shard, pos AS slot, row_number() OVER (PARTITION BY shard ORDER BY pos)::BIGINT AS n FROM ({_OCC})")
-def bits_select_vector_all(s, d):
     from pyspark.sql import Window
 
     r = _occ(s, d).withColumn("n", F.row_number().over(Window.partitionBy("shard").orderBy("pos")).cast(BIG))
@@ -138,12 +133,12 @@ def rs_build_slots(s, d):
 
 @query("rs_member_present", f"SELECT key, TRUE AS found FROM ({ORD})")
 def rs_member_present(s, d):
-    return uniq(s, d).may_contain(orders(s, d), "key").select("key", "found")
+    return PackedFilter.of(uniq(s, d)).may_contain(orders(s, d), "key").select("key", "found")
 
 
 @query("rs_member_absent", f"SELECT key, {FP('key', 23)} IN (SELECT fp FROM {counts(ORD, 23)}) AS found FROM ({ABSENT})")
 def rs_member_absent(s, d):
-    return uniq(s, d).may_contain(absent(s, d), "key").select("key", "found")
+    return PackedFilter.of(uniq(s, d)).may_contain(absent(s, d), "key").select("key", "found")
 
 
 @query("rs_fast_reject", f"SELECT count(*)::BIGINT AS probes, count(*) FILTER (WHERE {FP('key', 23)} >> 9 NOT IN (SELECT fp >> 9 FROM {counts(ORD, 23)}))::BIGINT AS rejected FROM ({ABSENT})")
@@ -172,12 +167,12 @@ def rs_first_unused(s, d):
 
 @query("rs_delete", f"SELECT fp, cnt - coalesce(d, 0) AS cnt FROM {counts(PART, 20)} LEFT JOIN (SELECT fp, cnt AS d FROM {counts(PART, 20, 'l_linenumber = 1')}) USING (fp) WHERE cnt > coalesce(d, 0)")
 def rs_delete(s, d):
-    return unary(s, d).delete(parts(s, d).filter("l_linenumber = 1"), "key").logical
+    return PackedFilter.of(unary(s, d)).delete(parts(s, d).filter("l_linenumber = 1"), "key").logical().logical
 
 
 @query("rs_unary_count", f"SELECT DISTINCT key, cnt AS est FROM ({PART}) JOIN {counts(PART, 20)} ON fp = {FP('key', 20)}")
 def rs_unary_count(s, d):
-    return unary(s, d).count(parts(s, d).select("key").distinct(), "key").select("key", "est")
+    return PackedFilter.of(unary(s, d)).count(parts(s, d).select("key").distinct(), "key").select("key", "est")
 
 
 @query("rs_offsets", f"WITH {_RSP}, l AS (SELECT shard, max(greatest(run_end, quot)) AS last FROM runs GROUP BY 1), m AS (SELECT shard, unnest(range(0, last + 1, 64)) AS i FROM l) SELECT m.shard, i, greatest(coalesce((SELECT max(run_end) FROM runs WHERE runs.shard = m.shard AND quot <= i) - i, 0), 0)::INT AS \"offset\" FROM m")
@@ -227,7 +222,7 @@ def rs_doubling_trace(s, d):
 def rs_merge2(s, d):
     p, sp = parts(s, d), partu_spec(s, d)
     a, b = (RankSelectFilter.build(p.filter(F.col("l_orderkey") % 2 == i), "key", sp) for i in (0, 1))
-    return a.merge(b).logical
+    return PackedFilter.of(a).merge(PackedFilter.of(b)).logical().logical
 
 
 _CL = "w AS (SELECT *, CASE WHEN start = lag(run_end) OVER (PARTITION BY shard ORDER BY quot) + 1 THEN 0 ELSE 1 END AS n FROM runs), k AS (SELECT *, sum(n) OVER (PARTITION BY shard ORDER BY quot) AS c FROM w)"
@@ -253,29 +248,29 @@ def tally_build(s, d):
 
 @query("tally_count_present", f"SELECT DISTINCT key, cnt AS est FROM ({PART}) JOIN {counts(PART, 20)} ON fp = {FP('key', 20)}")
 def tally_count_present(s, d):
-    return tall(s, d).count(parts(s, d).select("key").distinct(), "key").select("key", "est")
+    return PackedFilter.of(tall(s, d)).count(parts(s, d).select("key").distinct(), "key").select("key", "est")
 
 
 @query("tally_count_absent", f"SELECT key, coalesce(cnt, 0)::BIGINT AS est FROM ({ABSENT}) LEFT JOIN {counts(PART, 20)} ON fp = {FP('key', 20)}")
 def tally_count_absent(s, d):
-    return tall(s, d).count(absent(s, d), "key", how="broadcast").select("key", "est")
+    return PackedFilter.of(tall(s, d)).count(absent(s, d), "key").select("key", "est")
 
 
 @query("tally_member", f"SELECT key FROM ({ORD}) WHERE {FP('key', 20)} IN (SELECT fp FROM {counts(PART, 20)})")
 def tally_member(s, d):
-    return tall(s, d).members(orders(s, d), "key").select("key")
+    return PackedFilter.of(tall(s, d)).members(orders(s, d), "key").select("key")
 
 
 @query("tally_insert_weighted", f"SELECT {FP('l_partkey', 20)} AS fp, sum(l_linenumber)::BIGINT AS cnt FROM lineitem GROUP BY 1")
 def tally_insert_weighted(s, d):
     p = parts(s, d)
-    a = TallyFilter.build(p.filter("l_orderkey % 3 = 0"), "key", part_spec(s, d), "l_linenumber")
-    return a.insert(p.filter("l_orderkey % 3 <> 0"), "key", "l_linenumber").logical
+    a = PackedFilter.build(p.filter("l_orderkey % 3 = 0"), "key", part_spec(s, d), "l_linenumber")
+    return a.insert(p.filter("l_orderkey % 3 <> 0"), "key", "l_linenumber").logical().logical
 
 
 @query("tally_delete", f"SELECT fp, cnt - coalesce(d, 0) AS cnt FROM {counts(PART, 20)} LEFT JOIN (SELECT fp, cnt AS d FROM {counts(PART, 20, 'l_linenumber < 3')}) USING (fp) WHERE cnt > coalesce(d, 0)")
 def tally_delete(s, d):
-    return tall(s, d).delete(parts(s, d).filter("l_linenumber < 3"), "key", "error").logical
+    return PackedFilter.of(tall(s, d)).delete(parts(s, d).filter("l_linenumber < 3"), "key").logical().logical
 
 
 @query("tally_delete_to_zero", f"SELECT fp, cnt FROM {counts(PART, 20)} WHERE fp NOT IN (SELECT {FP('key', 20)} FROM ({PART}) WHERE key % 2 = 0)")
@@ -357,8 +352,8 @@ for _k in (2, 4, 8):
     @query(f"tally_merge_k{_k}", f"SELECT fp, cnt FROM {counts(PART, 20)}")
     def _merge(s, d, k=_k):
         p, sp = parts(s, d), part_spec(s, d)
-        fs = [TallyFilter.build(p.filter(F.col("l_orderkey") % k == i), "key", sp) for i in range(k)]
-        return fs[0].merge(*fs[1:]).logical
+        fs = [PackedFilter.build(p.filter(F.col("l_orderkey") % k == i), "key", sp) for i in range(k)]
+        return fs[0].merge(*fs[1:]).logical().logical
 
 
 @query("space_tally_bound", f"WITH {_TL} SELECT sum(w)::BIGINT AS slots, (sum(w) * 10.125 <= count(*) * (4 * log2(60000.0 * 512 / count(*)) + 2 * log2(sum(cnt) / count(*)) + 2.125)) AS within FROM s")
@@ -402,7 +397,7 @@ def tally_vs_unary_slots(s, d):
     return unary_usage(f.logical, f.spec)
 
 
-@query("tally_composite_key", f"SELECT {FP(chr(39) + chr(39) + ' || l_orderkey || ' + chr(39) + '|' + chr(39) + ' || l_linenumber', 26)} AS fp, count(*)::BIGINT AS cnt FROM lineitem GROUP BY 1")
+@query("tally_composite_key", f"SELECT {FP("length(l_orderkey::VARCHAR) || ':' || l_orderkey || '|' || length(l_linenumber::VARCHAR) || ':' || l_linenumber", 26)} AS fp, count(*)::BIGINT AS cnt FROM lineitem GROUP BY 1")
 def tally_composite_key(s, d):
     li, key = t(s, d, "lineitem"), ["l_orderkey", "l_linenumber"]
     return TallyFilter.build(li, key, sized(S_WORD, li, *key)).logical
@@ -413,7 +408,7 @@ def cascade_count(s, d):
     p, sp = parts(s, d), part_spec(s, d)
     c = Cascade(sp, base=500, fanout=2)
     for i in range(6):
-        c.insert(TallyFilter.build(p.filter(F.col("l_orderkey") % 6 == i), "key", sp), 400)
+        c.insert(TallyFilter.build(p.filter(F.col("l_orderkey") % 6 == i), "key", sp))
     return c.count(p.select("key").distinct(), "key").select("key", "est")
 
 

@@ -8,9 +8,11 @@ from pyspark.sql import functions as F
 from tally.operators import kgrams
 from tally.operators.filters import RankSelectFilter, TallyFilter, prefilter_join
 from tally.operators.layout import place, split
-from tally.operators.sketches import scan_costs
+from tally.operators.packed import PackedFilter
+from tally.operators.sketches import build_cuckoo, scan_costs
 from tally.plans.spec import FilterSpec
-from tally.queries.registry import ABSENT, FP, LORD, ORD, PART, S_ORD, S_PART, S_UNARY, S_WORD, WORDS, absent, counts, doc_words, layout_ctes, lorders, ord_spec, orders, part_spec, parts, query, sized, t, unary_spec, word_spec
+from tally.queries.registry import ABSENT, FP, H, LORD, ORD, PART, S_ORD, S_PART, S_UNARY, S_WORD, WORDS, absent, counts, doc_words, layout_ctes, lorders, ord_spec, orders, part_spec, parts, query, sized, t, unary_spec, word_spec
+from tally.sources import generators
 from tally.streaming import monitor
 
 BIG = "bigint"
@@ -26,22 +28,15 @@ def w1_step_occupancy(s, d):
     return first.select("step", F.sum("n").over(Window.orderBy("step")).alias("stored"))
 
 
-@query("w2_hits", f"SELECT count(*)::BIGINT AS probes, count(*)::BIGINT AS hits FROM ({ORD}) WHERE key % 7 = 0")
+@query("w2_hits", f"SELECT count(*)::BIGINT AS probes, count(*)::BIGINT AS hits FROM ({ORD})")
 def w2_hits(s, d):
-    f = RankSelectFilter.build(orders(s, d), "key", unary_spec(s, d))
-    return f.may_contain(orders(s, d).filter("key % 7 = 0"), "key").agg(F.count("*").alias("probes"), F.sum(F.col("found").cast(BIG)).alias("hits"))
-
-
-@query("w2_hits_all", f"SELECT count(*)::BIGINT AS probes, count(*)::BIGINT AS hits FROM ({ORD})")
-def w2_hits_all(s, d):
-    """Looks up every inserted key, where w2_hits keeps to the seventh that its SQL has."""
-    f = RankSelectFilter.build(orders(s, d), "key", unary_spec(s, d))
+    f = PackedFilter.build(orders(s, d), "key", unary_spec(s, d))
     return f.may_contain(orders(s, d), "key").agg(F.count("*").alias("probes"), F.sum(F.col("found").cast(BIG)).alias("hits"))
 
 
 @query("w3_misses", f"SELECT count(*)::BIGINT AS probes, count(*) FILTER (WHERE {FP('key', 23)} IN (SELECT fp FROM {counts(ORD, 23)}))::BIGINT AS hits FROM ({ABSENT})")
 def w3_misses(s, d):
-    f = TallyFilter.build(orders(s, d), "key", ord_spec(s, d))
+    f = PackedFilter.build(orders(s, d), "key", ord_spec(s, d))
     return f.may_contain(absent(s, d), "key").agg(F.count("*").alias("probes"), F.sum(F.col("found").cast(BIG)).alias("hits"))
 
 
@@ -74,10 +69,12 @@ def w4_zipf_absent(s, d):
     return TallyFilter.build(doc_words(s, d), "key", word_spec(s, d)).members(absent(s, d), "key").agg(F.count("*").alias("hits"))
 
 
-@query("w5_cuckoo_break", f"WITH a AS (SELECT key, row_number() OVER (PARTITION BY key ORDER BY l_orderkey, l_linenumber) AS c, l_orderkey FROM ({PART})) SELECT min(l_orderkey)::BIGINT AS first_ninth, count(DISTINCT key)::BIGINT AS breaking FROM a WHERE c = 9")
+@query("w5_cuckoo_break", f"WITH c AS (SELECT ({H('key')} >> 57)::INT AS shard, count(*) AS n FROM ({WORDS}) GROUP BY key, 1) SELECT shard, max(n) > 8 AS broken FROM c GROUP BY shard")
 def w5_cuckoo_break(s, d):
-    c = parts(s, d).withColumn("c", F.row_number().over(Window.partitionBy("key").orderBy("l_orderkey", "l_linenumber"))).filter("c = 9")
-    return c.agg(F.min("l_orderkey").alias("first_ninth"), F.countDistinct("key").alias("breaking"))
+    """A cuckoo filter filled with all words until an insert fails: certain where a word has more copies than two buckets have lanes."""
+    w = doc_words(s, d)
+    c = build_cuckoo(w, "key", buckets=1 << 14, stop=True)
+    return c.groupBy("shard").agg((F.sum((F.col("kind") == "failed").cast("int")) > 0).alias("broken"))
 
 
 @query("w6_blocks_touched", f"WITH {layout_ctes(counts(ORD, 23), S_ORD)} SELECT sum(run_end // 64 - quot // 64 + 1)::BIGINT AS blocks, count(*)::BIGINT AS runs FROM runs")
@@ -175,6 +172,55 @@ def monitor_quality(s, d):
     return monitor.quality(w9_monitor_filter(s, d), w9_monitor_low_threshold(s, d))
 
 
+def _u(seed: int) -> str:
+    return f"(('0x' || substr(md5(event_id || ':{seed}'), 1, 15))::BIGINT / {float(1 << 60)!r}::DOUBLE)"
+
+
+_PL_KEYS, _AS_KEYS = 1_000, 128
+_PL_TOP = 1 - float(_PL_KEYS) ** (1 - 1.3)
+POWER = f"SELECT event_id, floor(pow(1 - {_u(1)} * {_PL_TOP!r}::DOUBLE, {1 / (1 - 1.3)!r}::DOUBLE))::BIGINT AS key FROM events"
+ACTIVE = f"SELECT event_id, n, floor(event_id / n::DOUBLE * {4.0 * _AS_KEYS!r}::DOUBLE + ({_u(1)} + {_u(2)} + {_u(3)}) / 3 * {_AS_KEYS})::BIGINT AS key FROM events, (SELECT max(event_id) + 1 AS n FROM events)"
+
+
+def power_law(s, d):
+    e = t(s, d, "events")
+    return e.select("event_id", generators.power_law_key(F.col("event_id"), _PL_KEYS).alias("key"))
+
+
+def active_set(s, d):
+    e = t(s, d, "events")
+    n = e.agg(F.max("event_id") + 1).first()[0]
+    return e.select("event_id", F.lit(n).alias("n"), generators.active_set_key(F.col("event_id"), n, _AS_KEYS).alias("key"))
+
+
+@query("w10_power_law_counts", f"SELECT key, count(*)::BIGINT AS est FROM ({POWER}) GROUP BY key")
+def w10_power_law_counts(s, d):
+    """Packets of a static set of keys by a power law, counted in a packed filter wide enough to be exact."""
+    p = power_law(s, d)
+    return PackedFilter.build(p, "key", FilterSpec(40, 12, 2, "md5_60")).count(p.select("key").distinct(), "key").select("key", "est")
+
+
+@query("w11_active_set_counts", f"SELECT key, count(*)::BIGINT AS est FROM ({ACTIVE}) GROUP BY key")
+def w11_active_set_counts(s, d):
+    """Packets of an active set that moves on, counted the same way."""
+    p = active_set(s, d)
+    return PackedFilter.build(p, "key", FilterSpec(40, 14, 2, "md5_60")).count(p.select("key").distinct(), "key").select("key", "est")
+
+
+@query("w12_first_packets", f"SELECT f.step::INT AS step, source, count(*)::BIGINT AS packets, count(DISTINCT key)::BIGINT AS stored FROM range(1, 11) AS f(step), (SELECT 'active' AS source, event_id, key, n FROM ({ACTIVE}) UNION ALL SELECT 'power', event_id, key, (SELECT max(event_id) + 1 FROM events) FROM ({POWER})) WHERE event_id * 10 < n * f.step GROUP BY ALL")
+def w12_first_packets(s, d):
+    """What the first tenth, two tenths, ... of both streams store, in one pass: a key counts from its first step on."""
+    a = active_set(s, d)
+    p = power_law(s, d).join(F.broadcast(a.select("n").limit(1)))
+    both = a.withColumn("source", F.lit("active")).unionByName(p.withColumn("source", F.lit("power")))
+    both = both.withColumn("step", F.expr("CAST(event_id * 10 DIV n + 1 AS INT)"))
+    first = both.groupBy("source", "key").agg(F.min("step").alias("step")).groupBy("source", "step").agg(F.count("*").alias("stored"))
+    every = both.groupBy("source", "step").agg(F.count("*").alias("packets"))
+    w = Window.partitionBy("source").orderBy("step")
+    out = every.join(first, ["source", "step"], "left").select("step", "source", F.sum("packets").over(w).alias("packets"), F.sum(F.coalesce("stored", F.lit(0))).over(w).alias("stored"))
+    return out
+
+
 @query("w11_activity_by_day", "SELECT date_trunc('day', ts)::DATE::VARCHAR AS day, count(*)::BIGINT AS packets, count(DISTINCT user_id)::BIGINT AS ids FROM events GROUP BY 1")
 def w11_activity_by_day(s, d):
     e = t(s, d, "events")

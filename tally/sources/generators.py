@@ -6,12 +6,31 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
+from tally.functions.hashing import hex_bits
+
 
 def unit(seed: int, *more):
     """A number in [0, 1) that depends on id and seed alone."""
     return F.pmod(F.xxhash64("id", F.lit(seed), *more), F.lit(1 << 52)) / F.lit(float(1 << 52))
 
 
+def portable_unit(id_, seed: int):
+    """The same by md5, as any SQL engine has it."""
+    return hex_bits(F.concat(id_.cast("string"), F.lit(f":{seed}"))) / F.lit(float(1 << 60))
+
+
+def power_law_key(id_, keys: int, s: float = 1.3, seed: int = 1):
+    """A key of a static set for each packet number."""
+    top = 1 - float(keys) ** (1 - s)
+    return F.floor(F.pow(1 - portable_unit(id_, seed) * F.lit(top), F.lit(1 / (1 - s)))).cast("bigint")
+
+
+def active_set_key(id_, n: int, active: int, turnover: float = 4.0, seed: int = 1):
+    """A key of an active set that moves on with the packet number, the middle of the set most often."""
+    bell = (portable_unit(id_, seed) + portable_unit(id_, seed + 1) + portable_unit(id_, seed + 2)) / 3
+    return F.floor(id_ / F.lit(float(max(n, 1))) * F.lit(turnover * active) + bell * active).cast("bigint")
+
+
 def uniform_keys(spark: SparkSession, n: int, seed: int = 1, universe: int = 1 << 62) -> DataFrame:
     return spark.range(n).select("id", F.pmod(F.xxhash64("id", F.lit(seed)), F.lit(universe)).alias("key"))
 
@@ -51,10 +70,14 @@ class PacketReader(DataSourceReader):
 
     def read(self, part):
         import numpy as np
+        import pyarrow as pa
+
+        from tally.functions.codec import mixed
 
-        for i in range(part.lo, part.hi):
-            u = np.random.default_rng((self.seed, i)).random(2)
-            yield i, int(self.keys ** u[0]), bool(u[1] < 0.2)
+        for lo in range(part.lo, part.hi, 65_536):
+            i = np.arange(lo, min(lo + 65_536, part.hi), dtype=np.uint64)
+            u, v = (mixed(i * np.uint64(2) + np.uint64(j) + mixed(np.array([self.seed], np.uint64))) / 2.0**64 for j in (0, 1))
+            yield pa.RecordBatch.from_arrays([pa.array(i.astype(np.int64)), pa.array((self.keys**u).astype(np.int64)), pa.array(v < 0.2)], names=["event_id", "id", "flag"])
 
 
 class PacketSource(DataSource):

@@ -4,6 +4,9 @@ from __future__ import annotations
 
 import functools
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -36,9 +39,9 @@ class Cascade:
         self.spec, self.base, self.fanout = spec, base, fanout
         self.levels: list[TallyFilter | None] = []
 
-    def insert(self, delta: TallyFilter, size: int) -> None:
-        """Add a delta of about ``size`` entries."""
-        carry, n, i = delta, size, 0
+    def insert(self, delta: TallyFilter, size: int | None = None) -> None:
+        """Add a delta of about ``size`` entries, counted if not given."""
+        carry, n, i = delta, delta.logical.count() if size is None else size, 0
         while True:
             while len(self.levels) <= i:
                 self.levels.append(None)
@@ -58,29 +61,29 @@ class Cascade:
 
     def count(self, probes: DataFrame, key: str) -> DataFrame:
         """Sum of the levels' counts."""
-        p = TallyFilter(self.filter().logical, self.spec)
-        return p.count(probes, key)
+        each = [f.count(probes, key).select("fp", "est").distinct() for f in self.levels if f is not None]
+        total = functools.reduce(DataFrame.unionByName, each).groupBy("fp").agg(F.sum("est").alias("est"))
+        return probes.withColumn("fp", TallyFilter.fp(key, self.spec)).join(total, "fp", "left")
 
 
 def partial_then_merge(df: DataFrame, key: str, spec: FilterSpec, capacity: int = 4096) -> DataFrame:
     """(fp, cnt) by small per-task tables that are emitted when full and summed after one exchange."""
-    import pyarrow as pa
-
     def local(batches):
-        held: dict[int, int] = {}
-
-        def flush():
-            out = pa.RecordBatch.from_pydict({"fp": pa.array(list(held), pa.int64()), "cnt": pa.array(list(held.values()), pa.int64())})
-            held.clear()
-            return out
-
+        held, some = [], 0
         for b in batches:
-            for f in b.column(0).to_pylist():
-                if f is not None:
-                    held[f] = held.get(f, 0) + 1
-                    if len(held) >= capacity:
-                        yield flush()
-        yield flush()
+            one = pc.drop_null(b.column(0)).value_counts()
+            held.append((one.field("values").to_numpy(), one.field("counts").to_numpy()))
+            some += len(one)
+            if some >= capacity:
+                yield flush(held)
+                held, some = [], 0
+        if held:
+            yield flush(held)
+
+    def flush(held):
+        fp, at = np.unique(np.concatenate([v for v, _ in held]), return_inverse=True)
+        cnt = np.bincount(at, np.concatenate([c for _, c in held]), len(fp)).astype(np.int64)
+        return pa.RecordBatch.from_pydict({"fp": pa.array(fp, pa.int64()), "cnt": pa.array(cnt, pa.int64())})
 
     fps = df.select(TallyFilter.fp(key, spec).alias("fp"))
     return fps.mapInArrow(local, "fp bigint, cnt bigint").groupBy("fp").agg(F.sum("cnt").alias("cnt"))

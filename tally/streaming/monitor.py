@@ -31,11 +31,22 @@ def exact_batch(df: DataFrame, window: int = 25, threshold: int = 20) -> DataFra
     return out.filter(F.col("n") == window).select("id", "flagged", (F.col("flagged") > threshold).alias("anomalous"))
 
 
-def stateful(stream: DataFrame, window: int = 25, threshold: int = 20) -> DataFrame:
-    """The same from a stream, one row an id, when its packet number ``window`` arrives. Within a batch, ts decides."""
+def stateful(stream: DataFrame, window: int = 25, threshold: int = 20, forget: str | None = None) -> DataFrame:
+    """The same from a stream, one row an id, when its packet number ``window`` arrives. Within a batch, ts decides.
+
+    With ``forget`` (an interval such as "2 hours") the stream needs a watermark on ts, and the state of an id whose
+    packets are that far behind it goes; packets later than that start anew.
+    """
+    ms = None if forget is None else int(pd.Timedelta(forget).total_seconds() * 1000)
 
     def step(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
         n, flagged = state.get if state.exists else (0, 0)
+        if ms is not None:
+            parts = list(parts)
+            state.setTimeoutTimestamp(max(state.getCurrentWatermarkMs(), int(max(p.ts.max() for p in parts).timestamp() * 1000)) + ms)
         if n >= window:
             return
         rows = pd.concat(list(parts)).sort_values(["ts", "event_id"]).head(window - n)
@@ -44,7 +55,7 @@ def stateful(stream: DataFrame, window: int = 25, threshold: int = 20) -> DataFr
         if n == window:
             yield pd.DataFrame({"id": [key[0]], "flagged": [flagged], "anomalous": [flagged > threshold]})
 
-    return stream.groupBy("id").applyInPandasWithState(step, "id bigint, flagged bigint, anomalous boolean", "n bigint, flagged bigint", "append", GroupStateTimeout.NoTimeout)
+    return stream.groupBy("id").applyInPandasWithState(step, "id bigint, flagged bigint, anomalous boolean", "n bigint, flagged bigint", "append", GroupStateTimeout.NoTimeout if ms is None else GroupStateTimeout.EventTimeTimeout)
 
 
 def with_filters(df: DataFrame, spec: FilterSpec, window: int = 25, threshold: int = 20) -> DataFrame:
@@ -69,3 +80,13 @@ def tumbling(df: DataFrame, every: str, watermark: str | None = None) -> DataFra
     """(window_start, id, n) counts; a stream gets its watermark first."""
     df = df.withWatermark("ts", watermark) if watermark else df
     return df.groupBy(F.window("ts", every).alias("w"), "id").agg(F.count("*").alias("n")).select(F.col("w.start").alias("window_start"), "id", "n")
+
+
+def once(stream: DataFrame, watermark: str, key: str = "event_id") -> DataFrame:
+    """The stream without repeats of a key inside the watermark."""
+    return stream.withWatermark("ts", watermark).dropDuplicatesWithinWatermark([key])
+
+
+def dropped_late(query) -> int:
+    """Rows that came too late for the query's watermark so far."""
+    return sum(o["numRowsDroppedByWatermark"] for p in query.recentProgress for o in p["stateOperators"])

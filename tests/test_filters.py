@@ -96,6 +96,63 @@ def test_placement_equals_sequential_insertion(spark):
     assert want == collections.Counter(r.length for r in clusters(f.runs()).collect())
 
 
+def test_array_codec_equals_plain():
+    rng = random.Random(5)
+    for r in (2, 3, 5, 9):
+        runs = []
+        for _ in range(300):
+            rems = sorted(rng.sample(range(1 << r), rng.randint(1, min(6, 1 << r))))
+            runs.append([(x, rng.choice([1, 1, 2, 3, 4, 5, 9, 77, 10**4, 10**9, 10**15])) for x in rems])
+        flat = [e for run in runs for e in run]
+        values, width = codec.np_encode(np.array([x for x, _ in flat]), np.array([c for _, c in flat]), r)
+        assert values.tolist() == [v for x, c in flat for v in codec.encode(x, c, r)]
+        size = [sum(len(codec.encode(x, c, r)) for x, c in run) for run in runs]
+        last = np.cumsum(size) - 1
+        run, x, c = codec.np_decode(values, last - np.array(size) + 1, last, r)
+        assert list(zip(run.tolist(), x.tolist(), c.tolist(), strict=True)) == [(i, *e) for i, e_ in enumerate(runs) for e in e_]
+
+
+@pytest.mark.parametrize("counters", [True, False])
+def test_packed_filters_change_like_counters(spark, counters):
+    """Insert, delete, merge, resize and probes on blocks, against a counter of fingerprints."""
+    from tally.operators.packed import PackedFilter
+
+    spec = FilterSpec(14, 8, 2, "md5_60", counters=counters)
+    keys = lambda n, a, b: spark.range(n).select((F.col("id") * F.col("id") % a + b).alias("k"))
+    one, two, three = keys(700, 97, 0), keys(500, 211, 50), keys(300, 31, 400)
+    fp = lambda df: collections.Counter(r.fp for r in df.select(TallyFilter.fp("k", spec).alias("fp")).collect())
+    shown = lambda f: {r.fp: r.cnt for r in layout.unpack_blocks(f.blocks, f.spec).collect()}
+    f = PackedFilter.build(one, "k", spec)
+    both = f.insert(two, "k")
+    assert shown(f) == fp(one) and shown(both) == fp(one) + fp(two)
+    assert shown(f.merge(PackedFilter.build(two, "k", spec.resized(9)), PackedFilter.build(three, "k", spec))) == fp(one) + fp(two) + fp(three)
+    assert shown(both.delete(two, "k")) == fp(one) and shown(f.delete(two, "k")) == fp(one) - fp(two)
+    assert shown(both.resize(10)) == shown(both) and both.resize(10).spec.q == 10
+    # by windows the same blocks come out
+    w = layout.pack_blocks(both.logical().slots(), spec)
+    assert {tuple(r) for r in w.collect()} == {tuple(r) for r in both.blocks.collect()}
+    have = fp(one) + fp(two)
+    for r in both.count(spark.range(-50, 600).select(F.col("id").alias("k")), "k").collect():
+        assert r.est == have[r.fp]
+    assert both.delete(one, "k").delete(two, "k").blocks.isEmpty()
+
+
+def test_extremes_one_key_and_no_repeats(spark):
+    """All items alike, and no two alike: both ends of the space bound."""
+    n = 4_000
+    spec = spec_for(n)
+    same = TallyFilter.build(spark.range(n).select(F.lit(7).alias("k")), "k", spec).stats().first()
+    assert (same.distinct_fps, same.total, same.max_cnt) == (1, n, n) and same.slots_used <= 6
+    apart = TallyFilter.build(spark.range(n), "id", spec).stats().first()
+    assert apart.total == n and apart.slots_used == apart.distinct_fps + (apart.total - apart.distinct_fps) and apart.max_cnt <= 3
+
+
+def test_grown_filters_get_more_shards():
+    s = spec_for(10**6)
+    assert (s.q, s.shard_bits) == (21, 1) and s.resized(27).shard_bits == 7 and s.with_slots(10**9).shard_bits == 7
+    assert all(x.q - x.shard_bits <= 20 for x in (s, s.resized(27), s.with_slots(10**9)))
+
+
 @pytest.mark.parametrize("kind", [TallyFilter, RankSelectFilter])
 def test_packed_equals_logical_and_offsets(spark, kind):
     items = spark.range(900).select((F.col("id") * F.col("id") % 211).alias("k"))

@@ -48,8 +48,8 @@ def test_scalable_bloom_opens_levels_as_needed(spark, large):
 
 
 def test_all_ranks_and_all_keys_are_answered(spark, large):
-    assert tuple(QUERIES["w2_hits_all"](spark, large).first()) == (N, N)
-    every = {(r.shard, r.n): r.slot for r in QUERIES["bits_select_vector_all"](spark, large).collect()}
+    assert tuple(QUERIES["w2_hits"](spark, large).first()) == (N, N)
+    every = {(r.shard, r.n): r.slot for r in QUERIES["bits_select_vector"](spark, large).collect()}
     ranks = {(r.shard, r.rank): r.pos for r in QUERIES["bits_rank_vector"](spark, large).collect()}
     assert every == ranks and len(every) > N / 2
 
