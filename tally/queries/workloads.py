@@ -17,6 +17,8 @@ from tally.streaming import monitor
 
 BIG = "bigint"
 S_GRAM = FilterSpec(36, 22, 4, "md5_60")
+#: Grams counted by 60 bits of the fast hash: among 2^24 grams two share one with a chance of one in 8000, so SQL counts the grams themselves.
+S_WIDE = FilterSpec(60, 22, 4)
 
 
 @query("w1_step_occupancy", f"WITH a AS (SELECT key, {FP('key', 23)} AS fp, (key * 20) // (SELECT count(*) FROM orders) AS step FROM ({ORD})) SELECT g.step::INT AS step, count(DISTINCT fp)::BIGINT AS stored FROM range(20) AS g(step) JOIN a ON a.step <= g.step GROUP BY g.step")
@@ -103,18 +105,22 @@ def grams(s, d):
     return kgrams.char_grams(t(s, d, "documents"), "text", 28).withColumnRenamed("gram", "key")
 
 
-def gram_counts(s, d):
-    return TallyFilter.build(grams(s, d), "key", S_GRAM).logical
+def gram_counts(s, d, spec=S_GRAM):
+    return TallyFilter.build(grams(s, d), "key", spec).logical
 
 
-@query("w8_kgram_counts", f"SELECT sum(cnt)::BIGINT AS total, count(*)::BIGINT AS stored, max(cnt)::BIGINT AS most FROM {counts(GRAMS, 36)}")
+def each(src: str) -> str:
+    return f"(SELECT key, count(*)::BIGINT AS cnt FROM ({src}) GROUP BY key)"
+
+
+@query("w8_kgram_counts", f"SELECT sum(cnt)::BIGINT AS total, count(*)::BIGINT AS stored, max(cnt)::BIGINT AS most FROM {each(GRAMS)}")
 def w8_kgram_counts(s, d):
-    return gram_counts(s, d).agg(F.sum("cnt").alias("total"), F.count("*").alias("stored"), F.max("cnt").alias("most"))
+    return gram_counts(s, d, S_WIDE).agg(F.sum("cnt").alias("total"), F.count("*").alias("stored"), F.max("cnt").alias("most"))
 
 
-@query("w8_kgram_singletons", f"SELECT count(*)::BIGINT AS singletons FROM {counts(GRAMS, 36)} WHERE cnt = 1")
+@query("w8_kgram_singletons", f"SELECT count(*)::BIGINT AS singletons FROM {each(GRAMS)} WHERE cnt = 1")
 def w8_kgram_singletons(s, d):
-    return gram_counts(s, d).filter("cnt = 1").agg(F.count("*").alias("singletons"))
+    return gram_counts(s, d, S_WIDE).filter("cnt = 1").agg(F.count("*").alias("singletons"))
 
 
 @query("w8_kgram_repeats", f"SELECT fp, cnt FROM {counts(GRAMS, 36)} WHERE cnt >= 100")
@@ -125,19 +131,19 @@ def w8_kgram_repeats(s, d):
 _ACGT = GRAMS.replace("SELECT doc_id, text FROM documents WHERE length(text) >= 28", "SELECT doc_id, x AS text FROM (SELECT doc_id, regexp_replace(lower(text), '[^acgt]', '', 'g') AS x FROM documents) WHERE length(x) >= 28")
 
 
-@query("w8_acgt_kgrams", f"SELECT sum(cnt)::BIGINT AS total, count(*)::BIGINT AS stored, count(*) FILTER (WHERE cnt = 1)::BIGINT AS singletons FROM {counts(_ACGT, 36)}")
+@query("w8_acgt_kgrams", f"SELECT sum(cnt)::BIGINT AS total, count(*)::BIGINT AS stored, count(*) FILTER (WHERE cnt = 1)::BIGINT AS singletons FROM {each(_ACGT)}")
 def w8_acgt_kgrams(s, d):
     docs = t(s, d, "documents").select("doc_id", F.regexp_replace(F.lower("text"), "[^acgt]", "").alias("text"))
-    c = TallyFilter.build(kgrams.char_grams(docs, "text", 28), "gram", S_GRAM).logical
+    c = TallyFilter.build(kgrams.char_grams(docs, "text", 28), "gram", S_WIDE).logical
     return c.agg(F.sum("cnt").alias("total"), F.count("*").alias("stored"), F.sum((F.col("cnt") == 1).cast(BIG)).alias("singletons"))
 
 
 _W5 = "SELECT array_to_string(w[i:i+4], ' ') AS key FROM (SELECT regexp_extract_all(lower(text), '[a-z]+') AS w FROM documents), LATERAL (SELECT unnest(generate_series(1::BIGINT, len(w) - 4)) AS i)"
 
 
-@query("w8_word_grams", f"SELECT sum(cnt)::BIGINT AS total, count(*)::BIGINT AS stored, max(cnt)::BIGINT AS most FROM {counts(_W5, 36)}")
+@query("w8_word_grams", f"SELECT sum(cnt)::BIGINT AS total, count(*)::BIGINT AS stored, max(cnt)::BIGINT AS most FROM {each(_W5)}")
 def w8_word_grams(s, d):
-    c = TallyFilter.build(kgrams.word_grams(t(s, d, "documents"), "text", 5), "gram", S_GRAM).logical
+    c = TallyFilter.build(kgrams.word_grams(t(s, d, "documents"), "text", 5), "gram", S_WIDE).logical
     return c.agg(F.sum("cnt").alias("total"), F.count("*").alias("stored"), F.max("cnt").alias("most"))
 
 

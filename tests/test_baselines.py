@@ -10,7 +10,7 @@ from tally.operators import bloom, sketches
 from tally.queries import ORACLES, QUERIES
 from test_queries import TABLES, rows
 
-NEW = ["qf_member", "cuckoo_delete", "cuckoo_build", "bloom_bits_member", "io_touches", "cms_counting_filter", "w2_hits", "w5_cuckoo_break", "w10_power_law_counts", "w11_active_set_counts", "w12_first_packets", "tally_composite_key", "bits_select_vector", "cascade_count", "local_then_merge", "tally_delete", "rs_delete", "tally_merge_k4", "tally_insert_weighted", "rs_member_absent"]
+NEW = ["w8_kgram_counts", "w8_kgram_singletons", "w8_acgt_kgrams", "w8_word_grams", "qf_member", "cuckoo_delete", "cuckoo_build", "bloom_bits_member", "io_touches", "cms_counting_filter", "w2_hits", "w5_cuckoo_break", "w10_power_law_counts", "w11_active_set_counts", "w12_first_packets", "tally_composite_key", "bits_select_vector", "cascade_count", "local_then_merge", "tally_delete", "rs_delete", "tally_merge_k4", "tally_insert_weighted", "rs_member_absent"]
 
 
 @pytest.fixture(scope="module")
