@@ -43,19 +43,23 @@ def stateful(stream: DataFrame, window: int = 25, threshold: int = 20, forget: s
         if state.hasTimedOut:
             state.remove()
             return
-        n, flagged = state.get if state.exists else (0, 0)
+        n, flagged, until = state.get if state.exists else (0, 0, 0)
         if ms is not None:
-            parts = list(parts)
-            state.setTimeoutTimestamp(max(state.getCurrentWatermarkMs(), int(max(p.ts.max() for p in parts).timestamp() * 1000)) + ms)
+            parts, now = list(parts), state.getCurrentWatermarkMs()
+            if until and until < now:  # packets came in the very batch in which the state would have gone
+                n, flagged = 0, 0
+            until = max(now, int(max(p.ts.max() for p in parts).timestamp() * 1000)) + ms
+            state.update((n, flagged, until))
+            state.setTimeoutTimestamp(until)
         if n >= window:
             return
         rows = pd.concat(list(parts)).sort_values(["ts", "event_id"]).head(window - n)
         n, flagged = n + len(rows), flagged + int(rows.flag.sum())
-        state.update((n, flagged))
+        state.update((n, flagged, until))
         if n == window:
             yield pd.DataFrame({"id": [key[0]], "flagged": [flagged], "anomalous": [flagged > threshold]})
 
-    return stream.groupBy("id").applyInPandasWithState(step, "id bigint, flagged bigint, anomalous boolean", "n bigint, flagged bigint", "append", GroupStateTimeout.NoTimeout if ms is None else GroupStateTimeout.EventTimeTimeout)
+    return stream.groupBy("id").applyInPandasWithState(step, "id bigint, flagged bigint, anomalous boolean", "n bigint, flagged bigint, until bigint", "append", GroupStateTimeout.NoTimeout if ms is None else GroupStateTimeout.EventTimeTimeout)
 
 
 def with_filters(df: DataFrame, spec: FilterSpec, window: int = 25, threshold: int = 20) -> DataFrame:
