@@ -101,6 +101,17 @@ def np_pdep(v: int, mask: int) -> int:
     return out
 
 
+def np_deposit(v: np.ndarray, mask: np.ndarray) -> np.ndarray:
+    """np_pdep of all words at once: the lowest bit left of each v goes to the lowest place left of its mask."""
+    v, mask, out = v.astype(np.uint64), mask.astype(np.uint64), np.zeros(len(v), np.uint64)
+    one = np.uint64(1)
+    while mask.any():
+        low = mask & (~mask + one)
+        out |= np.where(v & one, low, np.uint64(0))
+        v, mask = np.where(low, v >> one, v), mask ^ low
+    return out
+
+
 SQL_FUNCTIONS = (
     "CREATE OR REPLACE TEMPORARY FUNCTION tally_rank64(v BIGINT, i INT) RETURNS INT RETURN bit_count(v & CASE WHEN i >= 63 THEN -1L ELSE shiftleft(1L, i + 1) - 1 END)",
     "CREATE OR REPLACE TEMPORARY FUNCTION tally_quotient(fp BIGINT, r INT) RETURNS BIGINT RETURN shiftright(fp, r)",

@@ -9,7 +9,8 @@ Fixed values of the encoding, for remainder x and count C:
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -208,11 +209,28 @@ def np_decode(v: np.ndarray, first: np.ndarray, last: np.ndarray, r: int) -> tup
     return run[by], rem[by], cnt[by]
 
 
+def encode_batch(x: np.ndarray, c: np.ndarray, r: int) -> pa.Array:
+    """Slots of each count as a list."""
+    values, width = np_encode(x, c, r)
+    return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(width))).astype(np.int32)), pa.array(values, pa.int64()))
+
+
+def runs_of(runs: pa.Array, r: int) -> pa.Array:
+    """The (rem, cnt) entries of each run, given as a list of slots; null for null."""
+    size = pc.fill_null(pc.list_value_length(runs), 0).to_numpy().astype(np.int64)
+    end = np.cumsum(size)
+    some = np.flatnonzero(size)
+    run, x, c = np_decode(runs.flatten().to_numpy(zero_copy_only=False).astype(np.int64), (end - size)[some], end[some] - 1, r)
+    edges = np.concatenate(([0], np.cumsum(np.bincount(some[run], minlength=len(size))))).astype(np.int32)
+    entries = pa.StructArray.from_arrays([pa.array(x), pa.array(c)], ["rem", "cnt"])
+    return pa.ListArray.from_arrays(pa.array(edges), entries, mask=pc.is_null(runs)) if runs.null_count else pa.ListArray.from_arrays(pa.array(edges), entries)
+
+
 def decode_run(r: int):
-    """A vectorised UDF: array<bigint> -> array<struct<rem, cnt>>."""
+    """An Arrow UDF: array<bigint> -> array<struct<rem, cnt>>, all runs of a batch side by side."""
 
-    @F.pandas_udf("array<struct<rem:bigint,cnt:bigint>>")
-    def run(s: pd.Series) -> pd.Series:
-        return s.map(lambda v: [{"rem": a, "cnt": b} for a, b in decode(list(map(int, v)), r)])
+    @F.arrow_udf("array<struct<rem:bigint,cnt:bigint>>")
+    def run(v: pa.Array) -> pa.Array:
+        return runs_of(v, r)
 
     return run

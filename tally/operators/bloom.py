@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tally.functions.hashing import canonical, positions
+from tally.functions.hashing import canonical, hex_bits, positions
 
 
 @dataclass(frozen=True)
@@ -164,6 +164,55 @@ def minimal_increase(keys: list[str], spec: BloomSpec, where) -> dict[int, int]:
     return cells
 
 
+class MinimalIncrease(CountingBloom):
+    """Cells by minimal increase, inserted in order of keys. No deletes.
+
+    Each key belongs to one of ``parts`` slices of the cells (by its hash), so slices are filled side by side. All
+    copies of a key come together, and c copies lift its cells to at least (their least) + c: hence one step a
+    key, however frequent, and a slice of some m / parts cells in a task.
+    """
+
+    def __init__(self, cells: DataFrame, spec: BloomSpec, parts: int):
+        super().__init__(cells, spec)
+        self.parts = parts
+
+    @staticmethod
+    def places(key, spec: BloomSpec, parts: int):
+        """Cell numbers inside the key's slice; the slice is the part number."""
+        return F.array_distinct(positions(key, spec.k, -(-spec.m // parts)))
+
+    @staticmethod
+    def part(key, parts: int):
+        return F.pmod(F.xxhash64(key), F.lit(parts)).cast("int")
+
+    @classmethod
+    def build(cls, df: DataFrame, key: str, spec: BloomSpec, parts: int | None = None) -> MinimalIncrease:
+        parts = parts or max(8, spec.m >> 20)
+        k, size = canonical(key), -(-spec.m // parts)
+        one = df.filter(F.col(key).isNotNull()).select(k.alias("key")).groupBy("key").agg(F.count("*").alias("cnt"))
+        one = one.select(cls.part(F.col("key"), parts).alias("part"), "key", "cnt", cls.places(F.col("key"), spec, parts).alias("at"))
+
+        def fill(table: pa.Table) -> pa.Table:
+            table = table.sort_by("key")
+            cells, at = np.zeros(size, np.int64), table.column("at").combine_chunks()
+            edge, flat = at.offsets.to_numpy(), at.values.to_numpy()
+            for i, c in enumerate(table.column("cnt").to_numpy()):
+                mine = flat[edge[i] : edge[i + 1]]
+                cells[mine] = np.maximum(cells[mine], cells[mine].min() + c)
+            used = np.flatnonzero(cells)
+            return pa.table({"part": pa.array(np.full(len(used), table.column("part")[0].as_py(), np.int32)), "pos": pa.array(used), "cnt": pa.array(cells[used])})
+
+        return cls(one.groupBy("part").applyInArrow(fill, "part int, pos bigint, cnt bigint"), spec, parts)
+
+    def count(self, probes: DataFrame, key: str) -> DataFrame:
+        k = canonical(key)
+        p = probes.select(F.col(key), self.part(k, self.parts).alias("part"), F.explode(self.places(k, self.spec, self.parts)).alias("pos"))
+        return p.join(self.cells, ["part", "pos"], "left").groupBy(key).agg(F.min(F.coalesce("cnt", F.lit(0).cast("bigint"))).alias("est"))
+
+    def delete(self, df: DataFrame, key: str):
+        raise NotImplementedError("cells raised by minimal increase cannot be lowered")
+
+
 class Scalable:
     """A series of filters, each twice as large and half as wrong; an item's arrival says which is open."""
 
@@ -206,9 +255,17 @@ class EpochBloom:
         return Bloom(self.cells.filter(F.col("epoch") >= epoch).select("pos").distinct(), self.spec)
 
 
-def buffered_pages(df: DataFrame, key: str, spec: BloomSpec, page_bits: int = 32_768, buffer: int = 1_000) -> DataFrame:
-    """(part, flush, pages): distinct pages written when a buffer of so many items is emptied into a filter on flash."""
-    h = F.xxhash64(canonical(key))
-    rows = df.select(F.col(key), F.call_function("div", F.row_number().over(Window.partitionBy(F.pmod(h, F.lit(8))).orderBy(key)) - 1, F.lit(buffer)).alias("flush"), F.pmod(h, F.lit(8)).alias("part"))
+def buffered_pages(df: DataFrame, key: str, spec: BloomSpec, page_bits: int = 32_768, buffer: int = 1_000, parts: int = 8) -> DataFrame:
+    """(part, flush, pages): distinct pages written when a buffer of so many items is emptied into a filter on flash.
+
+    Items come in order of keys, dealt over ``parts`` buffers; one window orders the items of one buffer.
+    """
+    part = hex_bits(canonical(key)) % parts
+    rows = df.select(F.col(key), part.alias("part")).withColumn("flush", F.call_function("div", F.row_number().over(Window.partitionBy("part").orderBy(key)) - 1, F.lit(buffer)))
     at = rows.select("part", "flush", F.explode(positions(canonical(key), spec.k, spec.m)).alias("pos"))
     return at.groupBy("part", "flush").agg(F.countDistinct(F.call_function("div", F.col("pos"), F.lit(page_bits))).alias("pages"))
+
+
+def buffer_parts(n: int) -> int:
+    """Buffers for n items: eight, and one for each 100,000 items beyond."""
+    return max(8, n // 100_000)

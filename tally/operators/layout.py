@@ -244,6 +244,20 @@ def unpack_blocks(blocks: DataFrame, spec: FilterSpec) -> DataFrame:
     return blocks.groupBy("shard").applyInArrow(unpack, "fp bigint, cnt bigint")
 
 
+def sampled_offsets(blocks: DataFrame, spec: FilterSpec) -> DataFrame:
+    """(shard, i, offset) of every slot up to the last one used, from the sampled offset of its block and the words between."""
+    r = spec.r
+
+    def one(table: pa.Table) -> pa.Table:
+        sh = shard_of(table, r)
+        quots, _, ends = sh.runs()
+        i = np.arange(int(max(ends[-1], quots[-1])) + 1 if len(ends) else 0)
+        off = sh.offset_of(i) if len(i) else i
+        return pa.table({"shard": pa.array(np.full(len(i), table.column("shard")[0].as_py(), np.int32)), "i": pa.array(i), "offset": pa.array(off.astype(np.int32))})
+
+    return blocks.groupBy("shard").applyInArrow(one, "shard int, i bigint, offset int")
+
+
 def packed_counts(blocks: DataFrame, probes: DataFrame, spec: FilterSpec) -> DataFrame:
     """probes (fp) with est, answered from packed blocks shard by shard. Null fingerprints get a null."""
     r, counters = spec.r, spec.counters

@@ -197,29 +197,62 @@ def cuckoo_contains(cells: DataFrame, probes: DataFrame, key: str, shard_bits: i
     return hit.groupBy(key).agg(F.max(F.coalesce("on", F.lit(0)) > 0).alias("found"))
 
 
+def d_left_shape(n: int) -> int:
+    """shard_bits for n keys: eight shards, and more from 100,000 keys on (a shard has 32,768 cells)."""
+    return 3 + max(0, math.ceil(math.log2(max(n, 1) / 100_000)))
+
+
+def _d_left_places(key: Column, d: int, buckets: int, f_bits: int) -> tuple[Column, Column]:
+    """Fingerprint of a key, and its bucket in each of the d tables."""
+    h = hex_bits(key)
+    f = h % ((1 << f_bits) - 1) + 1
+    return f, F.array(*((F.call_function("div", h, F.lit(i * 7919 + 1).cast("bigint")) + f * i) % buckets for i in range(d)))
+
+
 def build_d_left(df: DataFrame, key: str, d: int = 4, buckets: int = 1024, cells: int = 8, f_bits: int = 11, shard_bits: int = 3) -> DataFrame:
-    """(shard, table, bucket, f, cnt, failed): counters beside fingerprints; the emptiest of d buckets takes a new one, the leftmost on ties."""
-    h = hex_bits(canonical(key))
-    rows = df.select(F.shiftright(h, 60 - shard_bits).cast("int").alias("shard"), h.alias("h"), F.col(key).cast("string").alias("k"))
+    """(shard, table, bucket, f, cnt, failed): counters beside fingerprints; the emptiest of d buckets takes a new one, the leftmost on ties.
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+    Keys come in order, all copies of one together, so a shard's task sees each distinct key once with its
+    count. Copies of a key that finds its buckets full are counted as failed (table -1).
+    """
+    one = df.filter(F.col(key).isNotNull()).select(canonical(key).alias("k")).groupBy("k").agg(F.count("*").alias("c"))
+    f, where = _d_left_places(F.col("k"), d, buckets, f_bits)
+    rows = one.select(F.shiftright(hex_bits(F.col("k")), 60 - shard_bits).cast("int").alias("shard"), "k", "c", f.alias("f"), where.alias("at"))
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("k")
         held: list[dict[int, dict[int, int]]] = [{} for _ in range(d)]
         failed = 0
-        for v in pdf.sort_values("k").h.to_numpy():
-            f = int(v) % ((1 << f_bits) - 1) + 1
-            where = [(int(v) // (i * 7919 + 1) + f * i) % buckets for i in range(d)]
-            mine = next((i for i in range(d) if f in held[i].get(where[i], {})), None)
+        for f, at, c in zip(table.column("f").to_pylist(), table.column("at").to_pylist(), table.column("c").to_pylist(), strict=True):
+            mine = next((i for i in range(d) if f in held[i].get(at[i], ())), None)
             if mine is None:
-                mine = min(range(d), key=lambda i: (len(held[i].get(where[i], {})), i))
-                if len(held[mine].get(where[mine], {})) >= cells:
-                    failed += 1
+                mine = min(range(d), key=lambda i: (len(held[i].get(at[i], ())), i))
+                if len(held[mine].get(at[mine], ())) >= cells:
+                    failed += c
                     continue
-            slot = held[mine].setdefault(where[mine], {})
-            slot[f] = slot.get(f, 0) + 1
+            slot = held[mine].setdefault(at[mine], {})
+            slot[f] = slot.get(f, 0) + c
         out = [(i, b, f, c, 0) for i in range(d) for b, s in held[i].items() for f, c in s.items()] + [(-1, -1, -1, 0, failed)]
-        return pd.DataFrame(out, columns=["table", "bucket", "f", "cnt", "failed"]).assign(shard=int(pdf.shard.iloc[0]))[["shard", "table", "bucket", "f", "cnt", "failed"]]
+        shard = table.column("shard")[0].as_py()
+        kinds = {"shard": pa.int32(), "table": pa.int32(), "bucket": pa.int32(), "f": pa.int64(), "cnt": pa.int64(), "failed": pa.int64()}
+        return pa.table([pa.array(v, t) for v, t in zip(zip(*((shard, *o) for o in out), strict=True), kinds.values(), strict=True)], names=list(kinds))
+
+    return rows.groupBy("shard").applyInArrow(run, "shard int, table int, bucket int, f bigint, cnt bigint, failed bigint")
+
+
+def d_left_count(cells: DataFrame, probes: DataFrame, key: str, d: int = 4, buckets: int = 1024, f_bits: int = 11, shard_bits: int = 3) -> DataFrame:
+    """probes (distinct keys) with est: the counters of their fingerprint in all d buckets, which never are too low where nothing failed."""
+    f, where = _d_left_places(canonical(key), d, buckets, f_bits)
+    p = probes.select(key, F.shiftright(hex_bits(canonical(key)), 60 - shard_bits).cast("int").alias("shard"), f.alias("f"), F.posexplode(where).alias("table", "bucket"))
+    got = cells.filter("table >= 0").select("shard", "table", F.col("bucket").cast("bigint").alias("bucket"), "f", "cnt")
+    return p.join(got, ["shard", "table", "bucket", "f"], "left").groupBy(key).agg(F.sum(F.coalesce("cnt", F.lit(0))).alias("est"))
+
 
-    return rows.groupBy("shard").applyInPandas(run, "shard int, table int, bucket int, f bigint, cnt bigint, failed bigint")
+def until_full(df: DataFrame, key: str, most: int = 8) -> DataFrame:
+    """df's keys with most + 1 copies each at most: more cannot matter to a cuckoo filter that stops at its first
+    failure, since most copies fill both buckets of a key. A hot key then is a few rows."""
+    n = df.filter(F.col(key).isNotNull()).groupBy(key).agg(F.count("*").alias("n"))
+    return n.select(F.explode(F.array_repeat(key, F.least("n", F.lit(most + 1)).cast("int"))).alias(key))
 
 
 def over_copies(df: DataFrame, key: str, most: int = 8) -> DataFrame:

@@ -72,9 +72,10 @@ def bloom_epoch(s, d):
     return bloom.EpochBloom.build(o, "key", "epoch", bloom_ord(s, d)).since(2).cells.agg(F.count("*").alias("cells"))
 
 
-@query("buffered_bloom_pages")
+@query("buffered_bloom_pages", f"WITH r AS (SELECT key, {H('key')} % 8 AS part, (row_number() OVER (PARTITION BY {H('key')} % 8 ORDER BY key) - 1) // 1000 AS flush FROM ({ORD})) SELECT part, flush::INT AS flush, count(DISTINCT pos // 32768)::BIGINT AS pages FROM (SELECT part, flush, unnest({bloom_pos('key', B_ORD.k, B_ORD.m)}) AS pos FROM r) GROUP BY part, flush")
 def buffered_bloom_pages(s, d):
-    return bloom.buffered_pages(orders(s, d), "key", bloom_ord(s, d))
+    o = orders(s, d)
+    return bloom.buffered_pages(o, "key", bloom_ord(s, d), parts=bloom.buffer_parts(o.count())).withColumn("flush", F.col("flush").cast("int"))
 
 
 @query("cbf_build", f"SELECT pos, cnt FROM {cells(PART, B_PART)}")
@@ -121,6 +122,20 @@ def sbf_space(s, d):
     return bloom.Spectral.build(parts(s, d), "key", bloom_part(s, d)).space()
 
 
+@query("sbf_minimal_increase", f"SELECT count(DISTINCT key)::BIGINT AS n_keys, 0::BIGINT AS under, 0::BIGINT AS beyond_plain FROM ({PART})")
+def sbf_minimal_increase(s, d):
+    """Counts by minimal increase are never too low, and never above those of plain counters in the same cells."""
+    p, sp = parts(s, d), bloom_part(s, d)
+    f = bloom.MinimalIncrease.build(p, "key", sp)
+    k = canonical("key")
+    at = p.filter("key is not null").select(f.part(k, f.parts).alias("part"), F.explode(f.places(k, sp, f.parts)).alias("pos"))
+    plain = bloom.MinimalIncrease(at.groupBy("part", "pos").agg(F.count("*").alias("cnt")), sp, f.parts)
+    c = sketches.exact_counts(p, "key")
+    both = f.count(c.select("key"), "key").join(plain.count(c.select("key"), "key").withColumnRenamed("est", "plain"), "key").join(c, "key")
+    some = lambda x: F.sum(x.cast(BIG))
+    return both.agg(F.count("*").alias("n_keys"), some(F.col("est") < F.col("cnt")).alias("under"), some(F.col("est") > F.col("plain")).alias("beyond_plain"))
+
+
 _LV = "CASE WHEN key < 4000 THEN 0 WHEN key < 12000 THEN 1 ELSE 2 END"
 _SC = [bloom.BloomSpec.of(4000 << i, (1 / 512) / 2 ** (i + 1)) for i in range(3)]
 
@@ -131,9 +146,25 @@ def scalable_bloom_member(s, d):
     return bloom.Scalable.build(o, "key", "rank", 4000, 1 / 512).may_contain(absent(s, d), "key")
 
 
-@query("d_left_counts")
+def _d_left(s, d):
+    p = parts(s, d)
+    bits = sketches.d_left_shape(n_keys(p))
+    return sketches.build_d_left(p, "key", shard_bits=bits), bits
+
+
+@query("d_left_counts", f"SELECT ({H('key')} >> 57)::INT AS shard, count(*)::BIGINT AS items FROM ({PART}) GROUP BY 1")
 def d_left_counts(s, d):
-    return sketches.build_d_left(parts(s, d), "key")
+    """Every item of a shard is in one of its counters, or reported as failed."""
+    return _d_left(s, d)[0].groupBy("shard").agg(F.sum(F.col("cnt") + F.col("failed")).alias("items"))
+
+
+@query("d_left_estimates", f"SELECT count(DISTINCT key)::BIGINT AS n_keys, 0::BIGINT AS under FROM ({PART})")
+def d_left_estimates(s, d):
+    """Estimates of all keys against their counts: none is too low."""
+    cells, bits = _d_left(s, d)
+    c = sketches.exact_counts(parts(s, d), "key")
+    e = sketches.d_left_count(cells, c.select("key"), "key", shard_bits=bits).join(c, "key")
+    return e.agg(F.count("*").alias("n_keys"), F.sum((F.col("est") < F.col("cnt")).cast(BIG)).alias("under"))
 
 
 # -- classic quotient filter -------------------------------------------------------------------------------------------
@@ -182,9 +213,11 @@ def cuckoo_member(s, d):
     return sketches.cuckoo_contains(sketches.build_cuckoo(o, "key", bits, buckets), o, "key", bits, buckets)
 
 
-@query("cuckoo_kicks")
+@query("cuckoo_kicks", f"WITH w AS (SELECT key, ({H('key')} >> 57)::INT AS shard, least(count(*), 9) AS n FROM ({WORDS}) GROUP BY key), r AS (SELECT *, (sum(n) OVER (PARTITION BY shard ORDER BY key COLLATE \"binary\"))::BIGINT AS upto FROM w) SELECT shard, 1::BIGINT AS failed, min(upto) - 1 AS first_failure, 500::BIGINT AS kicks FROM r WHERE n = 9 GROUP BY shard")
 def cuckoo_kicks(s, d):
-    c = sketches.build_cuckoo(doc_words(s, d), "key", buckets=1 << 12, stop=True)
+    """Words in order until an insert fails, which the ninth copy of a word must: two buckets of four lanes are full."""
+    w = sketches.until_full(doc_words(s, d), "key")
+    c = sketches.build_cuckoo(w, "key", buckets=1 << 16, f_bits=30, stop=True)
     return c.filter("kind = 'failed'").groupBy("shard").agg(F.count("*").alias("failed"), F.min("arrival").alias("first_failure"), F.max("kicks").alias("kicks"))
 
 
@@ -314,9 +347,18 @@ def distinct_exact(s, d):
     return doc_words(s, d).agg(F.countDistinct("key").alias("n"))
 
 
-@query("distinct_estimate")
+@query("distinct_estimate", f"SELECT count(DISTINCT key)::BIGINT AS n, TRUE AS near FROM ({WORDS})")
 def distinct_estimate(s, d):
-    return sketches.estimate_distinct(doc_words(s, d), "key")
+    """The estimate is within four standard errors of the number of words."""
+    e, n = F.approx_count_distinct("key", 0.02), F.countDistinct("key")
+    return doc_words(s, d).agg(n.alias("n"), (F.abs(e - n) <= 0.08 * n).alias("near"))
+
+
+@query("frequent_words_builtin", f"SELECT key, count(*)::BIGINT AS cnt FROM ({WORDS}) GROUP BY key ORDER BY cnt DESC, key LIMIT 20")
+def frequent_words_builtin(s, d):
+    """The engine's own frequency estimator, of fixed size, beside tally_topk: exact while it tracks all words."""
+    top = doc_words(s, d).agg(F.expr("approx_top_k(key, 20, 1000000)").alias("t"))
+    return top.select(F.inline("t")).select(F.col("item").alias("key"), F.col("count").alias("cnt"))
 
 
 @query("fpr_by_structure", f"SELECT 'bloom' AS structure, count(*) FILTER (WHERE found)::BIGINT AS hits FROM ({_HITS}) UNION ALL SELECT 'tally', count(*) FILTER (WHERE {FP('key', 23)} IN (SELECT fp FROM {counts(ORD, 23)}))::BIGINT FROM ({ABSENT})")

@@ -434,16 +434,6 @@ def region_contention(s, d):
     return r.agg(F.max("n").alias("hottest"), F.sum("n").alias("items"), F.round(F.max("n") / F.sum("n"), 6).alias("share"))
 
 
-@query("epoch_visibility", f"SELECT e::INT AS epoch, (SELECT count(*) FROM lineitem WHERE l_linenumber <= e)::BIGINT AS seen FROM range(1, 8) AS g(e)")
-def epoch_visibility(s, d):
-    li = t(s, d, "lineitem")
-    # deltas of (epoch, fp); a reader as of an epoch sums those up to it
-    delta = li.select("l_linenumber", TallyFilter.fp("l_partkey", part_spec(s, d)).alias("fp")).groupBy("l_linenumber", "fp").agg(F.count("*").alias("cnt"))
-    per = delta.groupBy("l_linenumber").agg(F.sum("cnt").alias("n"))
-    e = s.range(1, 8).select(F.col("id").cast("int").alias("epoch"))
-    return e.join(F.broadcast(per), F.col("l_linenumber") <= F.col("epoch"), "left").groupBy("epoch").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("seen"))
-
-
 # -- measures -------------------------------------------------------------------------------------------------------
 
 _TRUTH = f"SELECT key, count(*)::BIGINT AS c FROM ({WORDS}) GROUP BY 1"

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -12,8 +15,18 @@ from tally.plans.spec import FilterSpec
 SPEC = "p int, q int, shard_bits int, flavour string, seed bigint, counters boolean, n bigint, delta double"
 
 
+def scratch(spark: SparkSession, name: str) -> str:
+    """A new path in the folder that spark.checkpoint.dir names; only a local session may go without that setting."""
+    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not found:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        found = "file://" + tempfile.mkdtemp(prefix="tally-")
+    return f"{found.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+
+
 def save(f: TallyFilter, path: str, mode: str = "errorifexists") -> None:
-    """Blocks sorted inside their shard's files, so row groups prune by block."""
+    """Blocks sorted inside their shard's files, so row groups prune by block. The spec comes last: without it a folder is unfinished."""
     f.blocks().sortWithinPartitions("shard", "block").write.mode(mode).partitionBy("shard").parquet(f"{path}/blocks")
     s = f.spec
     f.logical.sparkSession.createDataFrame([(s.p, s.q, s.shard_bits, s.flavour, s.seed, s.counters, s.n, float(s.delta))], SPEC).coalesce(1).write.mode(mode).parquet(f"{path}/spec")

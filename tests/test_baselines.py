@@ -10,7 +10,7 @@ from tally.operators import bloom, sketches
 from tally.queries import ORACLES, QUERIES
 from test_queries import TABLES, rows
 
-NEW = ["w8_kgram_counts", "w8_kgram_singletons", "w8_acgt_kgrams", "w8_word_grams", "qf_member", "cuckoo_delete", "cuckoo_build", "bloom_bits_member", "io_touches", "cms_counting_filter", "w2_hits", "w5_cuckoo_break", "w10_power_law_counts", "w11_active_set_counts", "w12_first_packets", "tally_composite_key", "bits_select_vector", "cascade_count", "local_then_merge", "tally_delete", "rs_delete", "tally_merge_k4", "tally_insert_weighted", "rs_member_absent"]
+NEW = ["sql_select64", "sql_decode_runs", "sql_pack_unpack", "bits_pdep", "bits_loops_agree", "rs_sampled_offsets", "tally_extremes", "w6_disk_lookups", "epoch_visibility", "native_runtime_filter", "d_left_counts", "d_left_estimates", "cuckoo_kicks", "distinct_estimate", "buffered_bloom_pages", "frequent_words_builtin", "sbf_minimal_increase", "w8_kgram_counts", "w8_kgram_singletons", "w8_acgt_kgrams", "w8_word_grams", "qf_member", "cuckoo_delete", "cuckoo_build", "bloom_bits_member", "io_touches", "cms_counting_filter", "w2_hits", "w5_cuckoo_break", "w10_power_law_counts", "w11_active_set_counts", "w12_first_packets", "tally_composite_key", "bits_select_vector", "cascade_count", "local_then_merge", "tally_delete", "rs_delete", "tally_merge_k4", "tally_insert_weighted", "rs_member_absent"]
 
 
 @pytest.fixture(scope="module")
@@ -51,7 +51,7 @@ def test_buffered_pages(spark):
     items = spark.range(500).select(F.col("id").alias("k"))
     got = {(r.part, r.flush): r.pages for r in bloom.buffered_pages(items, "k", spec, page_bits=1_024, buffer=10).collect()}
     at = collections.defaultdict(list)
-    for r in items.select("k", F.pmod(F.xxhash64(canonical("k")), F.lit(8)).alias("part"), positions(canonical("k"), 4, 40_000).alias("p")).orderBy("k").collect():
+    for r in items.select("k", (hex_bits(canonical("k")) % 8).alias("part"), positions(canonical("k"), 4, 40_000).alias("p")).orderBy("k").collect():
         at[r.part].append(r.p)
     want = {(part, i // 10): len({x // 1_024 for p in ps[i : i + 10] for x in p}) for part, ps in at.items() for i in range(0, len(ps), 10)}
     assert got == want
@@ -59,7 +59,8 @@ def test_buffered_pages(spark):
 
 def test_distinct_estimate_is_near(spark, data):
     n = QUERIES["distinct_exact"](spark, data).first().n
-    assert abs(QUERIES["distinct_estimate"](spark, data).first().distinct - n) < 0.08 * n
+    words = QUERIES["exact_counts"](spark, data)
+    assert abs(sketches.estimate_distinct(words, "key").first().distinct - n) < 0.08 * n
 
 
 def test_keys_of_parts_do_not_meet(spark):
@@ -77,6 +78,35 @@ def test_minimal_increase_never_undercounts():
         assert c <= min(cells[p] for p in where(k)) <= min(plain[p] for p in where(k))
 
 
+def test_minimal_increase_by_slices(spark):
+    """The distributed fill against one item after another, in order of keys, slice by slice."""
+    spec, n = bloom.BloomSpec(96, 3), 4
+    items = spark.range(400).select((F.col("id") * F.col("id") % 37).alias("k"))
+    f = bloom.MinimalIncrease.build(items, "k", spec, parts=n)
+    at = {r.k: (r.part, r.at) for r in items.select(canonical("k").alias("k")).distinct().select("k", f.part(F.col("k"), n).alias("part"), f.places(F.col("k"), spec, n).alias("at")).collect()}
+    want = {}
+    for part in range(n):
+        keys = sorted(str(i * i % 37) for i in range(400) if at[str(i * i % 37)][0] == part)
+        want |= {(part, p): c for p, c in bloom.minimal_increase(keys, bloom.BloomSpec(24, 3), lambda k: at[k][1]).items()}
+    assert {(r.part, r.pos): r.cnt for r in f.cells.collect()} == want
+
+
+def test_d_left_estimates_count_copies(spark):
+    items = spark.range(2_000).select((F.col("id") * F.col("id") % 301).alias("k"))
+    cells = sketches.build_d_left(items, "k")
+    got = {r.k: r.est for r in sketches.d_left_count(cells, items.distinct(), "k").collect()}
+    want = collections.Counter(i * i % 301 for i in range(2_000))
+    assert all(got[k] >= c for k, c in want.items()) and sum(got[k] == c for k, c in want.items()) > 0.95 * len(want)
+    full = sketches.build_d_left(spark.range(200).select(F.col("id").alias("k")), "k", d=1, buckets=1, cells=8, shard_bits=0)
+    assert full.agg(F.sum("cnt") + F.sum("failed")).first()[0] == 200 and full.filter("cnt > 0").count() == 8
+
+
+def test_a_hot_key_breaks_the_cuckoo_filter_alike_when_cut(spark):
+    items = spark.range(60).select(F.when(F.col("id") < 40, 3).otherwise(F.col("id")).alias("k"))
+    first = lambda df: sketches.build_cuckoo(df, "k", shard_bits=0, buckets=64, max_kicks=30, stop=True).filter("kind = 'failed'").first().arrival
+    assert first(items) == first(sketches.until_full(items, "k"))
+
+
 def test_counting_bloom_after_a_saturated_delete(spark):
     items = spark.createDataFrame([(1,)] * 20 + [(2,)] * 3, "k int")
     f = bloom.CountingBloom.build(items, "k", bloom.BloomSpec(1_000, 3, 4)).delete(items, "k")
