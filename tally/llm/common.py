@@ -13,6 +13,9 @@ from pyspark.sql import functions as F
 #: Bytes of text that one vectorised step holds at most (a longer text is a step of its own).
 STEP_BYTES = 1 << 18
 
+#: A node with more than this share of all edges is hot.
+HOT_SHARE = 1 / 200
+
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder that all executors share. A local session that names none gets a temporary one; a cluster must name it."""
@@ -155,7 +158,9 @@ def components(edges: DataFrame, name: str = "components", rounds: int = 60) ->
     """(node, root): the smallest node reachable from each node of edges(a, b).
 
     Each partition first shrinks its edges to a forest, twice; then nodes alternately hand their larger and
-    smaller neighbours to their least one, until nothing changes. No task and no driver holds a component.
+    smaller neighbours to their least one, until nothing changes. No task and no driver holds a component: a
+    node with more than a share of all edges (there are 1 / HOT_SHARE of those at most) gets its least neighbour by
+    broadcast, and its edges are dealt over many tasks.
     """
 
     def forest(batches):
@@ -176,26 +181,36 @@ def components(edges: DataFrame, name: str = "components", rounds: int = 60) ->
         out = [p for p in out if p[0] != p[1]]
         yield pa.RecordBatch.from_pydict({"a": pa.array([p[0] for p in out], pa.int64()), "b": pa.array([p[1] for p in out], pa.int64())})
 
+    def handed(edges: DataFrame, n: int) -> tuple[DataFrame, DataFrame]:
+        """edges(a, b) with m, the least of b and a over the node a; and the (a, m) of all nodes. n: number of edges."""
+        least = edges.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("degree")).select("a", F.least("a", "m").alias("m"), "degree")
+        few = F.col("degree") <= max(1, int(n * HOT_SHARE))
+        hot = least.filter(~few).select("a", F.col("m").alias("hot_m"))
+        # hot edges are dealt by both ends and meet nothing there
+        by = edges.join(F.broadcast(hot), "a", "left").withColumn("deal", F.when(F.col("hot_m").isNull(), 0).otherwise(1 + F.pmod(F.xxhash64("b"), F.lit(4096))))
+        got = by.join(least.filter(few).select("a", "m", F.lit(0).cast("bigint").alias("deal")), ["a", "deal"], "left")
+        return got.select("a", "b", F.coalesce("hot_m", "m").alias("m")), least.select("a", "m")
+
     kind = "a long, b long"
     e = edges.select("a", "b").mapInArrow(forest, kind)
     # nodes with edges of several partitions meet once more before the rounds begin
     e = stored(e.repartition("a").mapInArrow(forest, kind), name)
-    before = None
+    before, n = None, e.count()
     for _ in range(rounds):
         both = e.union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         # larger neighbours go to the least one of the whole neighbourhood
-        e2 = both.filter("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        got, least = handed(both, 2 * n)
+        e2 = got.filter("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
         e2 = e2.union(least.filter("m < a").select("a", F.col("m").alias("b")))
-        least2 = e2.groupBy("a").agg(F.min("b").alias("m"))
         # and smaller ones too, so that chains fold up
-        e3 = e2.join(least2, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a > b").union(least2.select("a", F.col("m").alias("b"))).distinct()
+        got, least = handed(e2, 3 * n)
+        e3 = got.select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a > b").union(least.select("a", F.col("m").alias("b"))).distinct()
         e = stored(e3, name)
         # stars stay as they are: every node has one edge, and no edge leaves a root
         now = e.agg(F.count("*"), F.bit_xor(F.xxhash64("a", "b")), F.sum(F.xxhash64("b", "a").cast("decimal(38,0)"))).first()
         if now == before:
             break
-        before = now
+        before, n = now, now[0]
     else:
         raise RuntimeError("components did not settle")
     roots = e.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct()
