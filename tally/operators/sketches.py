@@ -255,6 +255,17 @@ def until_full(df: DataFrame, key: str, most: int = 8) -> DataFrame:
     return n.select(F.explode(F.array_repeat(key, F.least("n", F.lit(most + 1)).cast("int"))).alias(key))
 
 
+def until_certain(df: DataFrame, key: str, shard_bits: int = 3, most: int = 8) -> DataFrame:
+    """df's keys as far as a cuckoo filter of these shards takes them in order of keys before it must fail: up to the
+    first key of each shard with more than ``most`` copies, and most + 1 copies of it. Shards without one keep all."""
+    order = F.col(key).cast("string")
+    n = df.filter(F.col(key).isNotNull()).groupBy(key).agg(F.count("*").alias("n"))
+    n = n.withColumn("shard", F.shiftright(hex_bits(canonical(key)), 60 - shard_bits).cast("int"))
+    last = n.filter(F.col("n") > most).groupBy("shard").agg(F.min(order).alias("last"))
+    n = n.join(F.broadcast(last), "shard", "left").filter(F.col("last").isNull() | (order <= F.col("last")))
+    return n.select(F.explode(F.array_repeat(key, F.least("n", F.lit(most + 1)).cast("int"))).alias(key))
+
+
 def over_copies(df: DataFrame, key: str, most: int = 8) -> DataFrame:
     """Keys with more copies than the two buckets of a cuckoo filter can take."""
     return df.groupBy(key).agg(F.count("*").alias("copies")).filter(F.col("copies") > most)

@@ -9,7 +9,7 @@ from tally.operators import kgrams
 from tally.operators.filters import RankSelectFilter, TallyFilter, prefilter_join
 from tally.operators.layout import place, split
 from tally.operators.packed import PackedFilter
-from tally.operators.sketches import build_cuckoo, scan_costs
+from tally.operators.sketches import build_cuckoo, scan_costs, until_certain
 from tally.plans.spec import FilterSpec
 from tally.queries.registry import ABSENT, FP, H, LORD, ORD, PART, S_ORD, S_PART, S_UNARY, S_WORD, WORDS, absent, counts, doc_words, layout_ctes, lorders, ord_spec, orders, part_spec, parts, query, sized, t, unary_spec, word_spec
 from tally.sources import generators
@@ -73,8 +73,10 @@ def w4_zipf_absent(s, d):
 
 @query("w5_cuckoo_break", f"WITH c AS (SELECT ({H('key')} >> 57)::INT AS shard, count(*) AS n FROM ({WORDS}) GROUP BY key, 1) SELECT shard, max(n) > 8 AS broken FROM c GROUP BY shard")
 def w5_cuckoo_break(s, d):
-    """A cuckoo filter filled with all words until an insert fails: certain where a word has more copies than two buckets have lanes."""
-    w = doc_words(s, d)
+    """A cuckoo filter filled with all words until an insert fails: certain where a word has more copies than two buckets have lanes.
+
+    Words come in order, so what stands behind a shard's first such word is never inserted and stays where it is."""
+    w = until_certain(doc_words(s, d), "key")
     c = build_cuckoo(w, "key", buckets=1 << 14, stop=True)
     return c.groupBy("shard").agg((F.sum((F.col("kind") == "failed").cast("int")) > 0).alias("broken"))
 

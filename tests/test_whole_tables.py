@@ -76,3 +76,15 @@ def test_count_min_as_counting_filter_is_near_exact(spark, large):
     got = QUERIES["cms_counting_filter_counts"](spark, large).collect()
     assert len(got) == 2 * N and all(r.est >= (r.key >= 0) for r in got)
     assert sum(r.est != (r.key >= 0) for r in got) <= 2 * N / 512
+
+
+def test_cuckoo_break_groups_only_words_ahead_of_the_certain_failure(spark):
+    from tally.operators.sketches import build_cuckoo, until_certain
+
+    # 2000 keys of one to three copies in a scattered order, key 01500 with many
+    df = spark.range(6000).selectExpr("lpad(CAST(id * 7 % 2000 AS STRING), 5, '0') AS key").union(spark.range(5000).selectExpr("'01500'"))
+    few = until_certain(df, "key", shard_bits=1)
+    whole, cut = (sorted(map(tuple, build_cuckoo(x, "key", shard_bits=1, buckets=1 << 14, stop=True).collect()), key=str) for x in (df, few))
+    assert whole == cut and "failed" in {r[1] for r in whole}
+    held = few.groupBy("key").count().collect()
+    assert max(r["count"] for r in held) == 9 and few.count() < 6000
