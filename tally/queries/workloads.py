@@ -10,6 +10,7 @@ from tally.operators.filters import RankSelectFilter, TallyFilter, prefilter_joi
 from tally.operators.layout import place, split
 from tally.operators.packed import PackedFilter
 from tally.operators.sketches import build_cuckoo, scan_costs, until_certain
+from tally.operators.supergrams import gram_filter
 from tally.plans.spec import FilterSpec
 from tally.queries.registry import ABSENT, FP, H, LORD, ORD, PART, S_ORD, S_PART, S_UNARY, S_WORD, WORDS, absent, counts, doc_words, layout_ctes, lorders, ord_spec, orders, part_spec, parts, query, sized, t, unary_spec, word_spec
 from tally.sources import generators
@@ -19,6 +20,8 @@ BIG = "bigint"
 S_GRAM = FilterSpec(36, 22, 4, "md5_60")
 #: Grams counted by 60 bits of the fast hash: among 2^24 grams two share one with a chance of one in 8000, so SQL counts the grams themselves.
 S_WIDE = FilterSpec(60, 22, 4)
+#: The same with three bits more, its shards by minimizers.
+S_STRETCH = FilterSpec(63, 22, 16)
 
 
 @query("w1_step_occupancy", f"WITH a AS (SELECT key, {FP('key', 23)} AS fp, (key * 20) // (SELECT count(*) FROM orders) AS step FROM ({ORD})) SELECT g.step::INT AS step, count(DISTINCT fp)::BIGINT AS stored FROM range(20) AS g(step) JOIN a ON a.step <= g.step GROUP BY g.step")
@@ -107,8 +110,13 @@ def grams(s, d):
     return kgrams.char_grams(t(s, d, "documents"), "text", 28).withColumnRenamed("gram", "key")
 
 
-def gram_counts(s, d, spec=S_GRAM):
-    return TallyFilter.build(grams(s, d), "key", spec).logical
+def gram_counts(s, d):
+    return TallyFilter.build(grams(s, d), "key", S_GRAM).logical
+
+
+def wide_gram_counts(s, d):
+    """Counts of grams that travel as stretches of text: a gram a row would be several times the text."""
+    return gram_filter(t(s, d, "documents"), "text", 28, S_STRETCH).logical
 
 
 def each(src: str) -> str:
@@ -117,12 +125,12 @@ def each(src: str) -> str:
 
 @query("w8_kgram_counts", f"SELECT sum(cnt)::BIGINT AS total, count(*)::BIGINT AS stored, max(cnt)::BIGINT AS most FROM {each(GRAMS)}")
 def w8_kgram_counts(s, d):
-    return gram_counts(s, d, S_WIDE).agg(F.sum("cnt").alias("total"), F.count("*").alias("stored"), F.max("cnt").alias("most"))
+    return wide_gram_counts(s, d).agg(F.sum("cnt").alias("total"), F.count("*").alias("stored"), F.max("cnt").alias("most"))
 
 
 @query("w8_kgram_singletons", f"SELECT count(*)::BIGINT AS singletons FROM {each(GRAMS)} WHERE cnt = 1")
 def w8_kgram_singletons(s, d):
-    return gram_counts(s, d, S_WIDE).filter("cnt = 1").agg(F.count("*").alias("singletons"))
+    return wide_gram_counts(s, d).filter("cnt = 1").agg(F.count("*").alias("singletons"))
 
 
 @query("w8_kgram_repeats", f"SELECT fp, cnt FROM {counts(GRAMS, 36)} WHERE cnt >= 100")
