@@ -24,7 +24,7 @@ from tally.plans.spec import FilterSpec
 #: Code points of a minimizer.
 INNER = 6
 #: Bytes of text that are cut at once, and of stretches that a task holds before it sends them.
-STEP, HELD = 1 << 19, 24 << 20
+STEP, HELD = 1 << 19, 20 << 20
 #: Grams that are fingerprinted at once.
 PIECE = 1 << 18
 
@@ -149,7 +149,7 @@ def hashes(stretch: pa.Array, k: int) -> tuple[np.ndarray, np.ndarray]:
 
 def gram_filter(df: DataFrame, text: str, k: int, spec: FilterSpec) -> TallyFilter:
     """A tally filter of all k-grams of df's texts, their shards by minimizers."""
-    buckets = min(4 * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1 << spec.shard_bits)
+    buckets = min(8 * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1 << spec.shard_bits)
     low = spec.p - spec.shard_bits
 
     def cut(batches):
@@ -196,26 +196,26 @@ def gram_filter(df: DataFrame, text: str, k: int, spec: FilterSpec) -> TallyFilt
             shards.append(np.frombuffer(pa.decompress(s, 4 * len(parts[-1][0]), "zstd", asbytes=True), "<u4"))
         every, n, shard = pa.concat_arrays([x for x, _ in parts]), np.concatenate([c for _, c in parts]), np.concatenate(shards)
         parts.clear()
+        shards.clear()
         d = every.dictionary_encode()
         total = np.bincount(d.indices.to_numpy(), n, len(d.dictionary)).astype(np.int64)
         of = np.zeros(len(total), np.uint64)
         of[d.indices.to_numpy()] = shard
-        out = []
+        held, out = d.dictionary, []
+        del every, n, shard, d  # a group's grams take some 200 MB where it is large
+        size = pc.binary_length(held).to_numpy()
         for some in (np.flatnonzero(total == 1), np.flatnonzero(total > 1)):
-            found, grams = [], []
-            at, upto = 0, np.cumsum(pc.binary_length(d.dictionary).to_numpy()[some])
+            upto = np.cumsum(size[some])
+            # no more grams than bytes
+            h, grams, at, full = np.empty(int(upto[-1]) if len(some) else 0, np.uint64), [], 0, 0
             while at < len(some):
                 to = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + 4 * PIECE)))
-                h, g = hashes(d.dictionary.take(pa.array(some[at:to])), k)
-                h >>= np.uint64(64 - low)
-                h |= np.repeat(of[some[at:to]], g) << np.uint64(low)
-                found.append(h)
+                x, g = hashes(held.take(pa.array(some[at:to])), k)
+                h[full : full + len(x)] = x >> np.uint64(64 - low) | np.repeat(of[some[at:to]], g) << np.uint64(low)
                 grams.append(g)
-                at = to
-            if found:
-                h, weighted = np.concatenate(found), total[some[0]] > 1
-                found.clear()
-                out.append(summed(h, np.repeat(total[some], np.concatenate(grams)) if weighted else None))
+                at, full = to, full + len(x)
+            if full:
+                out.append(summed(h[:full], np.repeat(total[some], np.concatenate(grams)) if total[some[0]] > 1 else None))
         fp, cnt = out[0] if len(out) == 1 else summed(np.concatenate([h for h, _ in out]), np.concatenate([c for _, c in out]))
         return pa.table({"fp": pa.array(fp.astype(np.int64), pa.int64()), "cnt": pa.array(cnt.astype(np.int64), pa.int64())})
 
