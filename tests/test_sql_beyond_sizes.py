@@ -9,6 +9,7 @@ NAMES = [
     "ablation_scan_cost",
     "bloom_bits_member",
     "bloom_build_bits",
+    "bloom_epoch",
 ]
 
 
