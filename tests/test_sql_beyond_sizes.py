@@ -10,6 +10,7 @@ NAMES = [
     "bloom_bits_member",
     "bloom_build_bits",
     "bloom_epoch",
+    "bloom_member",
 ]
 
 
