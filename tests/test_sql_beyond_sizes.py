@@ -11,6 +11,7 @@ NAMES = [
     "bloom_build_bits",
     "bloom_epoch",
     "bloom_member",
+    "bloom_union",
 ]
 
 
