@@ -12,6 +12,7 @@ NAMES = [
     "bloom_epoch",
     "bloom_member",
     "bloom_union",
+    "buffered_bloom_pages",
 ]
 
 
