@@ -13,6 +13,7 @@ NAMES = [
     "bloom_member",
     "bloom_union",
     "buffered_bloom_pages",
+    "cascade_count",
 ]
 
 
