@@ -14,6 +14,7 @@ NAMES = [
     "bloom_union",
     "buffered_bloom_pages",
     "cascade_count",
+    "cbf_build",
 ]
 
 
