@@ -15,6 +15,7 @@ NAMES = [
     "buffered_bloom_pages",
     "cascade_count",
     "cbf_build",
+    "cbf_count",
 ]
 
 
