@@ -16,6 +16,7 @@ NAMES = [
     "cascade_count",
     "cbf_build",
     "cbf_count",
+    "cbf_delete",
 ]
 
 
