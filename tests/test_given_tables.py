@@ -7,6 +7,7 @@ from tally.queries import ORACLES, QUERIES
 
 NAMES = [
     "cfg_fingerprint_bits",
+    "codec_encode",
 ]
 
 
