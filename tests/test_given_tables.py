@@ -8,6 +8,7 @@ from tally.queries import ORACLES, QUERIES
 NAMES = [
     "cfg_fingerprint_bits",
     "codec_encode",
+    "codec_encode_zero",
 ]
 
 
