@@ -9,6 +9,7 @@ NAMES = [
     "cfg_fingerprint_bits",
     "codec_encode",
     "codec_encode_zero",
+    "codec_roundtrip",
 ]
 
 
