@@ -10,6 +10,7 @@ NAMES = [
     "codec_encode",
     "codec_encode_zero",
     "codec_roundtrip",
+    "codec_slots",
 ]
 
 
