@@ -11,6 +11,7 @@ NAMES = [
     "codec_encode_zero",
     "codec_roundtrip",
     "codec_slots",
+    "codec_worked_example",
 ]
 
 
