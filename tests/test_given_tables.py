@@ -12,6 +12,7 @@ NAMES = [
     "codec_roundtrip",
     "codec_slots",
     "codec_worked_example",
+    "space_cms",
 ]
 
 
