@@ -13,6 +13,7 @@ NAMES = [
     "codec_slots",
     "codec_worked_example",
     "space_cms",
+    "space_crossover",
 ]
 
 
