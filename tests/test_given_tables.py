@@ -14,6 +14,7 @@ NAMES = [
     "codec_worked_example",
     "space_cms",
     "space_crossover",
+    "space_overestimate",
 ]
 
 
