@@ -15,6 +15,7 @@ NAMES = [
     "space_cms",
     "space_crossover",
     "space_overestimate",
+    "space_table",
 ]
 
 
