@@ -280,9 +280,13 @@ def w15_doc_dedup(s, d):
 
 @query("w16_rare_gram_docs", f"WITH g AS ({GRAMS}), c AS {counts(GRAMS, 36)} SELECT doc_id, quality, count(*)::BIGINT AS n_grams, count(*) FILTER (WHERE cnt = 1)::BIGINT AS rare FROM g JOIN c ON c.fp = {FP('key', 36)} JOIN labels USING (doc_id) GROUP BY doc_id, quality")
 def w16_rare_gram_docs(s, d):
-    g = grams(s, d)
-    f = TallyFilter.build(g, "key", S_GRAM)
-    return f.count(g.join(t(s, d, "labels"), "doc_id"), "key").groupBy("doc_id", "quality").agg(F.count("*").alias("n_grams"), F.sum((F.col("est") == 1).cast(BIG)).alias("rare"))
+    """A fingerprint with a count of 1 has one gram in one document, so counting can keep whose it is: no gram is asked back."""
+    docs = t(s, d, "documents")
+    f = TallyFilter(None, S_GRAM).probe(grams(s, d), "key").groupBy("fp").agg(F.count("*").alias("cnt"), F.min("doc_id").alias("doc_id"))
+    rare = f.filter("cnt = 1").groupBy("doc_id").agg(F.count("*").alias("rare"))
+    n = docs.filter(F.length("text") >= 28).groupBy("doc_id").agg(F.sum(F.length("text") - 27).alias("n_grams"))
+    each = t(s, d, "labels").join(n, "doc_id").join(rare, "doc_id", "left")
+    return each.groupBy("doc_id", "quality").agg(F.sum("n_grams").alias("n_grams"), F.sum(F.coalesce("rare", F.lit(0).cast(BIG))).alias("rare"))
 
 
 _W8 = "SELECT doc_id, array_to_string(w[i:i+7], ' ') AS key FROM (SELECT {id} AS doc_id, regexp_extract_all(lower(text), '[a-z]+') AS w FROM {t}), LATERAL (SELECT unnest(generate_series(1::BIGINT, len(w) - 7)) AS i)"
