@@ -3,26 +3,35 @@
 Heuristic labellers vote good, bad or abstain on every text. Expectation-maximisation over the counts of vote
 patterns (a table of 3^labellers rows at most) estimates each labeller's accuracy and the share of good
 texts; every pattern gets a posterior. A linear scorer over hashed words and word shapes then learns the
-posteriors of at most ``max_train`` documents (smallest hashes of their ids) and scores every text whole. A text
-counts as good from the score on that as many of the learnt texts reach as have a posterior above one half, so
-the share of bad texts follows the estimate and not the middle of the scale.
+posteriors of all rows and scores every text whole. A text counts as good from the score on that as many texts
+reach as have a posterior above one half, so the share of bad texts follows the estimate and not the middle of
+the scale.
+
+Learning reads the whole table: one pass stores each text's votes and features (two bytes a distinct feature), and
+each round of the descent sums the gradient over them, in ``SUMS`` tasks at most, so that the driver holds that many
+vectors of weights and nothing that grows with the rows. The cut is an exact order statistic of all scores.
 
 Edge cases: a null or empty text gets the votes of an empty one (too short, nothing else); rows may repeat, and
-of rows that share an id one is learnt from; a null id is an id of its own; where all votes are alike the scorer
-is constant; other columns pass through untouched, but input columns named votes, weak_good, quality_score or
-quality_good are replaced by the results; an empty table gives an empty result.
+each is learnt from, whatever its id; where all votes are alike the scorer is constant; other columns pass through
+untouched, but input columns named votes, weak_good, quality_score or quality_good are replaced by the results; an
+empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tally.llm.common import WordHasher, steps, stored
 
 BITS = 16
+#: Partial sums of a gradient that reach the driver at most, 0.5 MB each.
+SUMS = 64
+#: Features that one vectorised step of a gradient holds (a row of more is a step of its own).
+STEP = 1 << 18
 
 
 def votes(text: Column) -> dict[str, Column]:
@@ -80,16 +89,12 @@ def voted(docs: DataFrame, text_col: str) -> DataFrame:
     return docs.withColumn("votes", F.concat(*sign))
 
 
-def posteriors(docs: DataFrame, text_col: str = "text") -> DataFrame | None:
-    """(votes, weak_good): the posterior of each vote pattern of docs, 3^labellers rows at most; None without rows."""
-    table = voted(docs, text_col).groupBy("votes").count().collect()
-    if not table:
-        return None
-    p = np.array([["-0+".index(c) for c in r.votes] for r in table]) - 1
+def posteriors(patterns: list[str], counts: list[int]) -> np.ndarray:
+    """The posterior of good of each vote pattern, from the counts of all."""
+    p = np.array([["-0+".index(c) for c in v] for v in patterns]) - 1
     p = np.where(p == -1, 9, p)  # '-' is bad
     p = np.where(p == 0, -1, np.where(p == 9, 0, 1))
-    post, _, _ = em(p, np.array([r["count"] for r in table], float))
-    return docs.sparkSession.createDataFrame([(r.votes, float(x)) for r, x in zip(table, post, strict=True)], "votes string, weak_good double")
+    return em(p, np.array(counts, float))[0]
 
 
 def weak_labels(docs: DataFrame, known: DataFrame | None, text_col: str = "text") -> DataFrame:
@@ -112,23 +117,61 @@ class Scorer:
         texts = [t or b"" for t in texts]
         w, at = self.words.words(texts)
         s, _, s2 = self.shapes.words(texts, (2,))
-        every = [x >> np.uint64(64 - BITS) for x in (w, s, s2)]
-        return [np.unique(np.concatenate([x[at[i] : at[i + 1]] for x in every])).astype(np.int32) for i in range(len(texts))]
+        every = [(x >> np.uint64(64 - BITS)).astype(np.uint16) for x in (w, s, s2)]
+        return [np.unique(np.concatenate([x[at[i] : at[i + 1]] for x in every])) for i in range(len(texts))]
+
+
+def featured(batches):
+    """(votes, distinct features as bytes) of rows (text, votes)."""
+    s = Scorer()
+    for batch in batches:
+        for votes_, texts in steps([batch], 1, 0):
+            yield pa.RecordBatch.from_arrays([pa.array(votes_, pa.string()), pa.array([f.tobytes() for f in s.features(texts)], pa.binary())], names=["votes", "f"])
+
+
+def pieces(column: pa.Array):
+    """(first row, sizes, features) of consecutive rows of a column of features, cut so that a step stays small."""
+    column = column.cast(pa.large_binary())
+    at = np.frombuffer(column.buffers()[1], np.int64)[column.offset : column.offset + len(column) + 1]
+    first = 0
+    while first < len(column):
+        end = max(first + 1, int(np.searchsorted(at, at[first] + 2 * STEP, "right")) - 1)
+        sizes = np.diff(at[first : end + 1]) // 2
+        n = int(sizes.sum())
+        yield first, sizes, np.frombuffer(column.buffers()[2], np.uint16, n, int(at[first])) if n else np.zeros(0, np.uint16)
+        first = end
+
+
+def gradient(batches, w: np.ndarray, known: pa.Array, labels: np.ndarray) -> np.ndarray:
+    """The sum over rows (votes, f) of the logistic loss's gradient at w (2^BITS weights, then the intercept)."""
+    total = np.zeros(len(w))
+    for batch in batches:
+        y = labels[pc.index_in(batch.column(0), value_set=known).to_numpy()]
+        for first, sizes, x in pieces(batch.column(1)):
+            k, scale = len(sizes), 1 / np.sqrt(np.maximum(sizes, 1))
+            z = np.bincount(np.repeat(np.arange(k), sizes), w[x], k) * scale + w[-1]
+            g = 1 / (1 + np.exp(-np.clip(z, -30, 30))) - y[first : first + k]
+            total[:-1] += np.bincount(x, np.repeat(g * scale, sizes), len(w) - 1)
+            total[-1] += g.sum()
+    return total
+
+
+def train(rows: DataFrame, known: list[str], labels: np.ndarray, n: int, rounds: int = 80, rate: float = 2.0, ridge: float = 1e-4) -> np.ndarray:
+    """Weights (2^BITS, then the intercept) by full-batch logistic descent with momentum over all n rows (votes, f)."""
+    sc = rows.sparkSession.sparkContext
+    parts = rows.select("votes", "f").coalesce(max(1, min(sc.defaultParallelism, SUMS)))
+    w, m, patterns = np.zeros((1 << BITS) + 1), np.zeros(1 << BITS), pa.array(known, pa.string())
+    for _ in range(rounds):
+        sent = sc.broadcast(w)
 
+        def partial(batches, sent=sent):
+            yield pa.RecordBatch.from_arrays([pa.array([gradient(batches, sent.value, patterns, labels).tobytes()], pa.binary())], names=["g"])
 
-def train(rows: list[np.ndarray], y: np.ndarray, rounds: int = 80, rate: float = 2.0, ridge: float = 1e-4) -> np.ndarray:
-    """Weights (2^BITS, then the intercept) by full-batch logistic descent with momentum."""
-    at = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-    idx = np.concatenate(rows) if rows else np.zeros(0, np.int32)
-    scale = np.repeat([1 / np.sqrt(max(len(r), 1)) for r in rows], [len(r) for r in rows]).astype(np.float32)
-    w, m, b = np.zeros(1 << BITS), np.zeros(1 << BITS), 0.0
-    for _ in range(rounds):
-        p = 1 / (1 + np.exp(-np.clip(np.bincount(at, w[idx] * scale, len(rows)) + b, -30, 30)))
-        g = (p - y) / max(len(rows), 1)
-        m = 0.9 * m + np.bincount(idx, g[at] * scale, 1 << BITS) + ridge * w
-        w -= rate * m
-        b -= rate * g.sum()
-    return np.append(w, b)
+        g = sum(np.frombuffer(x, float) for x in parts.mapInArrow(partial, "g binary").toArrow().column(0).to_pylist()) / n
+        sent.destroy()
+        m = 0.9 * m + g[:-1] + ridge * w[:-1]
+        w = np.append(w[:-1] - rate * m, w[-1] - rate * g[-1])
+    return w
 
 
 def scores(rows: list[np.ndarray], w: np.ndarray) -> np.ndarray:
@@ -136,30 +179,49 @@ def scores(rows: list[np.ndarray], w: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
-def score_quality(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_train: int = 6_000) -> DataFrame:
-    """docs with votes, weak_good, quality_score (0 to 1, higher is better) and quality_good added."""
+def ranked(rows: DataFrame, k: int) -> int:
+    """The k-th smallest (from 0) of the column v of longs, none negative, by counts of 16 bits at a time."""
+    high = 0
+    for shift in (48, 32, 16, 0):
+        inside = rows.filter(F.shiftright("v", min(shift + 16, 63)) == high) if shift < 48 else rows
+        for v, n in sorted(inside.groupBy(F.shiftright("v", shift).alias("p")).count().collect()):
+            if k < n:
+                break
+            k -= n
+        high = v
+    return high
+
+
+def fit(docs: DataFrame, text_col: str = "text") -> tuple[DataFrame | None, np.ndarray, float]:
+    """The posteriors (votes, weak_good) of vote patterns, the weights and the least score of a good text, from all rows."""
     spark = docs.sparkSession
-    docs = docs.drop("votes", "weak_good", "quality_score", "quality_good")
-    known = posteriors(docs, text_col)
-    labelled = weak_labels(docs, known, text_col)
+    rows = stored(voted(docs.select(F.col(text_col).alias("text")), "text").mapInArrow(featured, "votes string, f binary"), "quality-features")
+    table = sorted(map(tuple, rows.groupBy("votes").count().collect()))
+    if not table:
+        return None, np.zeros((1 << BITS) + 1, np.float32), 0.5
+    known, counts = map(list, zip(*table, strict=True))
+    post = posteriors(known, counts)
+    weights = train(rows, known, post, sum(counts)).astype(np.float32)
+    sent = spark.sparkContext.broadcast(weights)
 
-    def featured(batches):
-        s = Scorer()
+    def scored(batches):
         for batch in batches:
-            for ys, texts in steps([batch], 1, 0):
-                yield pa.RecordBatch.from_arrays([pa.array(ys, pa.float64()), pa.array([f.tobytes() for f in s.features(texts)], pa.binary())], names=["y", "f"])
-
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    ids = stored(rows.select("id").distinct().orderBy(F.xxhash64("id"), "id").limit(max_train).select(F.col("id").alias("picked")), "quality-ids")
-    # the texts are chosen before they are voted on
-    some = rows.join(F.broadcast(ids), F.col("id").eqNullSafe(F.col("picked")), "left_semi")
-    some = some.groupBy("id").agg(F.min(F.struct(F.xxhash64("text").alias("h"), "text"))["text"].alias("text"))
-    some = weak_labels(some.select("text"), known, "text").select("text", "weak_good")
-    t = some.mapInArrow(featured, "y double, f binary").toArrow()
-    x, y = [np.frombuffer(f, np.int32) for f in t.column("f").to_pylist()], t.column("y").to_numpy()
-    weights = train(x, y).astype(np.float32)
-    cut = float(np.quantile(scores(x, weights), (y <= 0.5).mean())) if len(x) else 0.5
-    sent = spark.sparkContext.broadcast(weights)
+            p = scores([np.frombuffer(f, np.uint16) for f in batch.column(0).to_pylist()], sent.value)
+            yield pa.RecordBatch.from_arrays([pa.array(p.view(np.int64))], names=["v"])  # bits of positive doubles are in their order
+
+    bad = sum(c for c, p in zip(counts, post, strict=True) if p <= 0.5)
+    cut = np.inf
+    if bad < sum(counts):
+        cut = float(np.int64(ranked(stored(rows.select("f").mapInArrow(scored, "v long"), "quality-scores"), bad)).view(np.float64))
+    return spark.createDataFrame([(v, float(x)) for v, x in zip(known, post, strict=True)], "votes string, weak_good double"), weights, cut
+
+
+def score_quality(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """docs with votes, weak_good, quality_score (0 to 1, higher is better) and quality_good added."""
+    docs = docs.drop("votes", "weak_good", "quality_score", "quality_good")
+    known, weights, cut = fit(docs, text_col)
+    labelled = weak_labels(docs, known, text_col)
+    sent = docs.sparkSession.sparkContext.broadcast(weights)
     schema = labelled.select("*").schema.add("quality_score", "double").add("quality_good", "boolean")
     text_at = labelled.columns.index(text_col)
 
