@@ -3,12 +3,12 @@
 Base kinds are taken leftmost and without overlap by their formats, then validated. Beside them, generators
 of high recall propose spans (bare phone-like numbers, identity numbers, written-out addresses, keys and
 passwords, long addresses of hosts). Gradient-boosted trees of depth two score each proposal by its kind,
-its format and its context. They learn from at most ``max_train`` proposals of at most ``max_docs`` documents
-(smallest hashes of their ids): passing or failing a kind's validator is the weak label, the validators' own
-outcome is no input. Trees become nested CASE expressions, and each kind's threshold is the lowest with the
-wanted precision among its proposals of a held-back quarter; a kind without such a threshold adds nothing, and
-one without proposals there takes that of all kinds together. Chosen proposals are added where they overlap no
-base span; of proposals that overlap in a row the likelier stays.
+its format and its context. They learn from every proposal of the table: passing or failing a kind's validator is
+the weak label, the validators' own outcome is no input. Proposals are counted by their features, each cut at its
+quantiles over all of them (``CUTS`` at most), so that the driver boosts over counts of cut features, whose number
+follows their variety and not the rows. Trees become nested CASE expressions, and each kind's threshold is the
+lowest with the wanted precision among all its proposals; a kind without such a threshold adds nothing. Chosen
+proposals are added where they overlap no base span; of proposals that overlap in a row the likelier stays.
 
 Positions are code points, ends exclusive. The patterns match the plain ones of the contract; look-behinds
 and fixed-width loops only keep their time linear. Steps over the matches of a text work on chunks of them, and
@@ -18,7 +18,7 @@ Where nothing can be fitted (fewer than ``LEAST`` proposals, or all of one label
 score: proposals that pass their kind's validator are added with probability 1.
 
 Edge cases: a null or empty text has no spans; equal scores prefer the earlier span; rows may repeat, and each
-has its spans; a null id is never fitted on; other columns are ignored; an empty table gives an empty result.
+has its spans and is fitted on, whatever its id; other columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -41,6 +41,8 @@ BASE = {
 }
 #: Fewest proposals that trees are fitted to.
 LEAST = 40
+#: Places, at most, where trees may cut a feature; one of fewer values may be cut between any two of them.
+CUTS = 64
 #: Further generators: kind -> (pattern, cheap test).
 MORE = {
     "phone": (r"(?<![0-9A-Za-z+])\(?[0-9]{2,4}\)?[ .-][0-9]{3}[ .-]?[0-9]{3,4}(?![0-9])", r"[0-9][ .-][0-9]{3}"),
@@ -149,43 +151,40 @@ def proposals(text: Column, base: dict[str, Column]) -> Column:
     return F.concat(*out)
 
 
-def boost(x: np.ndarray, y: np.ndarray, rounds: int = 25, rate: float = 0.3, depth: int = 2) -> tuple[float, list]:
-    """Logistic gradient boosting; a tree is (feature, cut, left, right) or a leaf's value."""
+def boost(x: np.ndarray, y: np.ndarray, n: np.ndarray, rounds: int = 25, rate: float = 0.3, depth: int = 2) -> tuple[float, list]:
+    """Logistic gradient boosting over rows of small integers, each counting n times; a tree is (feature, cut, left, right) or a leaf's value."""
+    features, width = x.shape[1], int(x.max(initial=0)) + 1
+    at = x.astype(np.int64) + width * np.arange(features)
 
     def grow(rows, g, h, level):
-        leaf = rate * float(g[rows].sum() / (h[rows].sum() + 1.0))
-        if level == 0 or len(rows) < 20:
+        whole, curve, count = g[rows].sum(), h[rows].sum(), n[rows].sum()
+        leaf = rate * float(whole / (curve + 1.0))
+        if level == 0 or count < 20:
             return leaf
-        best = (1e-6, None)
-        whole = g[rows].sum() ** 2 / (h[rows].sum() + 1.0)
-        for f in range(x.shape[1]):
-            for cut in np.unique(np.quantile(x[rows, f], np.linspace(0.05, 0.95, 12))):
-                left = x[rows, f] <= cut
-                if 5 <= left.sum() <= len(rows) - 5:
-                    a, b = rows[left], rows[~left]
-                    gain = g[a].sum() ** 2 / (h[a].sum() + 1.0) + g[b].sum() ** 2 / (h[b].sum() + 1.0) - whole
-                    if gain > best[0]:
-                        best = (gain, (f, float(cut), a, b))
-        if best[1] is None:
+        upto = lambda v: np.bincount(at[rows].ravel(), np.repeat(v[rows], features), features * width).reshape(features, width).cumsum(1)
+        a, b, c = upto(g), upto(h), upto(n)
+        gain = a**2 / (b + 1.0) + (whole - a) ** 2 / (curve - b + 1.0) - whole**2 / (curve + 1.0)
+        gain[(c < 5) | (c > count - 5)] = 0
+        f, cut = map(int, np.unravel_index(gain.argmax(), gain.shape))
+        if gain[f, cut] <= 1e-6:
             return leaf
-        f, cut, a, b = best[1]
-        return (f, cut, grow(a, g, h, level - 1), grow(b, g, h, level - 1))
+        left = x[rows, f] <= cut
+        return (f, cut, grow(rows[left], g, h, level - 1), grow(rows[~left], g, h, level - 1))
 
-    def value(tree):
-        if not isinstance(tree, tuple):
-            return np.full(len(x), tree)
-        return np.where(x[:, tree[0]] <= tree[1], value(tree[2]), value(tree[3]))
-
-    p = np.clip(y.mean(), 1e-3, 1 - 1e-3)
+    p = np.clip((y * n).sum() / n.sum(), 1e-3, 1 - 1e-3)
     bias = float(np.log(p / (1 - p)))
     score, trees = np.full(len(x), bias), []
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-score))
-        trees.append(grow(np.arange(len(x)), y - p, p * (1 - p), depth))
-        score = score + value(trees[-1])
+        trees.append(grow(np.arange(len(x)), n * (y - p), n * p * (1 - p), depth))
+        score = score + value(trees[-1], x)
     return bias, trees
 
 
+def value(tree, x: np.ndarray) -> np.ndarray:
+    return np.where(x[:, tree[0]] <= tree[1], value(tree[2], x), value(tree[3], x)) if isinstance(tree, tuple) else np.full(len(x), tree)
+
+
 def compiled(model: tuple[float, list], c: Column) -> Column:
     """The trees as nested CASE expressions over a struct with FEATURES."""
 
@@ -209,34 +208,49 @@ def full(c: Column) -> Column:
     return F.struct(c["kind"].alias("kind"), c["s"].alias("s"), c["e"].alias("e"), c["y"].alias("y"), *described(c))
 
 
-def threshold(p: np.ndarray, y: np.ndarray, precision: float) -> float | None:
-    """The lowest score, 0.5 at least, from which on the wanted share is right; None if there is none."""
-    by = np.argsort(-p)
-    right = np.cumsum(y[by]) / np.arange(1, len(by) + 1)
-    good = np.flatnonzero(right >= precision)
-    return float(max(p[by][good[-1]], 0.5)) if len(good) else None
-
-
-def fit(docs: DataFrame, max_train: int = 20_000, precision: float = 0.9, max_docs: int = 50_000) -> tuple[tuple[float, list] | None, dict[str, float | None]]:
-    """Trees, and thresholds by kind; no trees where nothing can be fitted."""
-    ids = docs.select("doc_id").filter("doc_id IS NOT NULL").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_docs)
-    # stored, or the optimiser would describe every text to find those without a proposal ahead of the join
-    some = stored(docs.join(F.broadcast(ids), "doc_id", "left_semi"), "pii-sample")
-    one = described_docs(some).select("doc_id", F.explode("cands").alias("c"))
-    h = F.xxhash64("doc_id", "c.s", "c.e", "c.kind")
-    some = one.select(h.alias("h"), F.col("c.kind").alias("kind"), F.col("c.y").alias("y"), *described(F.col("c"))).orderBy("h").limit(max_train).toPandas()
-    y = some.y.fillna(False).to_numpy().astype(float)
-    if len(some) < LEAST or y.min() == y.max():
+def threshold(p: np.ndarray, y: np.ndarray, n: np.ndarray, precision: float) -> float | None:
+    """The lowest score, 0.5 at least, from which on the wanted share of rows that count n times is right; None if
+    there is none. It lies half-way to the next lower score, where the last digits of a sum decide nothing."""
+    v, at = np.unique(-p, return_inverse=True)
+    good = np.flatnonzero(np.bincount(at, y * n).cumsum() >= precision * np.bincount(at, n).cumsum())
+    if not len(good) or -v[0] < 0.5:
+        return None
+    return float(max(-(v[good[-1]] + v[good[-1] + 1]) / 2 if good[-1] + 1 < len(v) else 0.0, 0.5))
+
+
+def counted(docs: DataFrame) -> tuple[list[np.ndarray], np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Where each feature may be cut; and of all proposals of docs the different (cut features, kind, label) with
+    their counts: a row holds, for each feature, how many of its cuts are below the value."""
+    # an inner explode would have every text described twice, to find those without a proposal first
+    one = described_docs(docs).select(F.explode_outer("cands").alias("c")).filter("c IS NOT NULL")
+    one = one.select(F.col("c.kind").alias("kind"), F.coalesce("c.y", F.lit(False)).alias("y"), *described(F.col("c")))
+    rows = stored(one.groupBy("kind", "y", *FEATURES).agg(F.count("*").alias("n")), "pii-proposals")
+    each = F.explode(F.array(*(F.struct(F.lit(i).alias("f"), F.col(c).alias("v")) for i, c in enumerate(FEATURES))))
+    values: list[list] = [[] for _ in FEATURES]
+    for f, v, n in sorted(rows.select(each.alias("x"), "n").groupBy("x.f", "x.v").agg(F.sum("n")).collect()):
+        values[f].append((v, n))
+    cuts = []
+    for found_ in values:
+        v, n = (np.array(a, float) for a in zip(*found_, strict=True)) if found_ else (np.zeros(0), np.zeros(0))
+        if len(v) > CUTS + 1:
+            v = np.append(np.unique(v[np.searchsorted(n.cumsum(), n.sum() * np.arange(1, CUTS + 1) / (CUTS + 1))]), np.inf)
+        cuts.append(v[:-1])
+
+    below = lambda f, c: F.size(F.filter(F.array(*(F.lit(float(v)) for v in c)), lambda v: v < F.col(f))) if len(c) else F.lit(0)
+    t = rows.select("kind", "y", *(below(f, c).alias(f) for f, c in zip(FEATURES, cuts, strict=True)), "n").groupBy("kind", "y", *FEATURES).agg(F.sum("n").alias("n")).toPandas()
+    t = t.sort_values(["kind", "y", *FEATURES])
+    return cuts, t[FEATURES].to_numpy(np.uint8), t.kind.to_numpy(), t.y.to_numpy(float), t.n.to_numpy(float)
+
+
+def fit(docs: DataFrame, precision: float = 0.9) -> tuple[tuple[float, list] | None, dict[str, float | None]]:
+    """Trees, and thresholds by kind, from all proposals of docs; no trees where nothing can be fitted."""
+    cuts, x, kind, y, n = counted(docs)
+    if n.sum() < LEAST or y.min() == y.max():
         return None, {k: 1.0 for k in KINDS}
-    x, held = some[FEATURES].to_numpy(float), some.h.to_numpy() % 4 == 0
-    model = boost(x[~held], y[~held])
-
-    def value(t, a):
-        return np.where(a[:, t[0]] <= t[1], value(t[2], a), value(t[3], a)) if isinstance(t, tuple) else np.full(len(a), t)
-
-    p, y, kind = 1 / (1 + np.exp(-(model[0] + sum(value(t, x[held]) for t in model[1])))), y[held], some.kind.to_numpy()[held]
-    every = threshold(p, y, precision)
-    return model, {k: threshold(p[kind == k], y[kind == k], precision) if (kind == k).any() else every for k in KINDS}
+    bias, trees = boost(x, y, n)
+    p = 1 / (1 + np.exp(-(bias + sum(value(t, x) for t in trees))))
+    placed = lambda t: (t[0], float(cuts[t[0]][t[1]]), placed(t[2]), placed(t[3])) if isinstance(t, tuple) else t
+    return (bias, [placed(t) for t in trees]), {k: threshold(p[kind == k], y[kind == k], n[kind == k], precision) if (kind == k).any() else None for k in KINDS}
 
 
 ADDED = "array<struct<p:double,s:int,e:int,kind:string>>"
@@ -259,10 +273,10 @@ def apart(spans: Column) -> Column:
     return F.coalesce(F.aggregate(chunks(spans), first, on, end), none)
 
 
-def personal_data(docs: DataFrame, max_train: int = 20_000, precision: float = 0.9, max_docs: int = 50_000) -> DataFrame:
+def personal_data(docs: DataFrame, precision: float = 0.9) -> DataFrame:
     """(doc_id, base_<kind> spans, added spans with probability p) of every row."""
     docs = docs.select("doc_id", "text")
-    model, least = fit(docs, max_train, precision, max_docs)
+    model, least = fit(docs, precision)
     d = described_docs(docs)
     # what passed its validator is a base span already
     rest = d.withColumn("cands", F.filter("cands", lambda c: ~(c["base"] & F.coalesce(c["y"], F.lit(False)))))
