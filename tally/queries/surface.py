@@ -8,7 +8,7 @@ from tally.functions import bits, codec, surface
 from tally.operators import layout
 from tally.operators.filters import RankSelectFilter, TallyFilter
 from tally.operators.packed import PackedFilter
-from tally.queries.core import _GRID, _GRID0, _grid, _words, tall
+from tally.queries.core import _GRID, _GRID0, _grid, _grid0, _words, tall
 from tally.queries.registry import ABSENT, FP, H, ORD, PART, S_ORD, S_UNARY, absent, counts, enc, layout_ctes, ord_spec, orders, parts, query, t, unary_spec
 from tally.sources import store
 from tally.streaming.incremental import DeltaLog
@@ -41,14 +41,14 @@ def bits_loops_agree(s, d):
 @query("sql_encode_count", f"SELECT x, c, array_to_string({enc('x', 'c', 4)}, ',') AS slots FROM (SELECT * FROM {_GRID} UNION ALL SELECT * FROM {_GRID0})")
 def sql_encode_count(s, d):
     surface.register(s)
-    g = _grid(s, 1, 16, 399).union(_grid(s, 0, 1, 1999))
+    g = _grid(s, d).union(_grid0(s, d))
     return g.selectExpr("x", "c", "array_join(CAST(tally_encode_count(x, c, 4) AS ARRAY<STRING>), ',') AS slots")
 
 
 @query("sql_decode_runs", f"SELECT x, c FROM (SELECT * FROM {_GRID} UNION ALL SELECT * FROM {_GRID0})")
 def sql_decode_runs(s, d):
     surface.register(s)
-    g = _grid(s, 1, 16, 399).union(_grid(s, 0, 1, 1999)).withColumn("slots", codec.encode_count(F.col("x"), F.col("c"), 4))
+    g = _grid(s, d).union(_grid0(s, d)).withColumn("slots", codec.encode_count(F.col("x"), F.col("c"), 4))
     return g.selectExpr("inline(tally_decode_run(slots, 4)) AS (x, c)")
 
 

@@ -16,6 +16,8 @@ NAMES = [
     "space_crossover",
     "space_overestimate",
     "space_table",
+    "sql_decode_runs",
+    "sql_encode_count",
 ]
 
 
