@@ -9,7 +9,7 @@ KEYS = {"none": (0, "id"), "null": (50, "IF(id % 10 = 0, NULL, id)"), "repeated"
 
 
 @pytest.mark.parametrize("keys", KEYS)
-@pytest.mark.parametrize("name", ["bits_rank_vector", "bloom_fpr"])
+@pytest.mark.parametrize("name", ["bits_rank_vector", "bits_select_vector", "bloom_fpr"])
 def test_rows_are_those_of_the_sql(spark, tmp_path, name, keys):
     rows, key = KEYS[keys]
     spark.range(rows).selectExpr(f"{key} AS o_orderkey").coalesce(1).write.parquet(f"{tmp_path}/orders.parquet")
